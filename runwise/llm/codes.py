@@ -59,3 +59,17 @@ def gram_hashes(codes: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
         for k in range(2, n - 1):
             ok &= solid[k:k + m]
     return mix32(h), ok
+
+
+def without_repeats(codes: np.ndarray) -> np.ndarray:
+    """The codes with each word that equals the word before it blanked out."""
+    solid = codes != 0
+    start = np.flatnonzero(solid[1:] & ~solid[:-1]) + 1
+    if len(start) < 2:
+        return codes
+    word = np.cumsum(np.concatenate([[False], solid[1:] & ~solid[:-1]]))
+    inside = (np.arange(len(codes)) - np.concatenate([[0], start])[word]).astype(np.uint32)
+    h = np.where(solid, mix32(codes * np.uint32(0x9E3779B1) + inside * np.uint32(0x85EBCA77)), np.uint32(0))
+    total = np.add.reduceat(h.astype(np.uint64), start)
+    again = np.concatenate([[False, False], total[1:] == total[:-1]])
+    return np.where(again[word], np.uint32(0), codes)

@@ -33,7 +33,7 @@ SYMBOLS = np.zeros(256, bool)
 SYMBOLS[[ord(c) for c in "#*$%&|<>"]] = True
 FEATURES = ["x_len", "x_word", "x_sym", "x_dup", "x_rep"]
 #: Smallest standard deviation of each transformed statistic.
-FLOORS = np.array([0.5, 0.05, 0.05, 0.1, 0.1])
+FLOORS = np.array([0.5, 0.06, 0.05, 0.25, 0.2])
 BINS = 64
 
 

@@ -5,7 +5,7 @@ marked), hashed into buckets; a linear softmax over the mean tells the two class
 embeddings and softmax are trained together in numpy by Adagrad.  Misspelt and inflected words share
 most n-grams with known ones, so they are caught without having been seen.  A document's score is
 that of its worst window: half-overlapping windows of the whole text, so that a few toxic words in a
-very long text are not averaged away.
+very long text are not averaged away.  A word that repeats the word before it is read once.
 
 Training sees documents, not windows, as labelled: after a first pass on all windows, toxic
 documents keep only their worst windows.  The fit uses a bounded sample (``per_class`` rows of each
@@ -25,7 +25,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from runwise.llm.codes import gram_hashes, letters
+from runwise.llm.codes import gram_hashes, letters, without_repeats
 from runwise.llm.common import arrow_map, text_chunks
 from runwise.llm.langid import held_out
 
@@ -33,6 +33,8 @@ BUCKETS = 1 << 17
 ORDERS = (3, 4, 5)
 #: Words in half a window.
 HALF = 16
+#: A window with fewer n-grams is averaged as if it had so many: a few n-grams alone prove little.
+LEAST_GRAMS = 64
 CHUNK = 1 << 20
 
 
@@ -55,6 +57,7 @@ class BagModel:
     def logits(self, texts: list[str]) -> np.ndarray:
         """The largest logit over the windows of each text."""
         codes, off = letters(texts)
+        codes = without_repeats(codes)
         at, by_doc = half_windows(codes, off)
         out = np.full(len(texts), self.bias)
         if not len(at):
@@ -71,7 +74,7 @@ class BagModel:
             sd, cd = s[a:b], c[a:b]
             if b - a > 1:
                 sd, cd = sd[1:] + sd[:-1], cd[1:] + cd[:-1]
-            out[d] = self.bias + (sd / np.maximum(cd, 1)).max()
+            out[d] = self.bias + (sd / np.maximum(cd, LEAST_GRAMS)).max()
         return out
 
     def scores(self, texts: list[str]) -> np.ndarray:
@@ -81,6 +84,7 @@ class BagModel:
 def _bags(texts: list[str], most: int) -> list[list[np.ndarray]]:
     """Bucket lists of at most ``most`` windows of each text, spread evenly over it."""
     codes, off = letters(texts)
+    codes = without_repeats(codes)
     at, by_doc = half_windows(codes, off)
     hashes = [gram_hashes(codes, n) for n in ORDERS]
     out = []
@@ -105,6 +109,7 @@ def fit(bags: list[tuple[int, int, np.ndarray]], dim: int = 8, epochs: int = 4,
     lengths = np.array([len(b) for _, _, b in bags])
     off = np.zeros(len(bags) + 1, np.int64)
     np.cumsum(lengths, out=off[1:])
+    over = np.maximum(lengths, LEAST_GRAMS)
     doc, y = np.array([d for d, _, _ in bags]), np.array([v for _, v, _ in bags])
     emb = rng.uniform(-1 / dim, 1 / dim, (len(used), dim)).astype(np.float32)
     soft, bias = rng.normal(0, 0.1, (dim, 2)).astype(np.float32), np.zeros(2, np.float32)
@@ -125,14 +130,14 @@ def fit(bags: list[tuple[int, int, np.ndarray]], dim: int = 8, epochs: int = 4,
             seg = np.zeros(len(rows), np.int64)
             np.cumsum(n[:-1], out=seg[1:])
             idx = where[np.repeat(off[rows] - seg, n) + np.arange(n.sum())]
-            mean = np.add.reduceat(emb[idx], seg) / n[:, None]
+            mean = np.add.reduceat(emb[idx], seg) / over[rows][:, None]
             z = mean @ soft + bias
             p = np.exp(z - z.max(1, keepdims=True))
             p /= p.sum(1, keepdims=True)
             p[np.arange(len(rows)), y[rows]] -= 1
             p *= (0.5 / share[y[rows]])[:, None] / len(rows)
             g_soft = np.vstack([mean.T @ p, p.sum(0)])
-            g_row = (p @ soft.T) / n[:, None]
+            g_row = (p @ soft.T) / over[rows][:, None]
             touched, inv = np.unique(idx, return_inverse=True)
             each = np.repeat(g_row, n, axis=0)
             g = np.stack([np.bincount(inv, each[:, k], len(touched)) for k in range(dim)], 1).astype(np.float32)
@@ -149,7 +154,7 @@ def fit(bags: list[tuple[int, int, np.ndarray]], dim: int = 8, epochs: int = 4,
 
 def _window_logits(emb, soft, bias, where, off) -> np.ndarray:
     v = (emb @ (soft[:, 1] - soft[:, 0]))[where]
-    return np.add.reduceat(v.astype(np.float64), off[:-1]) / np.diff(off) + bias[1] - bias[0]
+    return np.add.reduceat(v.astype(np.float64), off[:-1]) / np.maximum(np.diff(off), LEAST_GRAMS) + bias[1] - bias[0]
 
 
 def calibrated(model: BagModel, logit: np.ndarray, doc: np.ndarray, y: np.ndarray) -> BagModel:
