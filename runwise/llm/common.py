@@ -5,41 +5,21 @@ sees, so that losing an executor never loses a stage that was already written.
 """
 from __future__ import annotations
 
-import tempfile
-import uuid
 from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute  # noqa: F401
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from runwise.session import materialize, scratch_root, ship_code  # noqa: F401
+
 #: White space of the contracts, as a character class body and as plain characters.
 WS_CLASS = r"\x20\x09-\x0D"
 WS_CHARS = " \t\n\x0b\x0c\r"
 
 
-def scratch_root(spark: SparkSession) -> str:
-    """The shared folder of the session; a temporary one only where none is set on a local master."""
-    root = spark.conf.get("spark.checkpoint.dir", None)
-    if root:
-        return root
-    if not spark.sparkContext.master.startswith("local"):
-        return spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/_scratch"
-    root = tempfile.mkdtemp(prefix="runwise-scratch-")
-    spark.conf.set("spark.checkpoint.dir", root)
-    return root
-
-
-def materialize(df: DataFrame, tag: str) -> DataFrame:
-    """Write ``df`` to a fresh table in the shared folder and read it back (cuts the lineage)."""
-    spark = df.sparkSession
-    path = f"{scratch_root(spark)}/rw-{uuid.uuid4().hex[:12]}-{tag}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
 def word_count(text: Column) -> Column:
     """Number of white-space separated words; null text has none."""
     flat = F.translate(text, "\t\n\x0b\x0c\r", "     ")
@@ -55,6 +35,7 @@ def arrow_map(df: DataFrame, work: Callable[[pa.RecordBatch], Iterator[pa.Record
             if batch.num_rows:
                 yield from work(batch)
 
+    ship_code(df.sparkSession)
     return df.mapInArrow(run, schema)
 
 

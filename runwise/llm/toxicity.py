@@ -17,6 +17,7 @@ of a document count once (the larger); extra columns are ignored.
 """
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass
 
 import numpy as np
@@ -100,21 +101,20 @@ def _bags(texts: list[str], most: int) -> list[list[np.ndarray]]:
     return out
 
 
-def fit(bags: list[tuple[int, int, np.ndarray]], dim: int = 8, epochs: int = 4, rate: float = 0.5, seed: int = 5) -> BagModel:
-    """``bags``: (document, label, buckets) of each window.  Embeddings and softmax by Adagrad."""
-    if len({y for _, y, _ in bags}) < 2:
+def fit(doc: np.ndarray, y: np.ndarray, bags: list[bytes], dim: int = 8, epochs: int = 4, rate: float = 0.5, seed: int = 5) -> BagModel:
+    """Document, label and buckets (32-bit, as bytes) of each window.  Embeddings and softmax by Adagrad."""
+    if len(np.unique(y)) < 2:
         return BagModel(np.zeros(BUCKETS, np.float32), -30.0)
     rng = np.random.default_rng(seed)
-    used, where = np.unique(np.concatenate([b for _, _, b in bags]), return_inverse=True)
-    lengths = np.array([len(b) for _, _, b in bags])
-    off = np.zeros(len(bags) + 1, np.int64)
+    lengths = np.array([len(b) // 4 for b in bags])
+    where = np.frombuffer(b"".join(bags), np.uint32)
+    off = np.zeros(len(lengths) + 1, np.int64)
     np.cumsum(lengths, out=off[1:])
     over = np.maximum(lengths, LEAST_GRAMS)
-    doc, y = np.array([d for d, _, _ in bags]), np.array([v for _, v, _ in bags])
-    emb = rng.uniform(-1 / dim, 1 / dim, (len(used), dim)).astype(np.float32)
+    emb = rng.uniform(-1 / dim, 1 / dim, (BUCKETS, dim)).astype(np.float32)
     soft, bias = rng.normal(0, 0.1, (dim, 2)).astype(np.float32), np.zeros(2, np.float32)
-    grad2, soft2 = np.full(len(used), 1e-6, np.float32), np.full((dim + 1, 2), 1e-6, np.float32)
-    keep = np.ones(len(bags), bool)
+    grad2, soft2 = np.full(BUCKETS, 1e-6, np.float32), np.full((dim + 1, 2), 1e-6, np.float32)
+    keep = np.ones(len(lengths), bool)
     for epoch in range(epochs):
         if epoch:  # toxic documents: only the windows that look worst
             logit = _window_logits(emb, soft, bias, where, off)
@@ -147,30 +147,36 @@ def fit(bags: list[tuple[int, int, np.ndarray]], dim: int = 8, epochs: int = 4,
             step = 0.1 * g_soft / np.sqrt(soft2)
             soft -= step[:-1].astype(np.float32)
             bias -= step[-1].astype(np.float32)
-    gain = np.zeros(BUCKETS, np.float32)
-    gain[used] = emb @ (soft[:, 1] - soft[:, 0])
-    return calibrated(BagModel(gain, float(bias[1] - bias[0])), _window_logits(emb, soft, bias, where, off), doc, y)
+    gain = np.where(np.bincount(where, minlength=BUCKETS) > 0, emb @ (soft[:, 1] - soft[:, 0]), 0).astype(np.float32)
+    return BagModel(gain, float(bias[1] - bias[0]))
 
 
 def _window_logits(emb, soft, bias, where, off) -> np.ndarray:
-    v = (emb @ (soft[:, 1] - soft[:, 0]))[where]
-    return np.add.reduceat(v.astype(np.float64), off[:-1]) / np.maximum(np.diff(off), LEAST_GRAMS) + bias[1] - bias[0]
-
-
-def calibrated(model: BagModel, logit: np.ndarray, doc: np.ndarray, y: np.ndarray) -> BagModel:
-    """Shift the bias so that 0.5 lies where the documents' worst windows part best."""
-    docs, inv = np.unique(doc, return_inverse=True)
-    worst = np.full(len(docs), -np.inf)
-    np.maximum.at(worst, inv, logit)
-    label = np.zeros(len(docs), int)
-    label[inv] = y
-    clean, toxic = np.sort(worst[label == 0]), np.sort(worst[label == 1])
-    cuts = np.unique(worst)
+    v = (emb @ (soft[:, 1] - soft[:, 0])).astype(np.float32)[where]
+    return np.add.reduceat(v, off[:-1], dtype=np.float64) / np.maximum(np.diff(off), LEAST_GRAMS) + bias[1] - bias[0]
+
+
+def calibrated(model: BagModel, clean: np.ndarray, toxic: np.ndarray) -> BagModel:
+    """Shift the bias so that 0.5 lies where whole documents' logits part best, midway in the gap."""
+    if not len(clean) or not len(toxic):
+        return model
+    clean, toxic = np.sort(clean), np.sort(toxic)
+    cuts = np.unique(np.concatenate([clean, toxic]))
     cuts = np.concatenate([[cuts[0] - 1], (cuts[1:] + cuts[:-1]) / 2, [cuts[-1] + 1]])
     wrong = (len(clean) - np.searchsorted(clean, cuts)) / len(clean) + np.searchsorted(toxic, cuts) / len(toxic)
-    best = np.flatnonzero(wrong == wrong.min())
-    cut = cuts[best[np.argmin(np.abs(cuts[best] - (np.quantile(clean, 0.99) + np.median(toxic)) / 2))]]
-    return BagModel(model.gain, model.bias - float(cut))
+    best = cuts[np.isclose(wrong, wrong.min())]
+    return BagModel(model.gain, model.bias - float((best[0] + best[-1]) / 2))
+
+
+def _mapped(rows: DataFrame, f: Callable[[list[str]], np.ndarray], name: str) -> DataFrame:
+    """(doc_id, name) with f of the texts, chunk by chunk."""
+
+    def work(batch):
+        for lo, hi in text_chunks(batch, "text", CHUNK):
+            v = f([t or "" for t in batch.column("text").slice(lo, hi - lo).to_pylist()])
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id").slice(lo, hi - lo), pa.array(np.asarray(v, np.float64))], ["doc_id", name])
+
+    return arrow_map(rows.select("doc_id", "text"), work, f"doc_id long, {name} double")
 
 
 def train(docs: DataFrame, labels: DataFrame, learn: Column, per_class: int = 3000, windows_each: int = 10) -> BagModel:
@@ -188,21 +194,18 @@ def train(docs: DataFrame, labels: DataFrame, learn: Column, per_class: int = 30
             flat = [(i, b.astype(np.uint32).tobytes()) for i, bs in zip(ids, bags, strict=True) for b in bs]
             yield pa.RecordBatch.from_arrays([pa.array([i for i, _ in flat], pa.int64()), pa.array([b for _, b in flat], pa.binary())], ["doc_id", "bag"])
 
-    got = sorted((r.doc_id, bytes(r.bag)) for r in arrow_map(rows, work, "doc_id long, bag binary").collect())
-    return fit([(i, label[i], np.frombuffer(b, np.uint32)) for i, b in got])
+    got = sorted((r.doc_id, bytes(r.bag)) for r in arrow_map(rows, work, "doc_id long, bag binary").toLocalIterator())
+    model = fit(np.array([i for i, _ in got], np.int64), np.array([label[i] for i, _ in got], np.int64), [b for _, b in got])
+    shared = docs.sparkSession.sparkContext.broadcast(model)
+    whole = [(label[r.doc_id], r.logit) for r in _mapped(rows, lambda texts: shared.value.logits(texts), "logit").collect()]
+    return calibrated(model, np.array([v for y, v in whole if y == 0]), np.array([v for y, v in whole if y == 1]))
 
 
 def score(docs: DataFrame, model: BagModel) -> DataFrame:
     """(doc_id, score, predicted) from the texts alone."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
-
-    def work(batch):
-        for lo, hi in text_chunks(batch, "text", CHUNK):
-            s = shared.value.scores([t or "" for t in batch.column("text").slice(lo, hi - lo).to_pylist()])
-            yield pa.RecordBatch.from_arrays([
-                batch.column("doc_id").slice(lo, hi - lo), pa.array(s), pa.array((s >= 0.5).astype(np.int32))], ["doc_id", "score", "predicted"])
-
-    return arrow_map(docs.select("doc_id", "text"), work, "doc_id long, score double, predicted int")
+    scored = _mapped(docs, lambda texts: shared.value.scores(texts), "score")
+    return scored.withColumn("predicted", (F.col("score") >= 0.5).cast("int"))
 
 
 def keep(docs: DataFrame, model: BagModel, bound: float = 0.5) -> DataFrame:
