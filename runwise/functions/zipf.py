@@ -87,4 +87,4 @@ def fit_mle(counts: np.ndarray, steps: int = 50) -> float:
         if abs(new - z) < 1e-12:
             break
         z = new
-    return z
+    return float(z)

@@ -5,6 +5,7 @@ a table of marginals (k, code, p) for enumerations that belong on executors.
 """
 from __future__ import annotations
 
+import functools
 import math
 from dataclasses import dataclass
 
@@ -83,14 +84,18 @@ def lattice_duplicates(alphas: list[float], cs: list[int], z: float, n: float) -
 
 def product_spectrum(cs: list[int], most: int = 5_000_000) -> tuple[np.ndarray, np.ndarray]:
     """Integer products of ranks and how many tuples have each: the common-z case without loss."""
-    m, w = np.ones(1, np.int64), np.ones(1)
-    for c in cs:
-        v = (m[:, None] * np.arange(1, c + 1)[None, :]).ravel()
-        if len(v) > 40 * most:
-            raise ValueError("product spectrum is too large")
-        m, inv = np.unique(v, return_inverse=True)
-        w = np.bincount(inv, np.repeat(w, c), len(m))
-    return m, w
+    return _spectrum(tuple(sorted(cs)), most)
+
+
+@functools.lru_cache(maxsize=256)
+def _spectrum(cs: tuple[int, ...], most: int) -> tuple[np.ndarray, np.ndarray]:
+    if not cs:
+        return np.ones(1, np.int64), np.ones(1)
+    m, w = _spectrum(cs[:-1], most)
+    if len(m) * cs[-1] > 40 * most:
+        raise ValueError("product spectrum is too large")
+    v, inv = np.unique((m[:, None] * np.arange(1, cs[-1] + 1)[None, :]).ravel(), return_inverse=True)
+    return v, np.bincount(inv, np.repeat(w, cs[-1]), len(v))
 
 
 @dataclass(frozen=True)
