@@ -109,7 +109,8 @@ def dedup_lines(docs: DataFrame, min_chars: int = 20, min_docs: int = 3, batches
     common = materialize(runs.common(min_docs), "common")
     gone = lines.join(common, _HASH).where(~F.col("doc_id").eqNullSafe(F.col("last_doc")))
     gone = gone.groupBy("doc_id").agg(F.collect_set("pos").alias("gone_at")).withColumnRenamed("doc_id", "gone_id")
-    joined = docs.join(materialize(gone, "gone"), F.col("doc_id").eqNullSafe(F.col("gone_id")), "left")
+    # always by shuffle, without sorting texts: what is gone grows with the corpus, so it is never broadcast
+    joined = docs.join(materialize(gone, "gone").hint("shuffle_hash"), F.col("doc_id").eqNullSafe(F.col("gone_id")), "left")
     all_lines = lines_of(F.col("text"))
     kept = F.when(F.col("gone_at").isNull(), F.coalesce("text", F.lit(""))).otherwise(
         F.array_join(F.filter(all_lines, lambda line, i: ~F.array_contains(F.col("gone_at"), i)), "\n"))
