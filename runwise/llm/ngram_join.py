@@ -5,15 +5,15 @@
    counting) come last, the others by hash.  Two sets with Jaccard >= t share a shingle within the
    first |S| - ceil(t |S|) + 1 of each, so only those prefixes are shuffled, as tile entries
    (shingle, set, size, position).
-3. A tile is one shingle's entries in bands of size: its leader is the smallest set of the tile and
+3. A tile is one shingle's entries in bands of size: its leader is the smallest id of the tile and
    the other sets are first compared with leaders only, so that a tile of m near copies costs m
    comparisons, not m^2.  A comparison is bounded from above by sizes, then by hashed bitmaps (a
    bit that only one side has set is a shingle the other lacks); what passes is decided by an exact
    intersection of the sorted arrays.
 4. Jaccard distance is a metric.  With d(x) the exact distance of x to its tile's leader, x and y
    link only if |d(x) - d(y)| <= 1 - t; sets that both link to the leader are in one class already.
-   All pairs of a tile that this rule leaves open are then compared too, so no link that joins two
-   classes is lost.
+   Pairs of a tile that this rule leaves open, and whose sets are in different classes so far, are then
+   compared too, so no link that joins two classes is lost.
 5. Classes are the connected components, by distributed min-label propagation.
 
 Nothing is capped.  Cases: null and empty texts have an empty set and link with nothing; texts under
@@ -27,11 +27,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from runwise.llm import vec
-from runwise.llm.common import arrow_map, materialize, text_bytes, text_chunks
+from runwise.llm.common import arrow_map, materialize, ship_code, text_bytes, text_chunks
 
 CHUNK = 1 << 20
 #: Words of 64 bits in a bitmap signature.
-BITMAP_WORDS = 32
+BITMAP_WORDS = 64
 #: A shingle is counted as frequent once this many texts of one Arrow batch hold it; the most
 #: frequent LISTED of those are ordered last.  The list only sets an order, never what is compared.
 FREQUENT_IN_BATCH, LISTED = 6, 1 << 17
@@ -81,7 +81,7 @@ def prefix_length(size: int, percent: int) -> int:
 
 
 def tile_entries(reps: DataFrame, frequent: np.ndarray, percent: int = 80, n: int = 5) -> DataFrame:
-    """(h, id, size, pos) of the prefix of each set in the global order."""
+    """(h, id, size, pos) of the prefix of each set in the global order: the tiles' entries."""
     by_hash = np.sort(frequent)
     order = np.argsort(frequent, kind="stable")  # place in the list of each hash, by hash
     shared = reps.sparkSession.sparkContext.broadcast((by_hash, order))
@@ -117,8 +117,49 @@ def tile_entries(reps: DataFrame, frequent: np.ndarray, percent: int = 80, n: in
     return arrow_map(reps.select("doc_id", "text"), work, "h long, id long, size int, pos int")
 
 
-def set_arrays(docs: DataFrame, n: int = 5) -> DataFrame:
-    """(id, size, bits, items): bitmap signature and sorted array of each text's shingles."""
+_TILE = "h long, id long, size int, pos int, leader long, lsize int"
+
+
+def shared_tiles(entries: DataFrame) -> DataFrame:
+    """(h, id, size, pos, leader, lsize): entries of tiles of two sets or more; the leader is the smallest id.
+
+    Entries are dealt and sorted by shingle once; one forward pass over each partition finds the tiles, holding back
+    one row, so a tile is never gathered.
+    """
+
+    def scan(batches):
+        prev = None  # shingle, leader, leader's size of the tile that the last batch ended in
+        held = None  # that tile's only row so far
+        for b in batches:
+            if not b.num_rows:
+                continue
+            h, i = np.asarray(b.column("h")), np.asarray(b.column("id"))
+            size, pos = np.asarray(b.column("size")), np.asarray(b.column("pos"))
+            new = np.concatenate([[prev is None or h[0] != prev[0]], h[1:] != h[:-1]])
+            if held is not None and not new[0]:
+                h, i, size, pos = (np.concatenate([[x], y]).astype(y.dtype) for x, y in zip(held, (h, i, size, pos), strict=True))
+                new = np.concatenate([[True], new])
+            held = None
+            start = np.flatnonzero(new)
+            tile = np.cumsum(new) - 1  # -1: goes on from before
+            count = np.bincount(tile + 1, minlength=len(start) + 1)
+            lead = np.concatenate([[prev[1] if prev else 0], i[start]])[tile + 1]
+            lsize = np.concatenate([[prev[2] if prev else 0], size[start]])[tile + 1]
+            several = np.concatenate([[True], count[1:] > 1])[tile + 1]
+            if not several[-1]:
+                held = (h[-1], i[-1], size[-1], pos[-1])
+            prev = (h[-1], lead[-1], lsize[-1])
+            if several.any():
+                cols = (h, i, size, pos, lead, lsize)
+                kinds = (np.int64, np.int64, np.int32, np.int32, np.int64, np.int32)
+                yield pa.RecordBatch.from_arrays([pa.array(c[several].astype(k)) for c, k in zip(cols, kinds, strict=True)], ["h", "id", "size", "pos", "leader", "lsize"])
+
+    ship_code(entries.sparkSession)
+    return entries.repartition("h").sortWithinPartitions("h", "id").mapInArrow(scan, _TILE)
+
+
+def set_bitmaps(docs: DataFrame, n: int = 5) -> DataFrame:
+    """(id, bits): bitmap signature of each text's shingle set."""
 
     def work(batch):
         for lo, hi, sets in _sets(batch, n):
@@ -126,15 +167,23 @@ def set_arrays(docs: DataFrame, n: int = 5) -> DataFrame:
             for k, s in enumerate(sets):
                 bits[k, (s % np.uint64(BITMAP_WORDS * 64)).astype(np.int64)] = 1
             packed = np.packbits(bits, axis=1).view(np.int64)
-            items = np.concatenate(sets) if sets else np.zeros(0, np.uint64)
+            yield pa.RecordBatch.from_arrays([
+                batch.column("doc_id").slice(lo, hi - lo), pa.ListArray.from_arrays(np.arange(0, packed.size + 1, BITMAP_WORDS, dtype=np.int32), packed.ravel())], ["id", "bits"])
+
+    return arrow_map(docs.select("doc_id", "text"), work, "id long, bits array<long>")
+
+
+def set_arrays(docs: DataFrame, n: int = 5) -> DataFrame:
+    """(id, items): sorted array of each text's shingles."""
+
+    def work(batch):
+        for lo, hi, sets in _sets(batch, n):
             off = np.zeros(len(sets) + 1, np.int32)
             np.cumsum([len(s) for s in sets], out=off[1:])
-            yield pa.RecordBatch.from_arrays([
-                batch.column("doc_id").slice(lo, hi - lo), pa.array([len(s) for s in sets], pa.int32()),
-                pa.ListArray.from_arrays(np.arange(0, packed.size + 1, BITMAP_WORDS, dtype=np.int32), packed.ravel()),
-                pa.ListArray.from_arrays(off, items.view(np.int64))], ["id", "size", "bits", "items"])
+            items = np.concatenate([s.view(np.int64) for s in sets]) if sets else np.zeros(0, np.int64)
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id").slice(lo, hi - lo), pa.ListArray.from_arrays(off, items)], ["id", "items"])
 
-    return arrow_map(docs.select("doc_id", "text"), work, "id long, size int, bits array<long>, items array<long>")
+    return arrow_map(docs.select("doc_id", "text"), work, "id long, items array<long>")
 
 
 def _only(a: str, b: str):
@@ -142,16 +191,20 @@ def _only(a: str, b: str):
     return F.expr(f"aggregate(zip_with({a}, {b}, (x, y) -> bit_count(x & ~y)), 0, (s, v) -> s + v)")
 
 
-def exact_overlaps(pairs: DataFrame, sets: DataFrame, percent: int, floor_percent: int) -> DataFrame:
-    """(a, b, same, total) of each pair; same is null where bounds already show less than floor_percent."""
-    left = sets.select(F.col("id").alias("a"), F.col("size").alias("na"), F.col("bits").alias("ba"), F.col("items").alias("ia"))
-    right = sets.select(F.col("id").alias("b"), F.col("size").alias("nb"), F.col("bits").alias("bb"), F.col("items").alias("ib"))
-    at = pairs.join(left, "a").join(right, "b")
+def exact_overlaps(pairs: DataFrame, docs: DataFrame, floor_percent: int, n: int = 5, tag: str = "") -> DataFrame:
+    """(a, b, same, total) of the pairs (a, na, b, nb) that bounds do not show to be under floor_percent.
+
+    Bitmaps go first; only sets of pairs that pass them are made and sent.
+    """
+    ids = pairs.select(F.col("a").alias("doc_id")).unionByName(pairs.select(F.col("b").alias("doc_id"))).distinct()
+    bits = materialize(set_bitmaps(docs.join(ids, "doc_id", "left_semi"), n), f"nj-bits{tag}")
+    at = pairs.join(bits.select(F.col("id").alias("a"), F.col("bits").alias("ba")), "a").join(bits.select(F.col("id").alias("b"), F.col("bits").alias("bb")), "b")
     most = F.least(F.col("na") - _only("ba", "bb"), F.col("nb") - _only("bb", "ba"))
-    bounded = at.withColumn("most", most)
-    reach = (100 + floor_percent) * F.col("most") >= floor_percent * (F.col("na") + F.col("nb"))
-    same = F.when(reach, F.size(F.array_intersect("ia", "ib")))
-    return bounded.select("a", "b", same.cast("long").alias("same"), (F.col("na") + F.col("nb")).cast("long").alias("total"))
+    left = materialize(at.where((100 + floor_percent) * most >= floor_percent * (F.col("na") + F.col("nb"))).select("a", "na", "b", "nb"), f"nj-bounded{tag}")
+    ids = left.select(F.col("a").alias("doc_id")).unionByName(left.select(F.col("b").alias("doc_id"))).distinct()
+    sets = materialize(set_arrays(docs.join(ids, "doc_id", "left_semi"), n), f"nj-sets{tag}")
+    at = left.join(sets.select(F.col("id").alias("a"), F.col("items").alias("ia")), "a").join(sets.select(F.col("id").alias("b"), F.col("items").alias("ib")), "b")
+    return at.select("a", "b", F.size(F.array_intersect("ia", "ib")).cast("long").alias("same"), (F.col("na") + F.col("nb")).cast("long").alias("total"))
 
 
 def components(nodes: DataFrame, edges: DataFrame, most_rounds: int = 60) -> DataFrame:
@@ -175,8 +228,9 @@ def near_duplicates(docs: DataFrame, percent: int = 80, n: int = 5) -> DataFrame
     """(doc_id, n_shingles, component_id, n_links) of each document.
 
     Documents link when 100 * |intersection| >= percent * |union| of their shingle sets.
-    component_id is the smallest doc_id reachable over links; n_links counts the compared sets that
-    the document's set was found to link with, and the documents with the same set.
+    component_id is the smallest doc_id reachable over links; n_links counts the links of the document
+    that were looked at: with other sets (links inside a class that is already joined are not all looked at),
+    and with the documents of the same set.
     """
     docs = docs.select("doc_id", "text")
     prints = materialize(set_prints(docs, n), "nj-prints")
@@ -184,43 +238,42 @@ def near_duplicates(docs: DataFrame, percent: int = 80, n: int = 5) -> DataFrame
     groups = materialize(groups, "nj-groups")
     reps = docs.join(groups.select(F.col("rep").alias("doc_id")), "doc_id", "left_semi")
     frequent = frequent_shingles(docs, n)
-    entries = tile_entries(reps, frequent, percent, n)
+    shared = materialize(shared_tiles(tile_entries(reps, frequent, percent, n)), "nj-tiles")
 
-    tiles = entries.groupBy("h").agg(F.min(F.struct("size", "id")).alias("lead"), F.count(F.lit(1)).alias("m")).where("m > 1").select("h", "lead")
-    shared = materialize(entries.join(tiles, "h").select("h", "id", "size", "pos", F.col("lead.id").alias("leader"), F.col("lead.size").alias("lsize")), "nj-tiles")
-    # distances to leaders are wanted exactly up to 2 * (1 - t), beyond that a bound does
+    # leaders first; their distances are wanted exactly up to 2 * (1 - t), beyond that a bound does
     wide = max(1, 100 - 2 * (100 - percent))
-    star = shared.where(f"id <> leader and 100 * lsize >= {wide} * size").select(F.least("leader", "id").alias("a"), F.greatest("leader", "id").alias("b")).distinct()
-    star = materialize(star, "nj-star")
-    used = shared.select(F.col("id").alias("doc_id")).distinct()  # whatever may take part in a comparison
-    sets = materialize(set_arrays(docs.join(used, "doc_id", "left_semi"), n), "nj-sets")
-    scored = materialize(exact_overlaps(star, sets, percent, wide), "nj-scored")
-    linked = "100 * same >= {p} * (total - same)".format(p=percent)
-    edges = scored.where(linked).select("a", "b")
-
-    # open pairs of each tile
-    jac = scored.select("a", "b", (F.col("same") / (F.col("total") - F.col("same"))).alias("j"))
-    member = shared.withColumn("a", F.least("leader", "id")).withColumn("b", F.greatest("leader", "id")).join(jac, ["a", "b"], "left")
-    member = member.select("h", "id", "size", "pos", F.when(F.col("id") == F.col("leader"), 1.0).otherwise(F.col("j")).alias("j"))
-    member = materialize(member, "nj-members")
+    near_size = f"100 * least(size, lsize) >= {wide} * greatest(size, lsize)"
+    star = materialize(shared.where(f"id <> leader and {near_size}").select(F.col("leader").alias("a"), F.col("lsize").alias("na"), F.col("id").alias("b"), F.col("size").alias("nb")).distinct(), "nj-star")
+    scored = materialize(exact_overlaps(star, reps, wide, n), "nj-scored")
+    linked = f"100 * same >= {percent} * (total - same)"
+    edges = materialize(scored.where(linked).select("a", "b"), "nj-first-edges")
+    nodes = groups.select(F.col("rep").alias("id")).distinct()
+    label = components(nodes, edges)
+
+    # what the rule of distances leaves open, between classes so far
+    jac = scored.select(F.col("a").alias("leader"), F.col("b").alias("id"), (F.col("same") / (F.col("total") - F.col("same"))).alias("j"))
+    member = shared.join(label, "id")
+    split = member.groupBy("h").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo < hi").select("h")
+    member = member.join(split, "h", "left_semi").join(jac, ["leader", "id"], "left")
+    member = materialize(member.select("h", "id", "size", "pos", "label", F.when(F.col("id") == F.col("leader"), 1.0).otherwise(F.col("j")).alias("j")), "nj-members")
     t = percent / 100
     loose = member.where((F.col("j").isNull()) | (F.col("j") < t))
     # beyond `wide` the distance is only known to be over 2 (1 - t): such a set cannot link with one that links to the leader
     near_leader = member.where((F.col("j") >= t) & (F.col("j") < 1.0))
-    x, y = loose.alias("x"), loose.alias("y")
     band = (F.col("x.size") * 100 >= F.col("y.size") * percent) & (F.col("y.size") * 100 >= F.col("x.size") * percent)
     ahead = F.least(F.col("x.size") - F.col("x.pos"), F.col("y.size") - F.col("y.pos"))  # shingles from here on
     place = (100 + percent) * ahead >= percent * (F.col("x.size") + F.col("y.size"))
     apart = F.coalesce(F.abs(F.col("x.j") - F.col("y.j")) <= 1 - t + 1e-9, F.lit(True))
-    among = x.join(y, (F.col("x.h") == F.col("y.h")) & (F.col("x.id") < F.col("y.id"))).where(band & place & apart)
-    z = near_leader.alias("y")
-    across = loose.where(F.col("j").isNotNull()).alias("x").join(z, F.col("x.h") == F.col("y.h")).where(band & place & apart)
-    pair = [F.least("x.id", "y.id").alias("a"), F.greatest("x.id", "y.id").alias("b")]
-    opened = among.select(*pair).unionByName(across.select(*pair)).distinct().join(star, ["a", "b"], "left_anti")
-    opened = materialize(exact_overlaps(opened, sets, percent, percent), "nj-open").where(linked).select("a", "b")
-    edges = materialize(edges.unionByName(opened).distinct(), "nj-edges")
-
-    label = components(groups.select(F.col("rep").alias("id")).distinct(), edges)
+    same_tile = (F.col("x.h") == F.col("y.h")) & (F.col("x.label") != F.col("y.label"))
+    among = loose.alias("x").join(loose.alias("y"), same_tile & (F.col("x.id") < F.col("y.id")) & band & place & apart)
+    across = loose.where(F.col("j").isNotNull()).alias("x").join(near_leader.alias("y"), same_tile & band & place & apart)
+    first = F.col("x.id") < F.col("y.id")
+    pair = [F.least("x.id", "y.id").alias("a"), F.when(first, F.col("x.size")).otherwise(F.col("y.size")).alias("na"), F.greatest("x.id", "y.id").alias("b"), F.when(first, F.col("y.size")).otherwise(F.col("x.size")).alias("nb")]
+    opened = materialize(among.select(*pair).unionByName(across.select(*pair)).distinct().join(star, ["a", "b"], "left_anti"), "nj-open")
+    more = exact_overlaps(opened, reps, percent, n, "2").where(linked).select("a", "b")
+    edges = materialize(edges.unionByName(more).distinct(), "nj-edges")
+
+    label = components(nodes, edges)
     degree = edges.select(F.col("a").alias("id")).unionByName(edges.select(F.col("b").alias("id"))).groupBy("id").agg(F.count(F.lit(1)).alias("deg"))
     classes = groups.join(label, groups["rep"] == label["id"]).drop("id").join(degree, F.col("rep") == F.col("id"), "left")
     classes = classes.select("f1", "f2", F.col("n_shingles").alias("size"), "label", (F.coalesce("deg", F.lit(0)) + F.col("copies") - 1).alias("links"))
