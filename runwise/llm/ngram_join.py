@@ -29,10 +29,12 @@ from pyspark.sql import functions as F
 from runwise.llm import vec
 from runwise.llm.common import arrow_map, materialize, ship_code, text_bytes, text_chunks
 
-CHUNK = 1 << 20
+CHUNK = 1 << 18
+#: Shingles that are counted together in the search for frequent ones.
+COUNTED = 1 << 20
 #: Words of 64 bits in a bitmap signature.
 BITMAP_WORDS = 64
-#: A shingle is counted as frequent once this many texts of one Arrow batch hold it; the most
+#: A shingle is frequent once this many texts that are counted together hold it; the most
 #: frequent LISTED of those are ordered last.  The list only sets an order, never what is compared.
 FREQUENT_IN_BATCH, LISTED = 6, 1 << 17
 
@@ -60,16 +62,21 @@ def set_prints(docs: DataFrame, n: int = 5) -> DataFrame:
 def frequent_shingles(docs: DataFrame, n: int = 5) -> np.ndarray:
     """Hashes of shingles that many texts hold, rarest first; at most LISTED."""
 
-    def work(batch):
-        all_sets = [s for _, _, sets in _sets(batch, n) for s in sets if len(s)]
-        if not all_sets:
-            return
-        h, c = np.unique(np.concatenate(all_sets), return_counts=True)
+    def counted(held):
+        h, c = np.unique(np.concatenate(held), return_counts=True)
         h, c = h[c >= FREQUENT_IN_BATCH], c[c >= FREQUENT_IN_BATCH]
-        if len(h) > LISTED:
-            top = np.argsort(-c, kind="stable")[:LISTED]
-            h, c = h[top], c[top]
-        yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(c.astype(np.int64))], ["h", "c"])
+        return pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(c.astype(np.int64))], ["h", "c"])
+
+    def work(batch):
+        held, size = [], 0
+        for _, _, sets in _sets(batch, n):
+            held += sets
+            size += sum(map(len, sets))
+            if size >= COUNTED:
+                yield counted(held)
+                held, size = [], 0
+        if held:
+            yield counted(held)
 
     counted = arrow_map(docs.select("text"), work, "h long, c long").groupBy("h").agg(F.sum("c").alias("c"))
     rows = counted.orderBy(F.desc("c"), "h").limit(LISTED).toPandas()
