@@ -182,12 +182,12 @@ add("statistics", lambda s, d: table(s, d, "part").groupBy("p_type").agg(F.round
     "SELECT p_type, round(avg(p_retailprice), 4) AS mean, round(stddev(p_retailprice), 4) AS sd, round(var_pop(p_size), 6) AS var, round(corr(p_size, p_retailprice), 6) AS corr, round(quantile_cont(p_retailprice, 0.5), 4) AS med FROM part GROUP BY 1")
 
 # ---- windows, sorting, sets ----
-_seg = Window.partitionBy("c_mktsegment").orderBy("c_custkey")
-add("chunks_by_segment", lambda s, d: table(s, d, "customer").withColumn("p", F.lag("c_nationkey").over(_seg)).withColumn("nx", F.lead("c_nationkey").over(_seg)).groupBy("c_mktsegment").agg(F.count_if(F.col("p").isNull() | (F.col("p") != F.col("c_nationkey"))).alias("chunks"), F.count("nx").alias("followed")),
+_seg = lambda: Window.partitionBy("c_mktsegment").orderBy("c_custkey")
+add("chunks_by_segment", lambda s, d: table(s, d, "customer").withColumn("p", F.lag("c_nationkey").over(_seg())).withColumn("nx", F.lead("c_nationkey").over(_seg())).groupBy("c_mktsegment").agg(F.count_if(F.col("p").isNull() | (F.col("p") != F.col("c_nationkey"))).alias("chunks"), F.count("nx").alias("followed")),
     "SELECT c_mktsegment, (count(*) FILTER (p IS NULL OR p <> c_nationkey))::BIGINT AS chunks, count(nx)::BIGINT AS followed FROM (SELECT *, lag(c_nationkey) OVER w AS p, lead(c_nationkey) OVER w AS nx FROM customer WINDOW w AS (PARTITION BY c_mktsegment ORDER BY c_custkey)) GROUP BY 1")
-_br = Window.partitionBy("p_brand").orderBy("p_size", "p_partkey")
-_bs = Window.partitionBy("p_brand").orderBy("p_size")
-add("window_ranks", lambda s, d: table(s, d, "part").select("p_partkey", F.row_number().over(_br).alias("rn"), F.rank().over(_bs).alias("rk"), F.dense_rank().over(_bs).alias("dr"), F.ntile(4).over(_br).alias("nt"), F.round(F.percent_rank().over(_bs), 9).alias("pr"), F.round(F.cume_dist().over(_bs), 9).alias("cd")),
+_br = lambda: Window.partitionBy("p_brand").orderBy("p_size", "p_partkey")
+_bs = lambda: Window.partitionBy("p_brand").orderBy("p_size")
+add("window_ranks", lambda s, d: table(s, d, "part").select("p_partkey", F.row_number().over(_br()).alias("rn"), F.rank().over(_bs()).alias("rk"), F.dense_rank().over(_bs()).alias("dr"), F.ntile(4).over(_br()).alias("nt"), F.round(F.percent_rank().over(_bs()), 9).alias("pr"), F.round(F.cume_dist().over(_bs()), 9).alias("cd")),
     "SELECT p_partkey, row_number() OVER a::INT AS rn, rank() OVER b::INT AS rk, dense_rank() OVER b::INT AS dr, ntile(4) OVER a::INT AS nt, round(percent_rank() OVER b, 9) AS pr, round(cume_dist() OVER b, 9) AS cd FROM part WINDOW a AS (PARTITION BY p_brand ORDER BY p_size, p_partkey), b AS (PARTITION BY p_brand ORDER BY p_size)")
 
 
@@ -200,9 +200,9 @@ def _cdf(s, d):
 add("value_cdf", _cdf, " UNION ALL ".join(f"SELECT '{c}' AS \"column\", {c} AS value, round(sum(n::DOUBLE / (SELECT count(*) FROM lineitem)) OVER (ORDER BY {c}), 9) AS f FROM (SELECT {c}, count(*) AS n FROM lineitem GROUP BY 1)" for c in ("l_tax", "l_discount")))
 add("range_frame_events", lambda s, d: table(s, d, "events").select("event_id", F.count(F.lit(1)).over(Window.partitionBy("user_id").orderBy(F.unix_seconds(F.col("ts").cast("timestamp"))).rangeBetween(-86400, 0)).alias("last_day")),
     "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY floor(epoch(ts)) RANGE BETWEEN 86400 PRECEDING AND CURRENT ROW)::BIGINT AS last_day FROM events")
-_fl = Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
-_all = _fl.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-add("first_last_values", lambda s, d: table(s, d, "orders").select("o_orderkey", F.first("o_orderkey").over(_all).alias("f"), F.last("o_orderkey").over(_all).alias("l"), F.nth_value("o_orderkey", 2).over(_all).alias("second"), F.last(F.when(F.col("o_orderstatus") == "F", F.col("o_orderkey")), ignorenulls=True).over(_fl).alias("last_f")),
+_fl = lambda: Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
+_all = lambda: _fl().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+add("first_last_values", lambda s, d: table(s, d, "orders").select("o_orderkey", F.first("o_orderkey").over(_all()).alias("f"), F.last("o_orderkey").over(_all()).alias("l"), F.nth_value("o_orderkey", 2).over(_all()).alias("second"), F.last(F.when(F.col("o_orderstatus") == "F", F.col("o_orderkey")), ignorenulls=True).over(_fl()).alias("last_f")),
     "SELECT o_orderkey, first_value(o_orderkey) OVER a AS f, last_value(o_orderkey) OVER a AS l, nth_value(o_orderkey, 2) OVER a AS second, last_value(CASE WHEN o_orderstatus = 'F' THEN o_orderkey END IGNORE NULLS) OVER b AS last_f FROM orders WINDOW a AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING), b AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey)")
 add("sort_lexicographic", lambda s, d: rows.with_positions(table(s, d, "orders", ["o_orderstatus", "o_orderpriority", "o_orderkey"]), ["o_orderstatus", "o_orderpriority", "o_orderkey"]).select("o_orderkey", "pos"),
     "SELECT o_orderkey, (row_number() OVER (ORDER BY o_orderstatus, o_orderpriority, o_orderkey) - 1)::BIGINT AS pos FROM orders")
@@ -334,7 +334,7 @@ add("stream_sessions", lambda s, d: SE.finish(SE.session_counts(_stream(s, d)),
     "WITH e AS (SELECT user_id, ts, lag(ts) OVER (PARTITION BY user_id ORDER BY ts) AS p FROM events) SELECT user_id, (count(*) FILTER (p IS NULL OR ts - p >= INTERVAL 6 HOUR))::BIGINT AS sessions, count(*)::BIGINT AS n FROM e GROUP BY 1")
 
 
-def _late(s, d):
+def _late_rows(s, d):
     """Rows per day when the second half of the stream starts with rows far behind the watermark: those are left out."""
     ev = table(s, d, "events")
     mid = ev.agg(F.expr("percentile_approx(unix_seconds(cast(ts as timestamp)), 0.5)").alias("m")).first().m
@@ -353,8 +353,8 @@ def _late(s, d):
     return got.groupBy("w_start").agg(F.max("cnt").alias("cnt")).agg(F.sum("cnt").alias("counted")).crossJoin(ev.agg(F.count(F.lit(1)).alias("all_rows"))).select((F.col("counted") < F.col("all_rows")).alias("late_left_out"), "counted")
 
 
-add("stream_late_rows", _late)
-add("stream_arrival_runs", lambda s, d: SE.finish(SE.arrival_runs(_stream(s, d, watermark=None), ["event_type"])).groupBy("column").agg(F.max("n").alias("n"), F.max("chunks").alias("chunks"), F.max("c").alias("c"), F.max("runs").alias("runs")),
+add("stream_late_rows", _late_rows)
+add("stream_arrival_runs", lambda s, d: SE.finish(SE.arrival_runs(_stream(s, d, watermark=None), ["event_type"]), "update").groupBy("column").agg(F.max("n").alias("n"), F.max("chunks").alias("chunks"), F.max("c").alias("c"), F.max("runs").alias("runs")),
     "WITH e AS (SELECT event_type AS x, lag(event_type) OVER (ORDER BY ts) AS p FROM events), k AS (SELECT count(*) AS n, count(*) FILTER (p IS NULL OR p <> x) AS chunks, count(DISTINCT x) AS c FROM e) SELECT 'event_type' AS \"column\", n, chunks, c, 2 * chunks + c - 2 AS runs FROM k")
 
 

@@ -58,10 +58,10 @@ class _Stream(SimpleDataSourceStreamReader):
 
     def read(self, start):
         at = start["at"]
-        return rows_of(at, at + self.step, self.spec, self.seed), {"at": at + self.step}
+        return iter(list(rows_of(at, at + self.step, self.spec, self.seed))), {"at": at + self.step}
 
     def readBetweenOffsets(self, start, end):
-        return rows_of(start["at"], end["at"], self.spec, self.seed)
+        return iter(list(rows_of(start["at"], end["at"], self.spec, self.seed)))
 
 
 class ZipfDataSource(DataSource):

@@ -14,9 +14,18 @@ SCHEMA = "event_id long, ts timestamp_ntz, user_id long, event_type string, valu
 
 
 def split_events(events: DataFrame, files: int = 4) -> str:
-    """Write events as ``files`` files of ascending ts, so that each can be one micro-batch."""
+    """Write events as ``files`` files of ascending ts, one after the other, so that they arrive in that order."""
     path = fresh_path(events.sparkSession, "event-files")
-    events.repartitionByRange(files, "ts").sortWithinPartitions("ts").write.parquet(path)
+    t = F.unix_seconds(F.col("ts").cast("timestamp"))
+    cuts = events.agg(F.percentile_approx(t, [i / files for i in range(1, files)], 10000).alias("q")).first().q or []
+    edges = [None, *sorted(set(cuts)), None]
+    for lo, hi in zip(edges, edges[1:], strict=False):
+        part = events
+        if lo is not None:
+            part = part.where(t >= lo)
+        if hi is not None:
+            part = part.where(t < hi)
+        part.coalesce(1).sortWithinPartitions("ts").write.mode("append").parquet(path)
     return path
 
 
