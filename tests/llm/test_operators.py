@@ -1,0 +1,303 @@
+"""Training-data operators against brute force, public libraries and round trips, edge rows included."""
+import hashlib
+import math
+import re
+import zlib
+from collections import Counter, defaultdict
+
+import numpy as np
+import pytest
+from pyspark.sql import functions as F
+
+from runwise.llm import langid, licenses, line_dedup, media, mixing, ngram_join, quality, secrets, sentencepiece, toxicity
+
+D = "/root/testdata/sf0.001"
+WORD = re.compile(r"[^\x20\x09-\x0D]+")
+MODEL = "/opt/tokenizers/piece_bpe_32k.model"
+SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, size string, copies string, h long, spans string"
+EDGES = [(10**6, None, None, None), (10**6 + 1, "", "en", "src1"), (10**6 + 2, " \n\t\n", None, "src1"), (10**6 + 3, "one two", "en", None), (10**6 + 4, "one two", "en", None), (10**6 + 5, "word " * 30000, "de", "src2")]
+
+
+@pytest.fixture(scope="module")
+def docs(spark):
+    base = spark.read.parquet(f"{D}/documents.parquet")
+    edge = spark.createDataFrame([(i, t, la, s, len(t or "")) for i, t, la, s in EDGES], "doc_id long, text string, lang string, source string, n_chars long")
+    out = base.unionByName(edge)
+    for c in ("size", "copies", "spans"):
+        out = out.withColumn(c, F.lit("x"))
+    return out.withColumn("h", F.lit(1)).cache()
+
+
+@pytest.fixture(scope="module")
+def texts(docs):
+    return {r.doc_id: r.text for r in docs.collect()}
+
+
+@pytest.fixture(scope="module")
+def none(spark):
+    return spark.createDataFrame([], SCHEMA)
+
+
+def test_mix(docs, texts, none):
+    got = mixing.mix_sources(docs).collect()
+    assert len(got) == len(texts) and all(r.size == len(WORD.findall(texts[r.doc_id] or "")) and 0 <= r.taken <= 3 * r.size and r.taken == r.copies * r.size for r in got)
+    by = defaultdict(lambda: [0, 0.0, 0, 0])
+    for r in got:
+        x = by[r.source]
+        x[0], x[1], x[2], x[3] = x[0] + r.taken, r.target, r.source_size, max(x[3], r.size)
+    order = sorted((s for s in by if s is not None)) + [None]
+    want = mixing.water_fill([float(by[s][2]) for s in order], [float((5, 2, 1)[i % 3]) for i in range(len(order))], 3)
+    assert all(by[s][1] == pytest.approx(w) for s, w in zip(order, want, strict=True))
+    assert all(abs(x[0] - x[1]) <= max(0.05 * x[1], x[3] / 2 + 1) for x in by.values())
+    assert sum(want) == pytest.approx(sum(x[2] for x in by.values()))
+    again = {r.doc_id: r.taken for r in mixing.mix_sources(docs.repartition(7)).collect()}
+    assert again == {r.doc_id: r.taken for r in got}
+    assert mixing.mix_sources(none).count() == 0
+    assert mixing.water_fill([10, 10], [9, 1], 1.5) == pytest.approx([15, 5])
+
+
+def test_sentencepiece_equals_the_public_library(docs, texts, none):
+    import sentencepiece as sp
+
+    p, lib = sentencepiece.load_pieces(MODEL), sp.SentencePieceProcessor(model_file=MODEL)
+    tok = sentencepiece.encode(docs, p)
+    for r in tok.collect():
+        t = texts[r.doc_id]
+        assert r.tokens is None if t is None else list(r.tokens) == lib.encode(t)
+    assert all(r.text == texts[r.doc_id] for r in sentencepiece.decode(tok, p).collect())
+    assert sentencepiece.encode(none, p).count() == 0
+    for t in ("  two  blanks ", "日本語 é́ \U0001f600", "a" * 70, "▁x", "\n\n x"):
+        assert sentencepiece.encode_texts([t], p)[0].tolist() == lib.encode(t)
+
+
+def test_viterbi_in_numpy_and_in_spark(spark):
+    table = {"a": -1.0, "b": -1.5, "ab": -2.0, "abc": -2.2, "c": -1.2, "bc": -1.9, "ca": -2.5}
+    names = ["<unk>", *table]
+    p = sentencepiece.Pieces(names, np.array([0.0, *table.values()]), "unigram", 0, np.full(256, -1), frozenset([0]), prefix_blank=False)
+    words = ["abc", "aabbcc", "cab", "abcabca", "b"]
+
+    def best(w):
+        return max((sum(table[x] for x in s) for s in _splits(w) if all(x in table for x in s)))
+
+    got = {r.word: r for r in sentencepiece.viterbi_words(spark.createDataFrame([(w,) for w in words], "word string"), spark.createDataFrame([(t, i + 1, s) for i, (t, s) in enumerate(table.items())], "piece string, id int, score double")).collect()}
+    for w in words:
+        ids = sentencepiece.encode_texts([w], p)[0].tolist()
+        assert sum(table[names[i]] for i in ids) == pytest.approx(best(w)) and "".join(names[i] for i in ids) == w
+        assert got[w].score == pytest.approx(best(w)) and list(got[w].ids) == ids
+
+
+def _splits(w):
+    if not w:
+        yield ()
+    for k in range(1, len(w) + 1):
+        for rest in _splits(w[k:]):
+            yield (w[:k], *rest)
+
+
+def test_language(docs, texts, none):
+    got = {r.doc_id: r for r in langid.query(docs).collect()}
+    lang = {r.doc_id: r.lang for r in docs.collect()}
+    held = [i for i in got if got[i].held_out and i < 10**6]
+    assert all(got[i].held_out == (zlib.crc32(str(i).encode()) % 4 == 2) for i in got)
+    assert sum(got[i].lang_pred == lang[i] for i in held) >= 0.95 * len(held)
+    assert all(got[i].lang_pred == "und" for i in (10**6, 10**6 + 1, 10**6 + 2)) and all(0 <= r.score <= 1 for r in got.values())
+    assert langid.query(none).count() == 0
+
+
+def test_toxicity(spark):
+    base = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").limit(0)
+    rng = np.random.default_rng(1)
+    syl = ["ba", "ke", "lo", "mi", "nu", "ra", "te", "so"]
+    word = lambda: "".join(rng.choice(syl, rng.integers(1, 4)))
+    rows, lab = [], []
+    for i in range(600):
+        w = [word() for _ in range(rng.integers(30, 300))]
+        if i % 3 == 0:
+            for k in range(0, len(w), 25):
+                w[k] = ["zwurf", "zwurfed", "xgrok", "xgroking", "zwurfy"][rng.integers(5)]
+        rows.append((i, " ".join(w)))
+        lab.append((i, int(i % 3 == 0)))
+    docs = spark.createDataFrame([*rows, (10**6, None), (10**6 + 1, ""), (10**6 + 2, "zwurfish xgroker " + " ".join(word() for _ in range(20)))], "doc_id long, text string")
+    labels = spark.createDataFrame([*lab, (5, None)], "doc_id long, toxic int")
+    got = {r.doc_id: r for r in toxicity.query(docs, labels).collect()}
+    held = [i for i, _ in rows if got[i].held_out]
+    assert all(got[i].held_out == (zlib.crc32(str(i).encode()) % 5 == 0) for i in got)
+    assert sum(got[i].predicted == (i % 3 == 0) for i in held) >= 0.97 * len(held)
+    assert got[10**6 + 2].predicted == 1 and got[10**6].predicted == 0 and got[10**6 + 1].predicted == 0
+    assert toxicity.query(base, labels).count() == 0
+
+
+def test_quality(docs, texts, none):
+    got = {r.doc_id: r for r in quality.query(docs).collect()}
+    for i, t in texts.items():
+        w = WORD.findall(t or "")
+        win = Counter(tuple(w[k:k + 8]) for k in range(len(w) - 7))
+        cover = {j for k in range(len(w) - 7) if win[tuple(w[k:k + 8])] > 1 for j in range(k, k + 8)}
+        seen, dup = set(), 0
+        for line in (t or "").split("\n"):
+            if WORD.search(line):
+                dup += line in seen
+                seen.add(line)
+        r = got[i]
+        assert (r.n_words, r.word_chars, r.n_symbols, r.n_dup_lines, r.n_repeat_words) == (len(w), sum(map(len, w)), len(re.findall(r"[#*$%&|<>]", t or "")), dup, len(cover))
+        assert r.base_failed == (len(w) < 20 or 100 * len(cover) > 30 * len(w)) and not (r.base_failed and r.kept)
+    assert quality.query(none).count() == 0
+    assert quality.chi2_quantile(0.95, 5) == pytest.approx(11.0705, abs=1e-3)
+
+
+def test_mcd_finds_planted_outliers(spark):
+    rng = np.random.default_rng(2)
+    x = rng.normal(0, 1, (900, 5)) * [1, 0.3, 0.2, 0.4, 0.3]
+    x[:90] += [0, 3, 3, 0, 0]
+    est = quality.mcd(spark.createDataFrame([("g", r.tolist()) for r in x], "grp string, x array<double>"))
+    d = quality._distance(x, *est["g"])
+    assert (d[:90] > quality.chi2_quantile(0.9999, 5)).all() and (d[90:] > quality.chi2_quantile(0.9999, 5)).mean() < 0.01
+
+
+def test_secrets(docs, texts, none):
+    got = {r.doc_id: r for r in secrets.query(docs).collect()}
+    for i, t in texts.items():
+        spans = []
+        for k, (name, p) in enumerate((("assign", r"""(?:[pP][aA][sS][sS][wW][oO][rR][dD]|[pP][aA][sS][sS][wW][dD]|[sS][eE][cC][rR][eE][tT]|[tT][oO][kK][eE][nN]|[aA][pP][iI]_?[kK][eE][yY])["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"""), ("access", r"AKIA[A-Z0-9]+"), ("hex", r"[0-9a-f]+"))):
+            for m in re.finditer(p, t or ""):
+                if (k == 0 and len(m[1]) >= 12) or (k == 1 and len(m[0]) >= 18) or (k == 2 and len(m[0]) >= 16):
+                    spans.append((m.start(), k, f"{name}:{m.start()}:{m.end()}"))
+        assert got[i].base_sha256 == hashlib.sha256(",".join(s for _, _, s in sorted(spans)).encode()).hexdigest()
+    assert secrets.scan_secrets(none).count() == 0
+
+
+def test_entropy_windows():
+    def plain(s, w=20):
+        return max(-sum(c / w * math.log2(c / w) for c in Counter(s[k:k + w]).values()) for k in range(len(s) - w + 1))
+
+    for s in ("aB3xQ9zL0pWm7TnVc2Rk8Yd5", "a" * 30, "abcabcabcabcabcabcabcabc", "Zk9" * 9):
+        assert secrets.max_entropy(s) == pytest.approx(plain(s), abs=1e-9)
+    t = "key aB3xQ9zL0pWm7TnVc2Rk8Yd5 and 123e4567-e89b-12d3-a456-426614174000 EXAMPLEaB3xQ9zL0pWm7TnVc2Rk"
+    assert [s[2] for s in secrets.find_spans(t)] == ["entropy"]
+    assert secrets.find_spans(t, (re.compile("aB3.*"),)) == [] and "[secret]" in secrets.redact(t)
+
+
+def components_by_force(texts):
+    low = {i: "".join(chr(ord(c) + 32) if "A" <= c <= "Z" else c for c in t or "") for i, t in texts.items()}
+    sets = {}
+    for i, t in low.items():
+        w = WORD.findall(t)
+        sets[i] = {tuple(w[k:k + 5]) for k in range(len(w) - 4)} if len(w) >= 5 else {tuple(w)} if w else set()
+    par = {i: i for i in texts}
+
+    def find(x):
+        while par[x] != x:
+            x = par[x]
+        return x
+
+    ids = sorted(i for i in sets if sets[i])
+    for k, a in enumerate(ids):
+        for b in ids[k + 1:]:
+            if len(sets[a]) * 5 >= len(sets[b]) * 4 and len(sets[b]) * 5 >= len(sets[a]) * 4:
+                n = len(sets[a] & sets[b])
+                if 100 * n >= 80 * (len(sets[a]) + len(sets[b]) - n):
+                    ra, rb = find(a), find(b)
+                    par[max(ra, rb)] = min(ra, rb)
+    return {i: (len(sets[i]), find(i)) for i in texts}
+
+
+def test_ngram_join(spark, docs, texts, none):
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in ngram_join.query(docs).collect()}
+    assert got == components_by_force(texts)
+    assert ngram_join.query(none).count() == 0
+
+
+def test_ngram_join_chains(spark):
+    """Chains of near copies around the threshold, where a leader is far from much of its tile."""
+    rng = np.random.default_rng(4)
+    rows = {}
+    for c in range(6):
+        w = [f"w{c}x{k}" for k in range(60)]
+        for k in range(25):
+            rows[c * 100 + k] = " ".join(w)
+            for j in rng.choice(60, int(rng.integers(1, 4)), replace=False):
+                w[j] = f"n{rng.integers(10**6)}"
+    common = " ".join(f"s{k}" for k in range(12))
+    rows |= {1000 + k: common + " " + " ".join(f"u{k}y{j}" for j in range(int(rng.integers(1, 5)))) for k in range(60)}
+    df = spark.createDataFrame(list(rows.items()), "doc_id long, text string")
+    assert {r.doc_id: (r.n_shingles, r.component_id) for r in ngram_join.query(df).collect()} == components_by_force(rows)
+
+
+def test_media(docs, texts, none):
+    got = {r.doc_id: r for r in media.query(docs).collect()}
+    for i, t in texts.items():
+        b = (t or "").encode()
+        p = b + b"\xff" * (-len(b) % 576 if b else 576)
+        r = got[i]
+        assert (r.n_bytes, r.payload_bytes, r.payload_sha256, r.tail_crc32) == (len(b), len(p), hashlib.sha256(p).hexdigest(), zlib.crc32(p[-32:]))
+        assert r.media_sha256 == hashlib.sha256(media.pack_wav(p)).hexdigest() and r.feature.startswith("audio/wav;")
+    assert media.query(none).count() == 0
+
+
+def test_carving():
+    import gzip
+    import io
+    import struct
+    import zipfile
+
+    chunk = lambda k, d: struct.pack(">I", len(d)) + k + d + struct.pack(">I", zlib.crc32(k + d))
+    png = b"\x89PNG\r\n\x1a\n" + chunk(b"IHDR", struct.pack(">IIBBBBB", 1, 1, 8, 0, 0, 0, 0)) + chunk(b"IDAT", zlib.compress(b"\0\0")) + chunk(b"IEND", b"")
+    z = io.BytesIO()
+    with zipfile.ZipFile(z, "w") as f:
+        f.writestr("a", "b")
+    parts = [("image/png", png), ("application/gzip", gzip.compress(b"x" * 99)), ("application/zip", z.getvalue()), ("audio/wav", media.pack_wav(b"abc")), ("application/pdf", b"%PDF-1.4 x %%EOF")]
+    buf, want = b"head", []
+    for kind, b in parts:
+        want.append((len(buf), len(b), kind))
+        buf += b + b"\0\1\2"
+    found = media.sniff(buf)
+    assert all(w in found for w in want)
+    assert not media.sniff(png[:-5]) and media.true_type(media.sniff(png)) == "image/png"
+    assert media.read_wav(media.pack_wav(b"abc")) == b"abc" and media.read_wav(b"RIFF") is None
+
+
+def kept_by_force(texts, least=20, docs=3):
+    key = lambda x: "".join(chr(ord(c) + 32) if "A" <= c <= "Z" else c for c in x.strip(" \t\n\x0b\x0c\r"))
+    held = defaultdict(set)
+    for i, t in texts.items():
+        for x in (t or "").split("\n"):
+            held[key(x)].add(i)
+    out = {}
+    for i, t in texts.items():
+        lines = (t or "").split("\n")
+        keep = [x for x in lines if len(key(x)) < least or len(held[key(x)]) < docs or max(held[key(x)]) == i]
+        out[i] = (len(lines), len(lines) - len(keep), hashlib.sha256("\n".join(keep).encode()).hexdigest())
+    return out
+
+
+@pytest.mark.parametrize(("batches", "fanout"), [(1, 2), (5, 2), (4, 3)])
+def test_line_dedup(docs, texts, batches, fanout):
+    got = line_dedup.dedup_lines(docs, batches=batches, fanout=fanout)
+    assert {r.doc_id: (r.n_lines, r.n_dropped, hashlib.sha256(r.kept_text.encode()).hexdigest()) for r in got.collect()} == kept_by_force(texts)
+
+
+def test_line_runs(spark, none):
+    runs = line_dedup.LineRuns(spark, fanout=2)
+    lines = spark.range(40).select((F.col("id") % 8).alias("doc_id"), F.lit(0).alias("pos"), (F.col("id") % 5).alias("h1"), F.lit(0).cast("long").alias("h2"))
+    for b in range(4):
+        runs.add(lines.where(F.col("doc_id") % 4 == b))
+    assert [len(x) for x in runs.levels] == [0, 0, 1]
+    assert {r.h1: (r.n_docs, r.last_doc) for r in line_dedup.LineRuns.merged(runs.state()).collect()} == {h: (8, 7) for h in range(5)}
+    fresh, known = runs.split(spark.createDataFrame([(1, 0, 1, 1), (77, 0, 1, 1)], "h1 long, h2 long, n_docs long, last_doc long"))
+    assert [r.h1 for r in fresh.collect()] == [77] and [r.h1 for r in known.collect()] == [1]
+    assert line_dedup.query(none).count() == 0
+
+
+def test_licenses(spark, docs, none):
+    rows = [(1, "Licensed under the Apache License, Version 2.0.", "a/LICENSE"), (2, "plain text", "a/b/c/x"), (3, "plain", "z/x"), (4, "long text here\nReleased under the MIT License.\n" + "many other words " * 20, "a/b/y"), (5, None, "a/q"), (6, "plain", None),
+            (7, "This work is licensed under the GNU General Public License, version 3.", "a/b/COPYING")]
+    got = {r.doc_id: r for r in licenses.scan_licenses(spark.createDataFrame(rows, "doc_id long, text string, path string"), F.col("path")).collect()}
+    assert [(got[i].license, got[i].origin, got[i].inherited_from) for i in range(1, 8)] == [
+        ("Apache-2.0", "file", None), ("GPL-3.0", "inherited", "a/b"), (None, "none", None), ("MIT", "header", None), ("Apache-2.0", "inherited", "a"), (None, "none", None), ("GPL-3.0", "file", None)]
+    weights, idf, unknown = licenses.template_weights()
+    bag = Counter(licenses.tokens("Released under the MIT License."))
+    x = {w: c * idf.get(w, unknown) for w, c in bag.items()}
+    norm = math.sqrt(sum(v * v for v in x.values()))
+    cos = max(sum(x.get(w, 0) * v for k, _, w, v in weights if k == t) / norm for t in range(len(licenses.TEMPLATES)))
+    assert got[4].score == pytest.approx(cos)
+    assert licenses.query(none).count() == 0 and licenses.query(docs).count() == docs.count()
