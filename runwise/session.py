@@ -8,15 +8,16 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def scratch_root(spark: SparkSession) -> str:
-    """spark.checkpoint.dir; a temporary folder only where it is unset on a local master."""
+    """spark.checkpoint.dir; a temporary folder, one per application, only where it is unset on a local master."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if root:
         return root
     if not spark.sparkContext.master.startswith("local"):
         return spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/_scratch"
-    root = tempfile.mkdtemp(prefix="runwise-")
-    spark.conf.set("spark.checkpoint.dir", root)
-    return root
+    sc = spark.sparkContext
+    if getattr(sc, "_runwise_scratch", None) is None:  # the setting itself is fixed once a session has started
+        sc._runwise_scratch = tempfile.mkdtemp(prefix="runwise-")
+    return sc._runwise_scratch
 
 
 def fresh_path(spark: SparkSession, tag: str) -> str:
