@@ -214,15 +214,19 @@ def exact_overlaps(pairs: DataFrame, docs: DataFrame, floor_percent: int, n: int
     return at.select("a", "b", F.size(F.array_intersect("ia", "ib")).cast("long").alias("same"), (F.col("na") + F.col("nb")).cast("long").alias("total"))
 
 
-def components(nodes: DataFrame, edges: DataFrame, most_rounds: int = 60) -> DataFrame:
-    """(id, label): smallest id reachable over the edges (a, b); by label propagation with shortcuts."""
+def components(nodes: DataFrame, edges: DataFrame, most_rounds: int = 60, start: DataFrame | None = None) -> DataFrame:
+    """(id, label): smallest id reachable over the edges (a, b); by label propagation with shortcuts.
+
+    start: (id, label) of each node, the result of an earlier search over some of the edges, to go on from.
+    Labels and neighbours grow with the corpus, so they meet by shuffled joins at every size; the hashed side has one row an id.
+    """
     both = materialize(edges.select("a", "b").unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct(), "cc-edges")
-    label = materialize(nodes.select("id", F.col("id").alias("label")), "cc-0")
+    label = start if start is not None else materialize(nodes.select("id", F.col("id").alias("label")), "cc-0")
     for k in range(most_rounds):
-        near = both.join(label.select(F.col("id").alias("b"), "label"), "b").groupBy("a").agg(F.min("label").alias("near"))
-        stepped = label.join(near, label["id"] == near["a"], "left").select("id", "label", F.least("label", F.coalesce("near", "label")).alias("next"))
+        near = both.join(label.select(F.col("id").alias("b"), "label").hint("shuffle_hash"), "b").groupBy("a").agg(F.min("label").alias("near"))
+        stepped = label.join(near.hint("shuffle_hash"), label["id"] == near["a"], "left").select("id", "label", F.least("label", F.coalesce("near", "label")).alias("next"))
         jump = label.select(F.col("id").alias("next"), F.col("label").alias("jump"))
-        moved = stepped.join(jump, "next", "left").select("id", "label", F.least("next", F.coalesce("jump", "next")).alias("next"))
+        moved = stepped.join(jump.hint("shuffle_hash"), "next", "left").select("id", "label", F.least("next", F.coalesce("jump", "next")).alias("next"))
         moved = materialize(moved, f"cc-{k + 1}")
         changed = moved.where("next <> label").limit(1).count()
         label = moved.select("id", F.col("next").alias("label"))
@@ -280,7 +284,7 @@ def near_duplicates(docs: DataFrame, percent: int = 80, n: int = 5) -> DataFrame
     more = exact_overlaps(opened, reps, percent, n, "2").where(linked).select("a", "b")
     edges = materialize(edges.unionByName(more).distinct(), "nj-edges")
 
-    label = components(nodes, edges)
+    label = components(nodes, edges, start=label)
     degree = edges.select(F.col("a").alias("id")).unionByName(edges.select(F.col("b").alias("id"))).groupBy("id").agg(F.count(F.lit(1)).alias("deg"))
     classes = groups.join(label, groups["rep"] == label["id"]).drop("id").join(degree, F.col("rep") == F.col("id"), "left")
     classes = classes.select("f1", "f2", F.col("n_shingles").alias("size"), "label", (F.coalesce("deg", F.lit(0)) + F.col("copies") - 1).alias("links"))

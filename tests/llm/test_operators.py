@@ -207,6 +207,18 @@ def test_ngram_join(spark, docs, texts, none):
     assert ngram_join.query(none).count() == 0
 
 
+def test_components_go_on_from_earlier_labels(spark):
+    nodes = spark.createDataFrame([(i,) for i in range(1, 13)], "id long")
+    old = [(3, 4), (4, 5), (7, 8), (8, 9), (9, 10)]
+    new = [(5, 10), (1, 12), (2, 4)]
+    frame = lambda pairs: spark.createDataFrame(pairs, "a long, b long")
+    first = ngram_join.components(nodes, frame(old))
+    want = {r.id: r.label for r in ngram_join.components(nodes, frame(old + new)).collect()}
+    assert want == {1: 1, 12: 1, 6: 6, 11: 11} | dict.fromkeys((2, 3, 4, 5, 7, 8, 9, 10), 2)
+    assert {r.id: r.label for r in ngram_join.components(nodes, frame(old + new), start=first).collect()} == want
+    assert {r.id: r.label for r in ngram_join.components(nodes, frame(old), start=first).collect()} == {r.id: r.label for r in first.collect()}
+
+
 def test_ngram_join_chains(spark):
     """Chains of near copies around the threshold, where a leader is far from much of its tile."""
     rng = np.random.default_rng(4)
