@@ -101,13 +101,15 @@ def _bags(texts: list[str], most: int) -> list[list[np.ndarray]]:
     return out
 
 
-def fit(doc: np.ndarray, y: np.ndarray, bags: list[bytes], dim: int = 8, epochs: int = 4, rate: float = 0.5, seed: int = 5) -> BagModel:
-    """Document, label and buckets (32-bit, as bytes) of each window.  Embeddings and softmax by Adagrad."""
+#: Windows whose buckets are widened to indices together.
+BLOCK = 1 << 11
+
+
+def fit(doc: np.ndarray, y: np.ndarray, where: np.ndarray, lengths: np.ndarray, dim: int = 8, epochs: int = 4, rate: float = 0.5, seed: int = 5) -> BagModel:
+    """Document, label and number of buckets of each window, the buckets (32-bit) end to end.  Embeddings and softmax by Adagrad."""
     if len(np.unique(y)) < 2:
         return BagModel(np.zeros(BUCKETS, np.float32), -30.0)
     rng = np.random.default_rng(seed)
-    lengths = np.array([len(b) // 4 for b in bags])
-    where = np.frombuffer(b"".join(bags), np.uint32)
     off = np.zeros(len(lengths) + 1, np.int64)
     np.cumsum(lengths, out=off[1:])
     over = np.maximum(lengths, LEAST_GRAMS)
@@ -147,13 +149,42 @@ def fit(doc: np.ndarray, y: np.ndarray, bags: list[bytes], dim: int = 8, epochs:
             step = 0.1 * g_soft / np.sqrt(soft2)
             soft -= step[:-1].astype(np.float32)
             bias -= step[-1].astype(np.float32)
-    gain = np.where(np.bincount(where, minlength=BUCKETS) > 0, emb @ (soft[:, 1] - soft[:, 0]), 0).astype(np.float32)
+    seen = np.zeros(BUCKETS, bool)
+    for lo in range(0, len(lengths), BLOCK):
+        seen[where[off[lo]:off[min(lo + BLOCK, len(lengths))]]] = True
+    gain = np.where(seen, emb @ (soft[:, 1] - soft[:, 0]), 0).astype(np.float32)
     return BagModel(gain, float(bias[1] - bias[0]))
 
 
 def _window_logits(emb, soft, bias, where, off) -> np.ndarray:
-    v = (emb @ (soft[:, 1] - soft[:, 0])).astype(np.float32)[where]
-    return np.add.reduceat(v, off[:-1], dtype=np.float64) / np.maximum(np.diff(off), LEAST_GRAMS) + bias[1] - bias[0]
+    gain, total = (emb @ (soft[:, 1] - soft[:, 0])).astype(np.float32), np.zeros(len(off) - 1)
+    for lo in range(0, len(total), BLOCK):
+        hi = min(lo + BLOCK, len(total))
+        total[lo:hi] = np.add.reduceat(gain[where[off[lo]:off[hi]]], off[lo:hi] - off[lo], dtype=np.float64)
+    return total / np.maximum(np.diff(off), LEAST_GRAMS) + bias[1] - bias[0]
+
+
+def _windows_in_order(rows) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Document and number of buckets of each window, and all buckets end to end, by document and content.
+
+    Rows (doc_id, bag) come in any order; their bags are held once as they come and once in order.
+    """
+    held, ids, ends = bytearray(), [], [0]
+    for r in rows:
+        held += r.bag
+        ids.append(r.doc_id)
+        ends.append(len(held))
+    bag = lambda i: bytes(held[ends[i]:ends[i + 1]])
+    doc = np.array(ids, np.int64)
+    order = np.argsort(doc, kind="stable")
+    cuts = np.flatnonzero(np.diff(doc[order])) + 1
+    order = [i for part in np.split(order, cuts) for i in sorted(part.tolist(), key=bag)]
+    where, lengths, at = np.empty(len(held) // 4, np.uint32), np.zeros(len(order), np.int64), 0
+    for k, i in enumerate(order):
+        lengths[k] = (ends[i + 1] - ends[i]) // 4
+        where[at:at + lengths[k]] = np.frombuffer(held, np.uint32, lengths[k], ends[i])
+        at += lengths[k]
+    return doc[order], lengths, where
 
 
 def calibrated(model: BagModel, clean: np.ndarray, toxic: np.ndarray) -> BagModel:
@@ -194,8 +225,9 @@ def train(docs: DataFrame, labels: DataFrame, learn: Column, per_class: int = 30
             flat = [(i, b.astype(np.uint32).tobytes()) for i, bs in zip(ids, bags, strict=True) for b in bs]
             yield pa.RecordBatch.from_arrays([pa.array([i for i, _ in flat], pa.int64()), pa.array([b for _, b in flat], pa.binary())], ["doc_id", "bag"])
 
-    got = sorted((r.doc_id, bytes(r.bag)) for r in arrow_map(rows, work, "doc_id long, bag binary").toLocalIterator())
-    model = fit(np.array([i for i, _ in got], np.int64), np.array([label[i] for i, _ in got], np.int64), [b for _, b in got])
+    doc, lengths, where = _windows_in_order(arrow_map(rows, work, "doc_id long, bag binary").toLocalIterator())
+    model = fit(doc, np.array([label[i] for i in doc.tolist()], np.int64), where, lengths)
+    del where
     shared = docs.sparkSession.sparkContext.broadcast(model)
     whole = [(label[r.doc_id], r.logit) for r in _mapped(rows, lambda texts: shared.value.logits(texts), "logit").collect()]
     return calibrated(model, np.array([v for y, v in whole if y == 0]), np.array([v for y, v in whole if y == 1]))
