@@ -32,8 +32,9 @@ CHUNK = 1 << 20
 SYMBOLS = np.zeros(256, bool)
 SYMBOLS[[ord(c) for c in "#*$%&|<>"]] = True
 FEATURES = ["x_len", "x_word", "x_sym", "x_dup", "x_rep"]
-#: Smallest standard deviation of each transformed statistic.
-FLOORS = np.array([0.5, 0.06, 0.05, 0.25, 0.2])
+#: Smallest standard deviation of each transformed statistic.  For a share with a centre of 0, 0.1 lets the statistic reject
+#: alone from a share of 0.01 times the chi-square limit, 26 % at level 0.9999; above 0.197 duplicate lines never could.
+FLOORS = np.array([0.5, 0.06, 0.05, 0.1, 0.1])
 BINS = 64
 
 

@@ -154,6 +154,17 @@ def test_mcd_finds_planted_outliers(spark):
     assert (d[:90] > quality.chi2_quantile(0.9999, 5)).all() and (d[90:] > quality.chi2_quantile(0.9999, 5)).mean() < 0.01
 
 
+def test_quality_rejects_mostly_repeated_lines(spark):
+    rng = np.random.default_rng(8)
+    words = lambda n: " ".join(f"{rng.integers(10**6):06d}" for _ in range(n))
+    rows = {i: "\n".join(words(8) for _ in range(int(rng.integers(4, 9)))) for i in range(200)}
+    rows[500] = words(48) + "\nagain 1" * 8  # 7 of 9 lines are copies, and few enough words repeat for the base rules
+    df = spark.createDataFrame([(i, t, "en", "s") for i, t in rows.items()], "doc_id long, text string, lang string, source string")
+    got = {r.doc_id: r for r in quality.query(df).collect()}
+    assert not got[500].base_failed and not got[500].kept
+    assert all(got[i].kept for i in range(200))
+
+
 def test_secrets(docs, texts, none):
     got = {r.doc_id: r for r in secrets.query(docs).collect()}
     for i, t in texts.items():
