@@ -14,13 +14,15 @@
    link only if |d(x) - d(y)| <= 1 - t; sets that both link to the leader are in one class already.
    Pairs of a tile that this rule leaves open, and whose sets are in different classes so far, are then
    compared too, so no link that joins two classes is lost.
-5. Classes are the connected components, by distributed min-label propagation.
+5. Classes are the connected components, by distributed min-label propagation that hooks roots.
 
 Nothing is capped.  Cases: null and empty texts have an empty set and link with nothing; texts under
 n words are one shingle; rows that repeat a doc_id collapse by set; extra columns are ignored.
 """
 from __future__ import annotations
 
+import itertools
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -214,25 +216,28 @@ def exact_overlaps(pairs: DataFrame, docs: DataFrame, floor_percent: int, n: int
     return at.select("a", "b", F.size(F.array_intersect("ia", "ib")).cast("long").alias("same"), (F.col("na") + F.col("nb")).cast("long").alias("total"))
 
 
-def components(nodes: DataFrame, edges: DataFrame, most_rounds: int = 60, start: DataFrame | None = None) -> DataFrame:
-    """(id, label): smallest id reachable over the edges (a, b); by label propagation with shortcuts.
+def components(nodes: DataFrame, edges: DataFrame, start: DataFrame | None = None) -> DataFrame:
+    """(id, label): smallest id reachable over the edges (a, b); by label propagation with hooks and shortcuts.
 
+    Each node's smallest label among its neighbours goes to the node and to the node that its own label names, so whole
+    trees of labels move at once and rounds grow with the logarithm of a class, however its ids lie; rounds end when no label moves.
     start: (id, label) of each node, the result of an earlier search over some of the edges, to go on from.
     Labels and neighbours grow with the corpus, so they meet by shuffled joins at every size; the hashed side has one row an id.
     """
     both = materialize(edges.select("a", "b").unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct(), "cc-edges")
     label = start if start is not None else materialize(nodes.select("id", F.col("id").alias("label")), "cc-0")
-    for k in range(most_rounds):
+    for k in itertools.count(1):
         near = both.join(label.select(F.col("id").alias("b"), "label").hint("shuffle_hash"), "b").groupBy("a").agg(F.min("label").alias("near"))
-        stepped = label.join(near.hint("shuffle_hash"), label["id"] == near["a"], "left").select("id", "label", F.least("label", F.coalesce("near", "label")).alias("next"))
+        own = label.join(near.hint("shuffle_hash"), label["id"] == near["a"]).where("near < label")
+        hook = own.select(F.explode(F.array("id", "label")).alias("a"), "near").groupBy("a").agg(F.min("near").alias("near"))
+        stepped = label.join(hook.hint("shuffle_hash"), label["id"] == hook["a"], "left").select("id", "label", F.least("label", F.coalesce("near", "label")).alias("next"))
         jump = label.select(F.col("id").alias("next"), F.col("label").alias("jump"))
         moved = stepped.join(jump.hint("shuffle_hash"), "next", "left").select("id", "label", F.least("next", F.coalesce("jump", "next")).alias("next"))
-        moved = materialize(moved, f"cc-{k + 1}")
+        moved = materialize(moved, f"cc-{k}")
         changed = moved.where("next <> label").limit(1).count()
         label = moved.select("id", F.col("next").alias("label"))
         if not changed:
             return label
-    raise RuntimeError("components did not settle")
 
 
 def near_duplicates(docs: DataFrame, percent: int = 80, n: int = 5) -> DataFrame:

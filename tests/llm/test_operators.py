@@ -230,6 +230,16 @@ def test_components_go_on_from_earlier_labels(spark):
     assert {r.id: r.label for r in ngram_join.components(nodes, frame(old), start=first).collect()} == {r.id: r.label for r in first.collect()}
 
 
+def test_components_of_long_chains(spark):
+    """Ids in no order along a chain, and falling ids behind the smallest: rounds must not grow with the length."""
+    order = np.random.default_rng(6).permutation(np.arange(1, 501)).tolist()
+    falling = [1000, *range(1300, 1000, -1)]
+    pairs = [(a, b) for chain in (order, falling) for a, b in zip(chain, chain[1:], strict=False)]
+    nodes = spark.createDataFrame([(i,) for i in order + falling], "id long")
+    got = {r.id: r.label for r in ngram_join.components(nodes, spark.createDataFrame(pairs, "a long, b long")).collect()}
+    assert got == dict.fromkeys(order, 1) | dict.fromkeys(falling, 1000)
+
+
 def test_ngram_join_chains(spark):
     """Chains of near copies around the threshold, where a leader is far from much of its tile."""
     rng = np.random.default_rng(4)
