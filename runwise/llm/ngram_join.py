@@ -15,6 +15,8 @@
    Pairs of a tile that this rule leaves open, and whose sets are in different classes so far, are then
    compared too, so no link that joins two classes is lost.
 5. Classes are the connected components, by distributed min-label propagation that hooks roots.
+6. Links are counted inside each class over all its pairs of sets, by exact bit columns of their shingles; a link with a
+   set counts once for each of its copies.
 
 Nothing is capped.  Cases: null and empty texts have an empty set and link with nothing; texts under
 n words are one shingle; rows that repeat a doc_id collapse by set; extra columns are ignored.
@@ -200,10 +202,10 @@ def _only(a: str, b: str):
     return F.expr(f"aggregate(zip_with({a}, {b}, (x, y) -> bit_count(x & ~y)), 0, (s, v) -> s + v)")
 
 
-def exact_overlaps(pairs: DataFrame, docs: DataFrame, floor_percent: int, n: int = 5, tag: str = "") -> DataFrame:
+def exact_overlaps(pairs: DataFrame, docs: DataFrame, floor_percent: int, n: int = 5, tag: str = "") -> tuple[DataFrame, DataFrame]:
     """(a, b, same, total) of the pairs (a, na, b, nb) that bounds do not show to be under floor_percent.
 
-    Bitmaps go first; only sets of pairs that pass them are made and sent.
+    Bitmaps go first; only sets of pairs that pass them are made and sent.  Second result: (id, items) of those sets.
     """
     ids = pairs.select(F.col("a").alias("doc_id")).unionByName(pairs.select(F.col("b").alias("doc_id"))).distinct()
     bits = materialize(set_bitmaps(docs.join(ids, "doc_id", "left_semi"), n), f"nj-bits{tag}")
@@ -213,7 +215,75 @@ def exact_overlaps(pairs: DataFrame, docs: DataFrame, floor_percent: int, n: int
     ids = left.select(F.col("a").alias("doc_id")).unionByName(left.select(F.col("b").alias("doc_id"))).distinct()
     sets = materialize(set_arrays(docs.join(ids, "doc_id", "left_semi"), n), f"nj-sets{tag}")
     at = left.join(sets.select(F.col("id").alias("a"), F.col("items").alias("ia")), "a").join(sets.select(F.col("id").alias("b"), F.col("items").alias("ib")), "b")
-    return at.select("a", "b", F.size(F.array_intersect("ia", "ib")).cast("long").alias("same"), (F.col("na") + F.col("nb")).cast("long").alias("total"))
+    return at.select("a", "b", F.size(F.array_intersect("ia", "ib")).cast("long").alias("same"), (F.col("na") + F.col("nb")).cast("long").alias("total")), sets
+
+
+#: A class, or a block of one, of at most so many sets and shingles is counted in one task.
+BLOCK_SETS, BLOCK_ITEMS = 512, 1 << 18
+#: Shingles whose columns are compared together, as bits.
+COLUMNS = 4096
+
+
+def linked_weights(ids: np.ndarray, sizes: np.ndarray, copies: np.ndarray, left: np.ndarray, right: np.ndarray, items: list[np.ndarray], percent: int) -> np.ndarray:
+    """Copies that each set links to, over the pairs of a left and a right set; a set is never paired with itself."""
+    flat, inv, n = np.unique(np.concatenate(items), return_inverse=True, return_counts=True)
+    place = np.cumsum(n > 1) - 1  # shingles of one set alone count for no pair
+    width = int((n > 1).sum())
+    row = np.repeat(np.arange(len(items)), [len(s) for s in items])
+    shared = n[inv] > 1
+    row, col = row[shared], place[inv[shared]]
+    order = np.argsort(col, kind="stable")
+    row, col = row[order], col[order]
+    same = np.zeros((int(left.sum()), int(right.sum())), np.int64)
+    for lo in range(0, width, COLUMNS):
+        a, b = np.searchsorted(col, [lo, lo + COLUMNS])
+        held = np.zeros((len(items), COLUMNS), bool)
+        held[row[a:b], col[a:b] - lo] = True
+        bits = np.packbits(held, axis=1).view(np.uint64)
+        facing = bits[right]
+        for k, own in enumerate(bits[left]):
+            same[k] += np.bitwise_count(facing & own).sum(1, dtype=np.int64)
+    link = 100 * same >= percent * (sizes[left][:, None] + sizes[right][None, :] - same)
+    link &= ids[left][:, None] != ids[right][None, :]
+    out = np.zeros(len(ids), np.int64)
+    out[left] += link @ copies[right]
+    if not np.array_equal(left, right):
+        out[right] += link.T @ copies[left]
+    return out
+
+
+def class_links(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """(id, deg): linked documents of other sets, for each set of the classes in members (id, label, size, copies).
+
+    All pairs of a class are looked at, each once: a class, if large, is dealt by size (in steps of more than a link can
+    span, so that only neighbouring steps can link) and hash into blocks, and each two blocks that can link meet in one task.
+    """
+    step = F.floor(F.log(F.col("size")) / F.log(F.lit(101 / percent))).cast("int")
+    whole = members.groupBy("label").agg(F.count(F.lit(1)).alias("k"), F.sum("size").alias("held"))
+    small = (F.col("k") <= BLOCK_SETS) & (F.col("held") <= BLOCK_ITEMS)
+    placed = members.join(whole, "label").select("id", "label", "size", "copies", F.when(small, -2).otherwise(step).alias("step"))
+    many = F.greatest(F.ceil(F.count(F.lit(1)) / F.lit(BLOCK_SETS)), F.ceil(F.sum("size") / F.lit(BLOCK_ITEMS))).cast("int")
+    dealt = materialize(placed.groupBy("label", "step").agg(many.alias("blocks")), "nj-dealt")
+    at = placed.join(dealt, ["label", "step"])
+    for d, name in ((-1, "below"), (1, "above")):
+        at = at.join(dealt.select("label", (F.col("step") - d).alias("step"), F.col("blocks").alias(name)), ["label", "step"], "left")
+    block = F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int")
+    meet = F.expr("""concat(
+        transform(sequence(0, blocks - 1), j -> struct(step as s1, least(block, j) as k1, step as s2, greatest(block, j) as k2, block <= j as lhs, block >= j as rhs)),
+        if(above is null, array(), transform(sequence(0, coalesce(above, 1) - 1), j -> struct(step as s1, block as k1, step + 1 as s2, j as k2, true as lhs, false as rhs))),
+        if(below is null, array(), transform(sequence(0, coalesce(below, 1) - 1), j -> struct(step - 1 as s1, j as k1, step as s2, block as k2, false as lhs, true as rhs))))""")
+    rows = sets.join(at.withColumn("block", block), "id").select("id", "label", "size", "copies", "items", F.explode(meet).alias("m"))
+    rows = rows.select("label", "m.*", "id", "size", "copies", "items")
+
+    def work(table: pa.Table) -> pa.Table:
+        get = lambda c: table.column(c).to_numpy()
+        items = table.column("items").combine_chunks()
+        off, flat = items.offsets.to_numpy(), items.values.to_numpy()
+        each = [flat[a:b] for a, b in zip(off[:-1], off[1:], strict=True)]
+        deg = linked_weights(get("id"), get("size"), get("copies"), get("lhs"), get("rhs"), each, percent)
+        return pa.table({"id": table.column("id"), "deg": pa.array(deg, pa.int64())})
+
+    return rows.groupBy("label", "s1", "k1", "s2", "k2").applyInArrow(work, "id long, deg long").groupBy("id").agg(F.sum("deg").alias("deg"))
 
 
 def components(nodes: DataFrame, edges: DataFrame, start: DataFrame | None = None) -> DataFrame:
@@ -244,9 +314,8 @@ def near_duplicates(docs: DataFrame, percent: int = 80, n: int = 5) -> DataFrame
     """(doc_id, n_shingles, component_id, n_links) of each document.
 
     Documents link when 100 * |intersection| >= percent * |union| of their shingle sets.
-    component_id is the smallest doc_id reachable over links; n_links counts the links of the document
-    that were looked at: with other sets (links inside a class that is already joined are not all looked at),
-    and with the documents of the same set.
+    component_id is the smallest doc_id reachable over links; n_links counts all documents that the
+    document links with, those of the same set included.
     """
     docs = docs.select("doc_id", "text")
     prints = materialize(set_prints(docs, n), "nj-prints")
@@ -260,7 +329,8 @@ def near_duplicates(docs: DataFrame, percent: int = 80, n: int = 5) -> DataFrame
     wide = max(1, 100 - 2 * (100 - percent))
     near_size = f"100 * least(size, lsize) >= {wide} * greatest(size, lsize)"
     star = materialize(shared.where(f"id <> leader and {near_size}").select(F.col("leader").alias("a"), F.col("lsize").alias("na"), F.col("id").alias("b"), F.col("size").alias("nb")).distinct(), "nj-star")
-    scored = materialize(exact_overlaps(star, reps, wide, n), "nj-scored")
+    scored, sets = exact_overlaps(star, reps, wide, n)
+    scored = materialize(scored, "nj-scored")
     linked = f"100 * same >= {percent} * (total - same)"
     edges = materialize(scored.where(linked).select("a", "b"), "nj-first-edges")
     nodes = groups.select(F.col("rep").alias("id")).distinct()
@@ -286,11 +356,16 @@ def near_duplicates(docs: DataFrame, percent: int = 80, n: int = 5) -> DataFrame
     first = F.col("x.id") < F.col("y.id")
     pair = [F.least("x.id", "y.id").alias("a"), F.when(first, F.col("x.size")).otherwise(F.col("y.size")).alias("na"), F.greatest("x.id", "y.id").alias("b"), F.when(first, F.col("y.size")).otherwise(F.col("x.size")).alias("nb")]
     opened = materialize(among.select(*pair).unionByName(across.select(*pair)).distinct().join(star, ["a", "b"], "left_anti"), "nj-open")
-    more = exact_overlaps(opened, reps, percent, n, "2").where(linked).select("a", "b")
-    edges = materialize(edges.unionByName(more).distinct(), "nj-edges")
+    more, sets2 = exact_overlaps(opened, reps, percent, n, "2")
+    edges = materialize(edges.unionByName(more.where(linked).select("a", "b")).distinct(), "nj-edges")
 
     label = components(nodes, edges, start=label)
-    degree = edges.select(F.col("a").alias("id")).unionByName(edges.select(F.col("b").alias("id"))).groupBy("id").agg(F.count(F.lit(1)).alias("deg"))
+    # every set of a class has an edge, so its shingles have been sent before
+    members = groups.join(label, groups["rep"] == label["id"]).select("id", "label", F.col("n_shingles").alias("size"), "copies")
+    several = members.groupBy("label").agg(F.count(F.lit(1)).alias("k")).where("k > 1").select("label")
+    members = materialize(members.join(several, "label", "left_semi"), "nj-classes")
+    sets = sets.unionByName(sets2.join(sets.select("id"), "id", "left_anti"))
+    degree = materialize(class_links(members, sets, percent), "nj-degrees")
     classes = groups.join(label, groups["rep"] == label["id"]).drop("id").join(degree, F.col("rep") == F.col("id"), "left")
     classes = classes.select("f1", "f2", F.col("n_shingles").alias("size"), "label", (F.coalesce("deg", F.lit(0)) + F.col("copies") - 1).alias("links"))
     on = (prints["f1"] == classes["f1"]) & (prints["f2"] == classes["f2"]) & (prints["n_shingles"] == classes["size"])

@@ -256,6 +256,30 @@ def test_ngram_join_chains(spark):
     assert {r.doc_id: (r.n_shingles, r.component_id) for r in ngram_join.query(df).collect()} == components_by_force(rows)
 
 
+def links_by_force(texts):
+    sets = {i: {tuple(t.split()[k:k + 5]) for k in range(len(t.split()) - 4)} for i, t in texts.items()}
+    return {i: sum(j != i and 100 * len(s & r) >= 80 * len(s | r) for j, r in sets.items()) for i, s in sets.items()}
+
+
+@pytest.mark.parametrize("block", [512, 5])
+def test_ngram_join_counts_all_links(spark, monkeypatch, block):
+    """Links of sets that are already in one class, and each copy of a set; classes in one block and in many."""
+    monkeypatch.setattr(ngram_join, "BLOCK_SETS", block)
+    rng = np.random.default_rng(9)
+    rows, w = {}, [f"w{k}" for k in range(80)]
+    for k in range(3):
+        rows[k] = " ".join(w + [f"end{k}"])
+    rows[3] = rows[1]
+    for c in range(40):  # sizes drift, so that a class spans several steps of size
+        v = [f"v{k}" for k in range(50 + 2 * c)]
+        v[int(rng.integers(50))] = f"x{c}"
+        rows[100 + c] = " ".join(v)
+    rows[200] = rows[120]
+    df = spark.createDataFrame(list(rows.items()), "doc_id long, text string")
+    got = {r.doc_id: r.n_links for r in ngram_join.query(df).collect()}
+    assert got == links_by_force(rows) and [got[i] for i in range(4)] == [3, 3, 3, 3]
+
+
 def test_media(docs, texts, none):
     got = {r.doc_id: r for r in media.query(docs).collect()}
     for i, t in texts.items():
