@@ -72,15 +72,30 @@ def curves(spark: SparkSession, n: float, cs: list[int], zs: list[float]) -> Dat
 def fit_mle(counts: np.ndarray, steps: int = 50) -> float:
     """Maximum-likelihood exponent of ranked counts; needs only sum f and sum f ln rank."""
     f = np.sort(np.asarray(counts, float))[::-1]
-    if len(f) < 2:
-        return 0.0
     ln = np.log(np.arange(1, len(f) + 1))
-    target = (f * ln).sum() / f.sum()
+    return fit_sums(float(f.sum()), float((f * ln).sum()), len(f), steps)
+
+
+def _moments(z: float, c: int, block: int = 1 << 20) -> tuple[float, float, float]:
+    """Sums of w, w ln j and w ln^2 j over the ranks j = 1 .. c, for w = j^-z; ranks are made block by block."""
+    out = np.zeros(3)
+    for lo in range(1, c + 1, block):
+        ln = np.log(np.arange(lo, min(lo + block, c + 1)))
+        w = np.exp(-z * ln)
+        out += w.sum(), (w * ln).sum(), (w * ln * ln).sum()
+    return tuple(out)
+
+
+def fit_sums(total: float, weighted: float, c: int, steps: int = 50) -> float:
+    """Maximum-likelihood exponent of c ranked values from sum f (total) and sum f ln rank (weighted)."""
+    if c < 2:
+        return 0.0
+    target = weighted / total
     z = 1.0
     for _ in range(steps):
-        w = np.exp(-z * ln)
-        mean = (w * ln).sum() / w.sum()
-        var = (w * ln * ln).sum() / w.sum() - mean * mean
+        w, first, second = _moments(z, c)
+        mean = first / w
+        var = second / w - mean * mean
         if var <= 0:
             break
         new = min(max(z + (mean - target) / var, 0.0), 20.0)

@@ -1,12 +1,15 @@
 """Column profiles: cardinality, value frequencies, skew measures."""
 from __future__ import annotations
 
+import itertools
+import math
+
 import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from runwise.functions.zipf import fit_mle
+from runwise.functions.zipf import fit_sums
 
 
 def values(df: DataFrame, cols: list[str]) -> DataFrame:
@@ -36,7 +39,22 @@ def zipf_regression(df: DataFrame, cols: list[str]) -> DataFrame:
     return r.groupBy("column").agg((-F.regr_slope(F.log("cnt"), F.log("rnk"))).alias("z"))
 
 
-def zipf_mle(df: DataFrame, col: str) -> float:
-    """Maximum-likelihood exponent; one aggregation, then scalar Newton steps on the driver."""
-    f = [r.cnt for r in ranked(df, [col]).orderBy("rnk").limit(1_000_000).collect()]
-    return fit_mle(np.array(f, float))
+def zipf_mle(df: DataFrame, col: str, block: int = 1 << 16) -> float:
+    """Maximum-likelihood exponent from sum f, sum f ln rank and the number of values, over all values; Newton steps on the driver.
+
+    Values of one frequency stand at neighbouring ranks, so a sum of ln rank over them is a difference of log gammas: only
+    frequencies of frequencies are ranked, in blocks of frequencies.
+    """
+    freq = df.groupBy(col).agg(F.count(F.lit(1)).alias("cnt"))
+    fof = freq.groupBy("cnt").agg(F.count(F.lit(1)).alias("m")).orderBy(F.desc("cnt"))
+    total = weighted = 0.0
+    c = 0
+    rows = fof.toLocalIterator()
+    while part := list(itertools.islice(rows, block)):
+        f, m = np.array([r.cnt for r in part], float), np.array([r.m for r in part], np.int64)
+        at = c + np.concatenate([[0], np.cumsum(m)])
+        lg = np.array([math.lgamma(x + 1) for x in at.tolist()])
+        total += float((f * m).sum())
+        weighted += float((f * np.diff(lg)).sum())
+        c = int(at[-1])
+    return fit_sums(total, weighted, c)

@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from runwise.functions import zipf
+from runwise.session import materialize
 
 
 @dataclass(frozen=True)
@@ -54,12 +55,25 @@ def with_fitted_z(s: ColumnStats) -> ColumnStats:
     return ColumnStats(s.name, s.p, s.domain, zipf.fit_mle(s.p * 1e6)) if s.z is None else s
 
 
+def _binned(freq: DataFrame, bins: int) -> np.ndarray:
+    """Counts of all values of freq (v, cnt), range by range in value order and by rising count within a range."""
+    placed = materialize(freq.orderBy(F.col("v").asc_nulls_first()).select("cnt", F.monotonically_increasing_id().alias("at")), "stats-order")
+    part = F.shiftright("at", 33)  # such an id is a partition's number, then the row's place in it
+    sizes = {r.part: r.m for r in placed.groupBy(part.alias("part")).agg(F.count(F.lit(1)).alias("m")).collect()}
+    firsts = [(k, sum(m for j, m in sizes.items() if j < k)) for k in sorted(sizes)]
+    first = F.broadcast(placed.sparkSession.createDataFrame(firsts, "part long, first long"))
+    rank = F.col("first") + F.col("at").bitwiseAND(F.lit((1 << 33) - 1))
+    ranges = placed.withColumn("part", part).join(first, "part").select("cnt", F.floor(rank * bins / F.lit(sum(sizes.values()))).alias("bin"))
+    rows = ranges.groupBy("bin", "cnt").agg(F.count(F.lit(1)).alias("m")).orderBy("bin", "cnt").toPandas()
+    return np.repeat(rows["cnt"].to_numpy(float), rows["m"].to_numpy(np.int64))
+
+
 def from_frame(df: DataFrame, cols: list[str], max_dict: int = 1_000_000, bins: int = 4096) -> tuple[int, list[ColumnStats]]:
     """(rows, statistics) of a table: one aggregation per column, combined before the shuffle.
 
     Only dictionaries of at most ``max_dict`` values come to the driver.  A larger one is first reduced
-    on the executors to ``bins`` ranges of equal numbers of values, each at its mean frequency:
-    estimates then need a few numbers per column however large it is.
+    on the executors to the frequencies of frequencies of ``bins`` ranges of equal numbers of values: sums over
+    values stay exact, and order is kept from range to range.  The driver still holds a probability a value.
     """
     n, out = None, []
     for c in cols:
@@ -69,9 +83,7 @@ def from_frame(df: DataFrame, cols: list[str], max_dict: int = 1_000_000, bins:
             rows = freq.orderBy(F.col("v").asc_nulls_first()).collect()
             counts = np.array([r.cnt for r in rows], float)
         else:
-            # frequencies of frequencies: exact for sums over values, order within the column is lost
-            fof = freq.groupBy("cnt").agg(F.count(F.lit(1)).alias("values")).orderBy("cnt").limit(bins * 16).collect()
-            counts = np.repeat(np.array([r.cnt for r in fof], float), [r["values"] for r in fof])
+            counts = _binned(freq, bins)
         n = int(counts.sum()) if n is None else n
         out.append(empirical(c, counts))
     return n or 0, out

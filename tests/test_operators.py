@@ -98,3 +98,26 @@ def test_plans(spark):
     srt = rows.lexicographic(df.select("l_tax", "l_quantity"), ["l_tax", "l_quantity"])
     plan = srt._jdf.queryExecution().executedPlan().toString()
     assert "rangepartitioning" in plan and "SinglePartition" not in plan
+
+
+def test_large_dictionaries_keep_every_value(spark):
+    """Counts 1 .. 300 in falling value order, read as a dictionary too large for the driver."""
+    from runwise.plans.stats import from_frame
+
+    df = spark.range(1, 301).select(F.explode(F.array_repeat(-F.col("id"), F.col("id").cast("int"))).alias("a"))
+    n, (s,) = from_frame(df, ["a"], max_dict=10, bins=2)
+    assert n == 300 * 301 // 2 and s.domain == 300
+    assert sorted((s.p * n).round().astype(int).tolist()) == list(range(1, 301))
+    assert (s.p[:150] * n > 150.5).all() and (s.p[150:] * n < 150.5).all()
+
+
+def test_zipf_fit_needs_no_list_of_values(spark):
+    import numpy as np
+
+    from runwise.functions.zipf import fit_mle
+    from runwise.operators import profile
+
+    counts = [int(4000 / j ** 1.2) + 1 for j in range(1, 401)]
+    df = spark.createDataFrame([(f"v{j}", c) for j, c in enumerate(counts)], "v string, c int").select("v", F.explode(F.array_repeat("v", F.col("c"))).alias("a")).select("a")
+    assert profile.zipf_mle(df, "a", block=7) == pytest.approx(fit_mle(np.array(counts, float)), abs=1e-9)
+    assert profile.zipf_mle(df.limit(0), "a") == 0.0
