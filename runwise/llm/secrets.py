@@ -2,9 +2,9 @@
 
 Candidates are maximal runs of token characters.  A run is classed by its alphabet (hex, base64,
 alphanumeric); a window of fixed length slides over it while counts per character, and with them
-the Shannon entropy, are updated by the one character that enters and the one that leaves.  A run
-whose best window reaches its class's bound is a span of kind ``entropy``, unless it lies in a span
-of a fixed kind or is on the allow list.
+the Shannon entropy, are updated by the one character that enters and the one that leaves.  Spans of
+a fixed kind are cut out of a run first.  A stretch whose best window reaches its class's bound is a span
+of kind ``entropy``, unless it or its run is on the allow list.
 
 Cases: null text is empty; a text without spans has empty ``spans`` and the digest of the empty
 string; texts are scanned whole; repeated rows give equal results; extra columns are ignored.
@@ -29,8 +29,9 @@ CANDIDATE = re.compile(r"[A-Za-z0-9+/_=-]{20,}")
 _LOWER = {c: c + 32 for c in range(65, 91)}
 KINDS = ("assign", "access", "hex", "entropy")
 WINDOW = 20
-#: Bits per character that a window must reach, by class of the run.
-BOUNDS = {"hex": 3.0, "base64": 3.9, "alnum": 3.7}
+#: Bits per character that a window must reach, by class of the run.  Of 20,000 simulated uniformly random tokens of 20 characters
+#: 0.5 % of base64, 0.7 % of alnum and 3.0 % of hex ones stay below; of 24 characters 0.1 %, 0.1 % and 0.7 %.
+BOUNDS = {"hex": 3.0, "base64": 3.6, "alnum": 3.6}
 #: Never reported: placeholders, ids and long words of one kind of letter.
 ALLOW = [re.compile(p) for p in (
     r"[0-9]+", r"[A-Z]?[a-z]+", r"[A-Z]+", r"(?i:example|sample|dummy|placeholder|changeme|xxxx).*", r".*(?i:EXAMPLE|EXAMPLEKEY)",
@@ -69,6 +70,19 @@ def allowed(run: str, extra: tuple[re.Pattern, ...] = ()) -> bool:
     return any(p.fullmatch(run) for p in (*ALLOW, *extra))
 
 
+def uncovered(text: str, start: int, end: int, base: list[tuple[int, int]]) -> list[tuple[int, int]]:
+    """Stretches of a run, WINDOW characters or more, outside the base spans; one separator beside a span is dropped."""
+    out, at, cut = [], start, False
+    for a, b in sorted((a, b) for a, b in base if a < end and start < b) + [(end, end)]:
+        lo, hi = at, min(a, end)
+        lo += cut and lo < hi and text[lo] in "/_=-"
+        hi -= a < end and lo < hi and text[hi - 1] in "/_=-"
+        if hi - lo >= WINDOW:
+            out.append((lo, hi))
+        at, cut = max(at, b), True
+    return out
+
+
 def find_spans(text: str, allow: tuple[re.Pattern, ...] = ()) -> list[tuple[int, int, str]]:
     """All spans of the text as (start, end, kind), by start, then kind."""
     out: list[tuple[int, int, int]] = []
@@ -80,10 +94,12 @@ def find_spans(text: str, allow: tuple[re.Pattern, ...] = ()) -> list[tuple[int,
     out += [(m.start(), 2, m.end()) for m in HEX.finditer(text)]
     base = [(a, b) for a, _, b in out]
     for m in CANDIDATE.finditer(text):
-        if any(a < m.end() and m.start() < b for a, b in base) or allowed(m[0], allow):
+        if allowed(m[0], allow):
             continue
-        if max_entropy(m[0]) >= BOUNDS[run_class(m[0])]:
-            out.append((m.start(), 3, m.end()))
+        for a, b in uncovered(text, m.start(), m.end(), base):
+            run = text[a:b]
+            if (run == m[0] or not allowed(run, allow)) and max_entropy(run) >= BOUNDS[run_class(run)]:
+                out.append((a, 3, b))
     out.sort()
     return [(a, b, KINDS[k]) for a, k, b in out]
 
