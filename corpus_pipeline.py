@@ -16,11 +16,6 @@ from runwise.llm.queries import piece_model, table
 ORACLE_SQL = None
 
 
-def _restored(docs: DataFrame, kept: DataFrame, on: str) -> DataFrame:
-    """The rows of docs whose doc_id is in kept, in docs' own columns."""
-    return docs.join(kept.select(F.col(on).alias("kept_id")).distinct(), F.col("doc_id").eqNullSafe(F.col("kept_id")), "left_semi")
-
-
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the classifier does not reject; fitted on the labelled documents of the input table."""
     model = toxicity.train(docs, table(spark, sf_dir, "labels"), F.lit(True))
@@ -36,9 +31,19 @@ def drop_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each class of near duplicates: the one with the smallest id."""
-    classes = ngram_join.near_duplicates(docs)
-    return _restored(docs, classes.where("doc_id = component_id"), "doc_id")
+    """One document of each class of near duplicates: the one with the smallest id.
+
+    A row without an id takes a number from its text, beyond ordinary ids, so it stays only where no document with an id
+    is its copy.  Rows that repeat an id and a text are one document.
+    """
+    stand_in = F.lit(1 << 62) + F.xxhash64("text").bitwiseAND(F.lit((1 << 62) - 1))
+    keyed = docs.withColumn("row_key", F.coalesce("doc_id", stand_in))
+    classes = ngram_join.near_duplicates(keyed.select(F.col("row_key").alias("doc_id"), "text"))
+    kept = materialize(classes.where("doc_id = component_id").groupBy(F.col("doc_id").alias("row_key")).agg(F.count(F.lit(1)).alias("k")), "kept-keys")
+    out = keyed.join(kept.where("k = 1"), "row_key", "left_semi")
+    if kept.where("k > 1").limit(1).count():
+        out = out.unionByName(keyed.join(kept.where("k > 1"), "row_key", "left_semi").dropDuplicates(["row_key", "text"]))
+    return out.select(*docs.columns)
 
 
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -29,3 +29,11 @@ def test_stages(spark):
     p = sentencepiece.load_pieces(piece_model())
     assert out.count() == mixed.count()
     assert {r.doc_id: r.text for r in sentencepiece.decode(out, p).collect()} == {r.doc_id: r.text for r in mixed.collect()}
+
+
+def test_near_copies_without_ids_and_repeated_rows(spark):
+    words = lambda tag: " ".join(f"{tag}{k}" for k in range(30))
+    rows = [(1, words("a")), (1, words("a")), (2, words("a") + " end"), (None, words("a") + " end"), (None, words("b")), (None, words("b")), (3, words("c")), (None, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = [tuple(r) for r in dict(corpus_pipeline.STAGES)["ngram_jaccard_join"](spark, docs, D).collect()]
+    assert sorted(got, key=str) == sorted([(1, words("a")), (None, words("b")), (3, words("c")), (None, None)], key=str)
