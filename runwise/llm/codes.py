@@ -61,8 +61,8 @@ def gram_hashes(codes: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
     return mix32(h), ok
 
 
-def without_repeats(codes: np.ndarray) -> np.ndarray:
-    """The codes with each word that equals the word before it blanked out."""
+def without_repeats(codes: np.ndarray, off: np.ndarray) -> np.ndarray:
+    """The codes with each word that equals the word before it in its text blanked out; texts start at ``off``."""
     solid = codes != 0
     start = np.flatnonzero(solid[1:] & ~solid[:-1]) + 1
     if len(start) < 2:
@@ -71,5 +71,6 @@ def without_repeats(codes: np.ndarray) -> np.ndarray:
     inside = (np.arange(len(codes)) - np.concatenate([[0], start])[word]).astype(np.uint32)
     h = np.where(solid, mix32(codes * np.uint32(0x9E3779B1) + inside * np.uint32(0x85EBCA77)), np.uint32(0))
     total = np.add.reduceat(h.astype(np.uint64), start)
-    again = np.concatenate([[False, False], total[1:] == total[:-1]])
+    text = np.searchsorted(off, start, "right")
+    again = np.concatenate([[False, False], (total[1:] == total[:-1]) & (text[1:] == text[:-1])])
     return np.where(again[word], np.uint32(0), codes)

@@ -58,7 +58,7 @@ class BagModel:
     def logits(self, texts: list[str]) -> np.ndarray:
         """The largest logit over the windows of each text."""
         codes, off = letters(texts)
-        codes = without_repeats(codes)
+        codes = without_repeats(codes, off)
         at, by_doc = half_windows(codes, off)
         out = np.full(len(texts), self.bias)
         if not len(at):
@@ -85,7 +85,7 @@ class BagModel:
 def _bags(texts: list[str], most: int) -> list[list[np.ndarray]]:
     """Bucket lists of at most ``most`` windows of each text, spread evenly over it."""
     codes, off = letters(texts)
-    codes = without_repeats(codes)
+    codes = without_repeats(codes, off)
     at, by_doc = half_windows(codes, off)
     hashes = [gram_hashes(codes, n) for n in ORDERS]
     out = []

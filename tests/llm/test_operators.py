@@ -9,7 +9,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from runwise.llm import langid, licenses, line_dedup, media, mixing, ngram_join, quality, secrets, sentencepiece, toxicity
+from runwise.llm import codes, langid, licenses, line_dedup, media, mixing, ngram_join, quality, secrets, sentencepiece, toxicity
 
 D = "/root/testdata/sf0.001"
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
@@ -127,6 +127,12 @@ def test_toxicity(spark):
     assert toxicity.query(base, labels).count() == 0
 
 
+def test_repeated_words_are_read_once_within_a_text_only():
+    got, off = codes.letters(["one two two", "two", "", "two three"])
+    got = codes.without_repeats(got, off)
+    assert ["".join(map(chr, got[a:b])).replace("\0", " ").split() for a, b in zip(off[:-1], off[1:], strict=True)] == [["one", "two"], ["two"], [], ["two", "three"]]
+
+
 def test_quality(docs, texts, none):
     got = {r.doc_id: r for r in quality.query(docs).collect()}
     for i, t in texts.items():
