@@ -28,7 +28,30 @@ def materialize(df: DataFrame, tag: str) -> DataFrame:
     """Write to a fresh shared table and read it back; the lineage ends there."""
     path = fresh_path(df.sparkSession, tag)
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out._runwise_path = path
+    return out
+
+
+def delete_path(spark: SparkSession, path: str) -> None:
+    """Delete a folder of any file system that the cluster knows."""
+    sc = spark.sparkContext
+    at = sc._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(sc._jsc.hadoopConfiguration()).delete(at, True)
+
+
+def discard(*tables: DataFrame) -> None:
+    """Delete scratch tables (results of materialize) that nothing will read again, and let go of finished shuffles' files.
+
+    Tables that a lazy result still reads must stay; the scratch folder is then the cluster's to clean.
+    """
+    spark = None
+    for t in tables:
+        if path := getattr(t, "_runwise_path", None):
+            spark = t.sparkSession
+            delete_path(spark, path)
+    if spark is not None:  # Spark deletes shuffle files once their plans are garbage, by default looked for twice an hour
+        spark.sparkContext._jvm.System.gc()
 
 
 def ship_code(spark: SparkSession) -> None:
