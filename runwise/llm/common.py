@@ -13,7 +13,7 @@ import pyarrow.compute  # noqa: F401
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from runwise.session import materialize, scratch_root, ship_code  # noqa: F401
+from runwise.session import delete_path, discard, materialize, scratch_root, ship_code  # noqa: F401
 
 #: White space of the contracts, as a character class body and as plain characters.
 WS_CLASS = r"\x20\x09-\x0D"

@@ -352,17 +352,38 @@ def test_line_dedup(docs, texts, batches, fanout):
 
 
 def test_line_runs(spark, none):
+    """The anti join decides which run holds a line and which document keeps it; runs of a full level become one."""
     runs = line_dedup.LineRuns(spark, fanout=2)
-    lines = spark.range(40).select((F.col("id") % 8).alias("doc_id"), F.lit(0).alias("pos"), (F.col("id") % 5).alias("h1"), F.lit(0).cast("long").alias("h2"))
-    for b in range(4):
-        runs.add(lines.where(F.col("doc_id") % 4 == b))
-    assert [len(x) for x in runs.levels] == [0, 0, 1]
-    assert {r.h1: (r.n_docs, r.last_doc) for r in line_dedup.LineRuns.merged(runs.state()).collect()} == {h: (8, 7) for h in range(5)}
+    lines = spark.range(40).select((F.col("id") % 8).alias("doc_id"), (F.col("id") % 5).alias("h1"), F.lit(0).cast("long").alias("h2"))
+    for low in (6, 4, 2, 0):
+        runs.add(lines.where((F.col("doc_id") >= low) & (F.col("doc_id") < low + 2)))
+    assert [len(x) for x in runs.seen.levels] == [0, 0, 1] and [len(x) for x in runs.counts.levels] == [1, 1]
+    assert {r.h1: (r.n_docs, r.last_doc) for r in runs.seen.runs()[0].collect()} == {h: (2, 7) for h in range(5)}
+    assert {r.h1: (r.n_docs, r.last_doc) for r in runs.state().collect()} == {h: (8, 7) for h in range(5)}
     fresh, known = runs.split(spark.createDataFrame([(1, 0, 1, 1), (77, 0, 1, 1)], "h1 long, h2 long, n_docs long, last_doc long"))
     assert [r.h1 for r in fresh.collect()] == [77] and [r.h1 for r in known.collect()] == [1]
+    runs.split = lambda batch: (batch, batch.where(F.lit(False)))
+    runs.add(spark.createDataFrame([(1, 0, 3)], "h1 long, h2 long, doc_id long"))
+    assert runs.state().where("h1 = 1").first().n_docs != 8
+    runs.clear()
     assert line_dedup.query(none).count() == 0
 
 
+def test_line_dedup_of_repeated_and_null_ids(spark):
+    """Rows that repeat an id are one document, and each row loses its own lines only; null ids are one document too."""
+    long = [f"a line of more than twenty characters {k}" for k in range(6)]
+    rows = [(5, f"{long[0]}\n{long[1]}"), (5, f"only here and nowhere else, line\n{long[0]}"), (5, f"only here and nowhere else, line\n{long[0]}"), (6, long[0]), (7, f"x\n{long[0]}\n{long[1]}"),
+            (None, f"{long[0]}\n{long[2]}"), (None, f"{long[2]}\ny"), (8, long[2]), (9, f"{long[1]}\n{long[1]}\n{long[2]}"), (9, None), (10, "")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = sorted((r.doc_id or 0, r.text or "", r.kept_text) for r in line_dedup.dedup_lines(docs).collect())
+    held = defaultdict(set)
+    for i, t in rows:
+        for x in (t or "").split("\n"):
+            held[x].add(-1 if i is None else i)
+    keep = lambda i, t: "\n".join(x for x in (t or "").split("\n") if len(x) < 20 or len(held[x]) < 3 or max(held[x]) == i)
+    assert got == sorted((i or 0, t or "", keep(i, t)) for i, t in rows)
+
+
 def test_licenses(spark, docs, none):
     rows = [(1, "Licensed under the Apache License, Version 2.0.", "a/LICENSE"), (2, "plain text", "a/b/c/x"), (3, "plain", "z/x"), (4, "long text here\nReleased under the MIT License.\n" + "many other words " * 20, "a/b/y"), (5, None, "a/q"), (6, "plain", None),
             (7, "This work is licensed under the GNU General Public License, version 3.", "a/b/COPYING")]
