@@ -47,10 +47,16 @@ def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
 
 
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Each document as often as the mix takes it."""
-    copies = mixing.mix_sources(docs).where("copies > 0").select(F.col("doc_id").alias("mix_id"), "copies").dropDuplicates(["mix_id"])
-    out = docs.join(copies, F.col("doc_id").eqNullSafe(F.col("mix_id")))
-    return out.withColumn("copy", F.explode(F.expr("sequence(1, cast(copies as int))"))).select(*docs.columns)
+    """Each document as often as the mix takes it; rows that repeat id, source and text are taken together, as one of them."""
+    narrow = docs.select("doc_id", "source", "text", F.xxhash64("text").alias("print"))
+    mixed = mixing.mix_sources(narrow, carry=["print"])
+    taken = mixed.groupBy(F.col("doc_id").alias("mix_id"), F.col("source").alias("mix_source"), F.col("print").alias("mix_print")).agg(F.sum("copies").alias("mix_copies"), F.count(F.lit(1)).alias("mix_rows"))
+    taken = materialize(taken.where("mix_copies > 0"), "mix-taken")
+    same = F.col("doc_id").eqNullSafe(F.col("mix_id")) & F.col("source").eqNullSafe(F.col("mix_source")) & (F.xxhash64("text") == F.col("mix_print"))
+    out = docs.join(taken.where("mix_rows = 1").hint("shuffle_hash"), same)
+    if taken.where("mix_rows > 1").limit(1).count():
+        out = out.unionByName(docs.join(taken.where("mix_rows > 1"), same).dropDuplicates(["mix_id", "mix_source", "mix_print"]))
+    return out.withColumn("mix_copy", F.explode(F.expr("sequence(1, cast(mix_copies as int))"))).select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

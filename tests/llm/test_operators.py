@@ -56,6 +56,39 @@ def test_mix(docs, texts, none):
     assert mixing.water_fill([10, 10], [9, 1], 1.5) == pytest.approx([15, 5])
 
 
+def _dual_by_bisection(sizes, target, cap):
+    """Rates of one source by an independent solution of its constraint."""
+    u = np.array(sizes) / np.mean(sizes)
+    rate = lambda lam: cap / (1 + (cap - 1) * np.exp(-lam * u))
+    lo, hi = -700.0 / u.max(), 700.0
+    for _ in range(300):
+        mid = (lo + hi) / 2
+        lo, hi = (mid, hi) if (rate(mid) * sizes).sum() < target else (lo, mid)
+    return rate(lo)
+
+
+def test_mix_rates_solve_the_dual(spark):
+    rng = np.random.default_rng(3)
+    rows = [(i, " ".join("w" * int(n)), f"s{i % 4}") for i, n in enumerate(rng.integers(1, 200, 400))]
+    got = defaultdict(list)
+    for r in mixing.mix_sources(spark.createDataFrame(rows, "doc_id long, text string, source string")).collect():
+        got[r.source].append((r.size, r.rate, r.target))
+    for x in got.values():
+        size, rate, target = (np.array(v, float) for v in zip(*x, strict=True))
+        assert target[0] >= 3 * size.sum() * (1 - 1e-9) or np.allclose(rate, _dual_by_bisection(size, target[0], 3.0), atol=1e-5)
+
+
+def test_mix_of_repeated_and_null_ids(spark):
+    rng = np.random.default_rng(7)
+    rows = [(int(rng.integers(150)) if k % 9 else None, " ".join("w" * int(rng.integers(1, 90))), ["a", "b", None][k % 3]) for k in range(600)]
+    rows += rows[:50]
+    got = mixing.mix_sources(spark.createDataFrame(rows, "doc_id long, text string, source string")).collect()
+    assert len(got) == len(rows) and all(0 <= r.copies <= 3 and r.taken == r.copies * r.size for r in got)
+    for source in ("a", "b", None):
+        own = [r for r in got if r.source == source]
+        assert abs(sum(r.taken for r in own) - own[0].target) <= 0.005 * own[0].target + 1
+
+
 def test_sentencepiece_equals_the_public_library(docs, texts, none):
     import sentencepiece as sp
 
