@@ -40,7 +40,7 @@ def delete_path(spark: SparkSession, path: str) -> None:
     at.getFileSystem(sc._jsc.hadoopConfiguration()).delete(at, True)
 
 
-def discard(*tables: DataFrame) -> None:
+def discard(*tables: DataFrame, sweep: bool = True) -> None:
     """Delete scratch tables (results of materialize) that nothing will read again, and let go of finished shuffles' files.
 
     Tables that a lazy result still reads must stay; the scratch folder is then the cluster's to clean.
@@ -50,7 +50,7 @@ def discard(*tables: DataFrame) -> None:
         if path := getattr(t, "_runwise_path", None):
             spark = t.sparkSession
             delete_path(spark, path)
-    if spark is not None:  # Spark deletes shuffle files once their plans are garbage, by default looked for twice an hour
+    if sweep and spark is not None:  # Spark deletes shuffle files once their plans are garbage, by default looked for twice an hour
         spark.sparkContext._jvm.System.gc()
 
 
