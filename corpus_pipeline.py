@@ -37,13 +37,15 @@ def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
     is its copy.  Rows that repeat an id and a text are one document.
     """
     stand_in = F.lit(1 << 62) + F.xxhash64("text").bitwiseAND(F.lit((1 << 62) - 1))
-    keyed = docs.withColumn("row_key", F.coalesce("doc_id", stand_in))
-    classes = ngram_join.near_duplicates(keyed.select(F.col("row_key").alias("doc_id"), "text"))
-    kept = materialize(classes.where("doc_id = component_id").groupBy(F.col("doc_id").alias("row_key")).agg(F.count(F.lit(1)).alias("k")), "kept-keys")
-    out = keyed.join(kept.where("k = 1"), "row_key", "left_semi")
+    keyed = docs.withColumn("rw_key", F.coalesce("doc_id", stand_in)).withColumn("rw_print", F.xxhash64("text"))
+    classes = ngram_join.near_duplicates(keyed.select(F.col("rw_key").alias("doc_id"), "text"), links=False)
+    kept = classes.where("doc_id = component_id").groupBy(F.col("doc_id").alias("rw_key"), F.col("print").alias("rw_print")).agg(F.count(F.lit(1)).alias("k"))
+    kept = materialize(kept, "kept-keys")
+    on = ["rw_key", "rw_print"]
+    out = keyed.join(kept.where("k = 1"), on, "left_semi")
     if kept.where("k > 1").limit(1).count():
-        out = out.unionByName(keyed.join(kept.where("k > 1"), "row_key", "left_semi").dropDuplicates(["row_key", "text"]))
-    return out.select(*docs.columns)
+        out = out.unionByName(keyed.join(kept.where("k > 1"), on, "left_semi").dropDuplicates(on))
+    return out.select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -4,12 +4,12 @@
 2. Sets are put in one global order: shingles that many texts hold (a bounded list, found by
    counting) come last, the others by hash.  Two sets with Jaccard >= t share a shingle within the
    first |S| - ceil(t |S|) + 1 of each, so only those prefixes are shuffled, as tile entries
-   (shingle, set, size, position).
-3. A tile is one shingle's entries in bands of size: its leader is the smallest id of the tile and
-   the other sets are first compared with leaders only, so that a tile of m near copies costs m
-   comparisons, not m^2.  A comparison is bounded from above by sizes, then by hashed bitmaps (a
-   bit that only one side has set is a shingle the other lacks); what passes is decided by an exact
-   intersection of the sorted arrays.
+   (shingle, size band, set, size, position).
+3. A tile is one shingle's entries of one size band; bands are so wide that sets that link lie in one band or in neighbouring ones,
+   so a tile also has the next band's sets as guests.  Its leader is a set that the others are first compared with alone, so that a
+   tile of m near copies costs m comparisons, not m^2.  A comparison is bounded from above by sizes, then by
+   hashed bitmaps (a bit that only one side has set is a shingle the other lacks); what passes is decided by an exact
+   intersection of the sorted arrays.  Leaders travel once, their partners stream past them.
 4. Jaccard distance is a metric.  With d(x) the exact distance of x to its tile's leader, x and y
    link only if |d(x) - d(y)| <= 1 - t; sets that both link to the leader are in one class already.
    Pairs of a tile that this rule leaves open, and whose sets are in different classes so far, are then
@@ -18,12 +18,17 @@
 6. Links are counted inside each class over all its pairs of sets, by exact bit columns of their shingles; a link with a
    set counts once for each of its copies.
 
+Tiles of the HOT most frequent shingles are never gathered: their leaders are found while counting, as a list of fixed size that every task
+gets, and their entries are dealt by set.  Any other shingle is in less than 1 / HOT of all that is counted.
+
 Nothing is capped.  Cases: null and empty texts have an empty set and link with nothing; texts under
-n words are one shingle; rows that repeat a doc_id collapse by set; extra columns are ignored.
+n words are one shingle; rows that repeat a doc_id have the classes of their own texts; a null doc_id has the smallest other id of its
+class, or null; extra columns are ignored.
 """
 from __future__ import annotations
 
 import itertools
+from collections.abc import Callable
 
 import numpy as np
 import pyarrow as pa
@@ -31,7 +36,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from runwise.llm import vec
-from runwise.llm.common import arrow_map, materialize, ship_code, text_bytes, text_chunks
+from runwise.llm.common import arrow_map, discard, materialize, ship_code, text_bytes, text_chunks
 
 CHUNK = 1 << 18
 #: Shingles that are counted together in the search for frequent ones.
@@ -41,6 +46,8 @@ BITMAP_WORDS = 64
 #: A shingle is frequent once this many texts that are counted together hold it; the most
 #: frequent LISTED of those are ordered last.  The list only sets an order, never what is compared.
 FREQUENT_IN_BATCH, LISTED = 6, 1 << 17
+#: Shingles whose tiles have their leaders listed.
+HOT = 4096
 
 
 def _sets(batch: pa.RecordBatch, n: int):
@@ -49,56 +56,129 @@ def _sets(batch: pa.RecordBatch, n: int):
         yield lo, hi, vec.shingle_sets(raw, off, n)
 
 
+def band_starts(percent: int) -> np.ndarray:
+    """Smallest size of each band: sets whose sizes allow a link are in one band or in neighbouring ones."""
+    out = [0, 1]
+    while out[-1] < 1 << 40:
+        out.append(out[-1] * 100 // percent + 1)
+    return np.array(out, np.int64)
+
+
 def set_prints(docs: DataFrame, n: int = 5) -> DataFrame:
-    """(doc_id, n_shingles, f1, f2): size and 128-bit fingerprint of each text's shingle set."""
+    """(doc_id, print, n_shingles, f1, f2): hash of each text, size and 128-bit fingerprint of its shingle set."""
 
     def work(batch):
         for lo, hi, sets in _sets(batch, n):
             f = [(int(s.sum(dtype=np.uint64)), int(vec.mix64(s ^ np.uint64(0xA5A5A5A5A5A5A5A5)).sum(dtype=np.uint64))) if len(s) else (0, 0) for s in sets]
             yield pa.RecordBatch.from_arrays([
-                batch.column("doc_id").slice(lo, hi - lo), pa.array([len(s) for s in sets], pa.int64()),
+                batch.column("doc_id").slice(lo, hi - lo), batch.column("print").slice(lo, hi - lo), pa.array([len(s) for s in sets], pa.int64()),
                 pa.array(np.array([a for a, _ in f], np.uint64).view(np.int64)), pa.array(np.array([b for _, b in f], np.uint64).view(np.int64))],
-                ["doc_id", "n_shingles", "f1", "f2"])
+                ["doc_id", "print", "n_shingles", "f1", "f2"])
+
+    return arrow_map(docs.select("doc_id", F.xxhash64("text").alias("print"), "text"), work, "doc_id long, print long, n_shingles long, f1 long, f2 long")
 
-    return arrow_map(docs.select("doc_id", "text"), work, "doc_id long, n_shingles long, f1 long, f2 long")
 
+def distinct_sets(prints: DataFrame) -> DataFrame:
+    """(sid, f1, f2, n_shingles, rep, copies, own_id, own_print): each non-empty set, numbered, its smallest doc_id and a text that has it."""
+    sets = prints.where("n_shingles > 0").groupBy("f1", "f2", "n_shingles").agg(
+        F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies"), F.min(F.struct("doc_id", "print")).alias("own"))
+    numbered = sets.select(F.monotonically_increasing_id().alias("sid"), "f1", "f2", "n_shingles", "rep", "copies", F.col("own.doc_id").alias("own_id"), F.col("own.print").alias("own_print"))
+    return materialize(numbered, "nj-groups")
 
-def frequent_shingles(docs: DataFrame, n: int = 5) -> np.ndarray:
-    """Hashes of shingles that many texts hold, rarest first; at most LISTED."""
 
-    def counted(held):
-        h, c = np.unique(np.concatenate(held), return_counts=True)
-        h, c = h[c >= FREQUENT_IN_BATCH], c[c >= FREQUENT_IN_BATCH]
-        return pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(c.astype(np.int64))], ["h", "c"])
+def representatives(docs: DataFrame, prints: DataFrame, groups: DataFrame) -> DataFrame:
+    """(doc_id, text): one text of each distinct set, under the set's number."""
+    own = groups.select("sid", "own_id", "own_print")
+    out = docs.join(own, F.col("doc_id").eqNullSafe(F.col("own_id")) & (F.xxhash64("text") == F.col("own_print"))).select(F.col("sid").alias("doc_id"), "text")
+    again = prints.where("n_shingles > 0").groupBy("doc_id", "print").agg(F.count(F.lit(1)).alias("k")).where("k > 1").limit(1).count()
+    return out.dropDuplicates(["doc_id"]) if again else out
+
+
+def frequent_shingles(docs: DataFrame, percent: int = 80, n: int = 5) -> tuple[np.ndarray, dict[str, np.ndarray]]:
+    """Hashes of shingles that many texts hold, rarest first, at most LISTED; and the leaders of the HOT most frequent ones' tiles.
+
+    A leader is the smallest doc_id among the sets of a shingle and a size band that were counted.
+    """
+    starts = band_starts(percent)
+
+    def counted(held, ids, sizes):
+        h = np.concatenate(held)
+        who = np.repeat(np.arange(len(held)), [len(s) for s in held])
+        order = np.argsort(h, kind="stable")
+        h, who = h[order], who[order]
+        edge = np.flatnonzero(np.concatenate([[True], h[1:] != h[:-1]]))
+        count = np.diff(np.append(edge, len(h)))
+        often = np.repeat(count >= FREQUENT_IN_BATCH, count)
+        h, who = h[often], who[often]
+        size, who = np.array(sizes, np.int64)[who], np.array(ids, np.int64)[who]
+        band = np.searchsorted(starts, size, "right") - 1
+        order = np.lexsort((who, band, h))
+        h, band, who, size = h[order], band[order], who[order], size[order]
+        edge = np.flatnonzero(np.concatenate([[True], (h[1:] != h[:-1]) | (band[1:] != band[:-1])])) if len(h) else np.zeros(0, np.int64)
+        return pa.RecordBatch.from_arrays([
+            pa.array(h[edge].view(np.int64)), pa.array(band[edge].astype(np.int32)), pa.array(np.diff(np.append(edge, len(h)))), pa.array(who[edge]), pa.array(size[edge])], ["h", "band", "c", "leader", "lsize"])
 
     def work(batch):
-        held, size = [], 0
-        for _, _, sets in _sets(batch, n):
+        held, ids, size = [], [], 0
+        every = batch.column("doc_id").to_numpy(zero_copy_only=False)
+        for lo, hi, sets in _sets(batch, n):
             held += sets
+            ids += every[lo:hi].tolist()
             size += sum(map(len, sets))
             if size >= COUNTED:
-                yield counted(held)
-                held, size = [], 0
+                yield counted(held, ids, [len(s) for s in held])
+                held, ids, size = [], [], 0
         if held:
-            yield counted(held)
+            yield counted(held, ids, [len(s) for s in held])
 
-    counted = arrow_map(docs.select("text"), work, "h long, c long").groupBy("h").agg(F.sum("c").alias("c"))
-    rows = counted.orderBy(F.desc("c"), "h").limit(LISTED).toPandas()
-    return rows["h"].to_numpy(np.int64).view(np.uint64)[::-1].copy()
+    found = arrow_map(docs.select("doc_id", "text"), work, "h long, band int, c long, leader long, lsize long")
+    found = found.groupBy("h", "band").agg(F.sum("c").alias("c"), F.min(F.struct("leader", "lsize")).alias("l"))
+    found = materialize(found, "nj-counts")
+    rows = found.groupBy("h").agg(F.sum("c").alias("c")).orderBy(F.desc("c"), "h").limit(LISTED).toPandas()
+    top = found.sparkSession.createDataFrame(rows[["h"]].head(HOT), "h long")
+    lead = found.join(F.broadcast(top), "h", "left_semi").select("h", "band", "l.leader", "l.lsize").toPandas().sort_values(["h", "band"])
+    discard(found)
+    hot = {c: lead[c].to_numpy(np.int64) for c in ("h", "band", "leader", "lsize")}
+    return rows["h"].to_numpy(np.int64).view(np.uint64)[::-1].copy(), hot
 
 
 def prefix_length(size: int, percent: int) -> int:
     return size - -(-percent * size // 100) + 1
 
 
-def tile_entries(reps: DataFrame, frequent: np.ndarray, percent: int = 80, n: int = 5) -> DataFrame:
-    """(h, id, size, pos) of the prefix of each set in the global order: the tiles' entries."""
+_TILE = "h long, band int, id long, size int, pos int, leader long, lsize int, guest boolean"
+_ROW = ["h", "band", "id", "size", "pos", "leader", "lsize", "guest"]
+_KIND = (np.int64, np.int32, np.int64, np.int32, np.int32, np.int64, np.int32, np.bool_)
+
+
+def _tile_rows(cols) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(np.asarray(c).astype(k)) for c, k in zip(cols, _KIND, strict=True)], _ROW)
+
+
+def tile_entries(reps: DataFrame, frequent: np.ndarray, hot: dict[str, np.ndarray], percent: int = 80, n: int = 5) -> DataFrame:
+    """Tile rows of the prefix of each set in the global order; leader is -1 but in the listed tiles, which are complete."""
     by_hash = np.sort(frequent)
     order = np.argsort(frequent, kind="stable")  # place in the list of each hash, by hash
-    shared = reps.sparkSession.sparkContext.broadcast((by_hash, order))
+    shared = reps.sparkSession.sparkContext.broadcast((by_hash, order, hot))
+    starts = band_starts(percent)
+
+    def listed(h, band, i, size, pos, hot, names):
+        """Rows of listed tiles: each set at home, and as a guest of the band below.
+
+        A band that counting did not see has the leader of the shingle's next band; any set will do for a leader.
+        """
+        spot = np.searchsorted(names, h)
+        table = np.searchsorted(names, hot["h"]) * 256 + hot["band"]
+        for guest in (0, 1):
+            k = np.minimum(np.searchsorted(table, spot * 256 + band - guest), len(table) - 1)
+            k = np.where(table[k] // 256 == spot, k, k - 1)
+            lead = hot["leader"][k]
+            keep = (lead != i) & (band > guest)
+            yield _tile_rows((h[keep], band[keep] - guest, i[keep], size[keep], pos[keep], lead[keep], hot["lsize"][k][keep], np.full(keep.sum(), bool(guest))))
 
     def work(batch):
-        keys, place = shared.value
+        keys, place, hot = shared.value
+        names = np.unique(hot["h"])
         ids = batch.column("doc_id").to_numpy(zero_copy_only=False)
         for lo, _, sets in _sets(batch, n):
             hs, di, sz, ps = [], [], [], []
@@ -118,59 +198,66 @@ def tile_entries(reps: DataFrame, frequent: np.ndarray, percent: int = 80, n: in
                 take = s[:p]
                 hs.append(take)
                 di.append(np.full(len(take), ids[lo + k], np.int64))
-                sz.append(np.full(len(take), len(sets[k]), np.int32))
-                ps.append(np.arange(len(take), dtype=np.int32))
-            if hs:
-                yield pa.RecordBatch.from_arrays([
-                    pa.array(np.concatenate(hs).view(np.int64)), pa.array(np.concatenate(di)), pa.array(np.concatenate(sz)), pa.array(np.concatenate(ps))],
-                    ["h", "id", "size", "pos"])
-
-    return arrow_map(reps.select("doc_id", "text"), work, "h long, id long, size int, pos int")
-
+                sz.append(np.full(len(take), len(sets[k]), np.int64))
+                ps.append(np.arange(len(take), dtype=np.int64))
+            if not hs:
+                continue
+            h, i, size, pos = np.concatenate(hs).view(np.int64), np.concatenate(di), np.concatenate(sz), np.concatenate(ps)
+            band = np.searchsorted(starts, size, "right") - 1
+            if len(names):
+                is_hot = names[np.minimum(np.searchsorted(names, h), len(names) - 1)] == h
+                yield from listed(*(x[is_hot] for x in (h, band, i, size, pos)), hot, names)
+                h, band, i, size, pos = (x[~is_hot] for x in (h, band, i, size, pos))
+            yield _tile_rows((h, band, i, size, pos, np.full(len(h), -1), np.zeros(len(h)), np.zeros(len(h), bool)))
 
-_TILE = "h long, id long, size int, pos int, leader long, lsize int"
+    return arrow_map(reps.select("doc_id", "text"), work, _TILE)
 
 
-def shared_tiles(entries: DataFrame) -> DataFrame:
-    """(h, id, size, pos, leader, lsize): entries of tiles of two sets or more; the leader is the smallest id.
+def shared_tiles(entries: DataFrame, percent: int = 80) -> DataFrame:
+    """Tile rows with their leaders: every set of a tile but its leader, at home and as a guest of the band below.
 
-    Entries are dealt and sorted by shingle once; one forward pass over each partition finds the tiles, holding back
-    one row, so a tile is never gathered.
+    Entries are dealt by shingle and sorted by band and id once; one forward pass over each partition finds the tiles, holding
+    two tiles' leaders and sizes, so a tile is never gathered.  Rows that have a leader already pass, dealt by set.
     """
 
     def scan(batches):
-        prev = None  # shingle, leader, leader's size of the tile that the last batch ended in
-        held = None  # that tile's only row so far
+        cur = prev = None  # (shingle, band, leader, leader's size, largest size) of the open tile and of the one before
+        none = (0, -9, 0, 0, 0)
         for b in batches:
             if not b.num_rows:
                 continue
-            h, i = np.asarray(b.column("h")), np.asarray(b.column("id"))
-            size, pos = np.asarray(b.column("size")), np.asarray(b.column("pos"))
-            new = np.concatenate([[prev is None or h[0] != prev[0]], h[1:] != h[:-1]])
-            if held is not None and not new[0]:
-                h, i, size, pos = (np.concatenate([[x], y]).astype(y.dtype) for x, y in zip(held, (h, i, size, pos), strict=True))
-                new = np.concatenate([[True], new])
-            held = None
-            start = np.flatnonzero(new)
-            tile = np.cumsum(new) - 1  # -1: goes on from before
-            count = np.bincount(tile + 1, minlength=len(start) + 1)
-            lead = np.concatenate([[prev[1] if prev else 0], i[start]])[tile + 1]
-            lsize = np.concatenate([[prev[2] if prev else 0], size[start]])[tile + 1]
-            several = np.concatenate([[True], count[1:] > 1])[tile + 1]
-            if not several[-1]:
-                held = (h[-1], i[-1], size[-1], pos[-1])
-            prev = (h[-1], lead[-1], lsize[-1])
-            if several.any():
-                cols = (h, i, size, pos, lead, lsize)
-                kinds = (np.int64, np.int64, np.int32, np.int32, np.int64, np.int32)
-                yield pa.RecordBatch.from_arrays([pa.array(c[several].astype(k)) for c, k in zip(cols, kinds, strict=True)], ["h", "id", "size", "pos", "leader", "lsize"])
+            ready = np.asarray(b.column("leader")) >= 0
+            if ready.any():
+                yield b.filter(pa.array(ready))
+                b = b.filter(pa.array(~ready))
+                if not b.num_rows:
+                    continue
+            h, band, i, size, pos = (np.asarray(b.column(c)) for c in ("h", "band", "id", "size", "pos"))
+            goes_on = cur is not None and (h[0], band[0]) == cur[:2]
+            new = np.concatenate([[not goes_on], (h[1:] != h[:-1]) | (band[1:] != band[:-1])])
+            start, tile = np.flatnonzero(new), np.cumsum(new)  # tile 0 is the one open before
+            most = np.maximum.reduceat(size, start) if len(start) else np.zeros(0, size.dtype)
+            c, p = cur or none, prev or none
+            if goes_on:
+                c = (*c[:4], max(c[4], int(size[tile == 0].max())))
+            th, tb, tl, ts, tm = (np.concatenate([[before, now], x]) for before, now, x in zip(p, c, (h[start], band[start], i[start], size[start], most), strict=True))
+            t = tile + 1
+            member = np.ones(len(h), bool)
+            member[start] = False
+            below = (th[t - 1] == h) & (tb[t - 1] == band - 1) & (size.astype(np.int64) * percent <= 100 * tm[t - 1].astype(np.int64))
+            for rows, at, guest in ((member, t, False), (below, t - 1, True)):
+                if rows.any():
+                    at = at[rows]
+                    yield _tile_rows((h[rows], tb[at], i[rows], size[rows], pos[rows], tl[at], ts[at], np.full(len(at), guest)))
+            prev, cur = (tuple(int(x[k]) for x in (th, tb, tl, ts, tm)) for k in (-2, -1))
 
     ship_code(entries.sparkSession)
-    return entries.repartition("h").sortWithinPartitions("h", "id").mapInArrow(scan, _TILE)
+    key = F.when(F.col("leader") < 0, F.col("h")).otherwise(F.xxhash64("h", "id"))
+    return entries.repartition(key).sortWithinPartitions("h", "band", "id").mapInArrow(scan, _TILE)
 
 
 def set_bitmaps(docs: DataFrame, n: int = 5) -> DataFrame:
-    """(id, bits): bitmap signature of each text's shingle set."""
+    """(id, v): bitmap signature of each text's shingle set."""
 
     def work(batch):
         for lo, hi, sets in _sets(batch, n):
@@ -179,43 +266,96 @@ def set_bitmaps(docs: DataFrame, n: int = 5) -> DataFrame:
                 bits[k, (s % np.uint64(BITMAP_WORDS * 64)).astype(np.int64)] = 1
             packed = np.packbits(bits, axis=1).view(np.int64)
             yield pa.RecordBatch.from_arrays([
-                batch.column("doc_id").slice(lo, hi - lo), pa.ListArray.from_arrays(np.arange(0, packed.size + 1, BITMAP_WORDS, dtype=np.int32), packed.ravel())], ["id", "bits"])
+                batch.column("doc_id").slice(lo, hi - lo), pa.ListArray.from_arrays(np.arange(0, packed.size + 1, BITMAP_WORDS, dtype=np.int32), packed.ravel())], ["id", "v"])
 
-    return arrow_map(docs.select("doc_id", "text"), work, "id long, bits array<long>")
+    return arrow_map(docs.select("doc_id", "text"), work, "id long, v array<long>")
 
 
 def set_arrays(docs: DataFrame, n: int = 5) -> DataFrame:
-    """(id, items): sorted array of each text's shingles."""
+    """(id, v): sorted array of each text's shingles."""
 
     def work(batch):
         for lo, hi, sets in _sets(batch, n):
             off = np.zeros(len(sets) + 1, np.int32)
             np.cumsum([len(s) for s in sets], out=off[1:])
-            items = np.concatenate([s.view(np.int64) for s in sets]) if sets else np.zeros(0, np.int64)
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id").slice(lo, hi - lo), pa.ListArray.from_arrays(off, items)], ["id", "items"])
+            items = np.concatenate([np.sort(s.view(np.int64)) for s in sets]) if sets else np.zeros(0, np.int64)
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id").slice(lo, hi - lo), pa.ListArray.from_arrays(off, items)], ["id", "v"])
+
+    return arrow_map(docs.select("doc_id", "text"), work, "id long, v array<long>")
+
 
-    return arrow_map(docs.select("doc_id", "text"), work, "id long, items array<long>")
+#: Partners of a leader that stream past one copy of it.
+PARTNERS = 4096
 
 
-def _only(a: str, b: str):
-    """Bits set in one bitmap alone: so many shingles at least are missing from the other set."""
-    return F.expr(f"aggregate(zip_with({a}, {b}, (x, y) -> bit_count(x & ~y)), 0, (s, v) -> s + v)")
+def past_leaders(pairs: DataFrame, values: DataFrame, found: Callable[[np.ndarray, np.ndarray, np.ndarray], np.ndarray]) -> DataFrame:
+    """(a, na, b, nb, found) of pairs (a, na, b, nb): a number from the values (id, v) of both sides.
+
+    A leader a is sent once for up to PARTNERS partners b, which are dealt by leader and hash and stream past it.  ``found`` gets the
+    leader's v, the partners' v end to end and their offsets.
+    """
+    many = pairs.groupBy("a").agg(F.max("na").alias("n"), F.ceil(F.count(F.lit(1)) / F.lit(PARTNERS)).cast("int").alias("parts"))
+    v = lambda side: values.select(F.col("id").alias(side), "v")
+    no = F.lit(None).cast("long")
+    led = many.join(v("a"), "a").select("a", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), no.alias("b"), F.col("n").cast("long").alias("n"), "v")
+    # the count of most leaders' parts is 1; others' are spread by hash
+    dealt = pairs.join(many.where("parts > 1").select("a", "parts"), "a", "left").withColumn("part", F.coalesce(F.pmod(F.xxhash64("b"), F.col("parts")).cast("int"), F.lit(0)))
+    led = led.unionByName(dealt.join(v("b"), "b").select("a", "part", "b", F.col("nb").cast("long").alias("n"), "v"))
+
+    def scan(batches):
+        lead = None
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            a, part, b, n = (batch.column(c) for c in ("a", "part", "b", "n"))
+            is_lead = np.asarray(b.is_null())
+            a, n = np.asarray(a), np.asarray(n)
+            col = batch.column("v")
+            off, flat = col.offsets.to_numpy(), col.values.to_numpy()
+            cuts = np.unique(np.concatenate([[0], np.flatnonzero(is_lead), [len(a)]]))
+            for lo, hi in zip(cuts[:-1], cuts[1:], strict=True):
+                if is_lead[lo]:
+                    lead = (n[lo], flat[off[lo]:off[lo + 1]].copy())
+                    lo += 1
+                if lo < hi:
+                    got = found(lead[1], flat[off[lo]:off[hi]], off[lo:hi + 1] - off[lo])
+                    yield pa.RecordBatch.from_arrays([
+                        pa.array(a[lo:hi]), pa.array(np.full(hi - lo, lead[0])), b.slice(lo, hi - lo).cast(pa.int64()), pa.array(n[lo:hi]), pa.array(got.astype(np.int64))], ["a", "na", "b", "nb", "found"])
+
+    ship_code(pairs.sparkSession)
+    rows = led.repartition("a", "part").sortWithinPartitions("a", "part", F.col("b").asc_nulls_first())
+    return rows.mapInArrow(scan, "a long, na long, b long, nb long, found long")
+
+
+def _fewer(lead: np.ndarray, flat: np.ndarray, off: np.ndarray) -> np.ndarray:
+    """Bits set in one bitmap alone, of the leader and of each partner: so many shingles at least the other lacks.  Packed in one number."""
+    own, other = lead.view(np.uint64), flat.view(np.uint64).reshape(len(off) - 1, -1)
+    a = np.bitwise_count(own & ~other).sum(1, dtype=np.int64)
+    return (a << 32) | np.bitwise_count(other & ~own).sum(1, dtype=np.int64)
+
+
+def _shared(lead: np.ndarray, flat: np.ndarray, off: np.ndarray) -> np.ndarray:
+    """Sizes of the intersections of sorted arrays."""
+    at = np.searchsorted(lead, flat)
+    hit = np.concatenate([[0], np.cumsum(lead[np.minimum(at, len(lead) - 1)] == flat)])
+    return hit[off[1:]] - hit[off[:-1]]
 
 
 def exact_overlaps(pairs: DataFrame, docs: DataFrame, floor_percent: int, n: int = 5, tag: str = "") -> tuple[DataFrame, DataFrame]:
     """(a, b, same, total) of the pairs (a, na, b, nb) that bounds do not show to be under floor_percent.
 
-    Bitmaps go first; only sets of pairs that pass them are made and sent.  Second result: (id, items) of those sets.
+    Bitmaps go first; only sets of pairs that pass them are made and sent.  Second result: (id, v) of those sets.
     """
-    ids = pairs.select(F.col("a").alias("doc_id")).unionByName(pairs.select(F.col("b").alias("doc_id"))).distinct()
-    bits = materialize(set_bitmaps(docs.join(ids, "doc_id", "left_semi"), n), f"nj-bits{tag}")
-    at = pairs.join(bits.select(F.col("id").alias("a"), F.col("bits").alias("ba")), "a").join(bits.select(F.col("id").alias("b"), F.col("bits").alias("bb")), "b")
-    most = F.least(F.col("na") - _only("ba", "bb"), F.col("nb") - _only("bb", "ba"))
+    both = lambda p: p.select(F.col("a").alias("doc_id")).unionByName(p.select(F.col("b").alias("doc_id"))).distinct()
+    bits = materialize(set_bitmaps(docs.join(both(pairs), "doc_id", "left_semi"), n), f"nj-bits{tag}")
+    at = past_leaders(pairs, bits, _fewer)
+    most = F.least(F.col("na") - F.shiftright("found", 32), F.col("nb") - F.col("found").bitwiseAND(F.lit((1 << 32) - 1)))
     left = materialize(at.where((100 + floor_percent) * most >= floor_percent * (F.col("na") + F.col("nb"))).select("a", "na", "b", "nb"), f"nj-bounded{tag}")
-    ids = left.select(F.col("a").alias("doc_id")).unionByName(left.select(F.col("b").alias("doc_id"))).distinct()
-    sets = materialize(set_arrays(docs.join(ids, "doc_id", "left_semi"), n), f"nj-sets{tag}")
-    at = left.join(sets.select(F.col("id").alias("a"), F.col("items").alias("ia")), "a").join(sets.select(F.col("id").alias("b"), F.col("items").alias("ib")), "b")
-    return at.select("a", "b", F.size(F.array_intersect("ia", "ib")).cast("long").alias("same"), (F.col("na") + F.col("nb")).cast("long").alias("total")), sets
+    discard(bits)
+    sets = materialize(set_arrays(docs.join(both(left), "doc_id", "left_semi"), n), f"nj-sets{tag}")
+    out = materialize(past_leaders(left, sets, _shared).select("a", "b", F.col("found").alias("same"), (F.col("na") + F.col("nb")).alias("total")), f"nj-scored{tag}")
+    discard(left)
+    return out, sets
 
 
 #: A class, or a block of one, of at most so many sets and shingles is counted in one task.
@@ -272,12 +412,12 @@ def class_links(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
         transform(sequence(0, blocks - 1), j -> struct(step as s1, least(block, j) as k1, step as s2, greatest(block, j) as k2, block <= j as lhs, block >= j as rhs)),
         if(above is null, array(), transform(sequence(0, coalesce(above, 1) - 1), j -> struct(step as s1, block as k1, step + 1 as s2, j as k2, true as lhs, false as rhs))),
         if(below is null, array(), transform(sequence(0, coalesce(below, 1) - 1), j -> struct(step - 1 as s1, j as k1, step as s2, block as k2, false as lhs, true as rhs))))""")
-    rows = sets.join(at.withColumn("block", block), "id").select("id", "label", "size", "copies", "items", F.explode(meet).alias("m"))
-    rows = rows.select("label", "m.*", "id", "size", "copies", "items")
+    rows = sets.join(at.withColumn("block", block), "id").select("id", "label", "size", "copies", "v", F.explode(meet).alias("m"))
+    rows = rows.select("label", "m.*", "id", "size", "copies", "v")
 
     def work(table: pa.Table) -> pa.Table:
         get = lambda c: table.column(c).to_numpy()
-        items = table.column("items").combine_chunks()
+        items = table.column("v").combine_chunks()
         off, flat = items.offsets.to_numpy(), items.values.to_numpy()
         each = [flat[a:b] for a, b in zip(off[:-1], off[1:], strict=True)]
         deg = linked_weights(get("id"), get("size"), get("copies"), get("lhs"), get("rhs"), each, percent)
@@ -295,7 +435,8 @@ def components(nodes: DataFrame, edges: DataFrame, start: DataFrame | None = Non
     Labels and neighbours grow with the corpus, so they meet by shuffled joins at every size; the hashed side has one row an id.
     """
     both = materialize(edges.select("a", "b").unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct(), "cc-edges")
-    label = start if start is not None else materialize(nodes.select("id", F.col("id").alias("label")), "cc-0")
+    table = None if start is not None else materialize(nodes.select("id", F.col("id").alias("next")), "cc-0")
+    label = start if start is not None else table.select("id", F.col("next").alias("label"))
     for k in itertools.count(1):
         near = both.join(label.select(F.col("id").alias("b"), "label").hint("shuffle_hash"), "b").groupBy("a").agg(F.min("label").alias("near"))
         own = label.join(near.hint("shuffle_hash"), label["id"] == near["a"]).where("near < label")
@@ -304,74 +445,90 @@ def components(nodes: DataFrame, edges: DataFrame, start: DataFrame | None = Non
         jump = label.select(F.col("id").alias("next"), F.col("label").alias("jump"))
         moved = stepped.join(jump.hint("shuffle_hash"), "next", "left").select("id", "label", F.least("next", F.coalesce("jump", "next")).alias("next"))
         moved = materialize(moved, f"cc-{k}")
+        if table is not None:
+            discard(table, sweep=False)
         changed = moved.where("next <> label").limit(1).count()
-        label = moved.select("id", F.col("next").alias("label"))
+        table, label = moved, moved.select("id", F.col("next").alias("label"))
         if not changed:
+            discard(both)
+            label._runwise_path = table._runwise_path
             return label
 
 
-def near_duplicates(docs: DataFrame, percent: int = 80, n: int = 5) -> DataFrame:
-    """(doc_id, n_shingles, component_id, n_links) of each document.
+def near_duplicates(docs: DataFrame, percent: int = 80, n: int = 5, links: bool = True) -> DataFrame:
+    """(doc_id, n_shingles, component_id, n_links, print) of each document; print is its text's hash.
 
     Documents link when 100 * |intersection| >= percent * |union| of their shingle sets.
     component_id is the smallest doc_id reachable over links; n_links counts all documents that the
-    document links with, those of the same set included.
+    document links with, those of the same set included, and is left out where ``links`` is false.
     """
     docs = docs.select("doc_id", "text")
     prints = materialize(set_prints(docs, n), "nj-prints")
-    groups = prints.where("n_shingles > 0").groupBy("f1", "f2", "n_shingles").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies"))
-    groups = materialize(groups, "nj-groups")
-    reps = docs.join(groups.select(F.col("rep").alias("doc_id")), "doc_id", "left_semi")
-    frequent = frequent_shingles(docs, n)
-    shared = materialize(shared_tiles(tile_entries(reps, frequent, percent, n)), "nj-tiles")
+    groups = distinct_sets(prints)
+    reps = representatives(docs, prints, groups)
+    frequent, hot = frequent_shingles(reps, percent, n)
+    shared = materialize(shared_tiles(tile_entries(reps, frequent, hot, percent, n), percent), "nj-tiles")
 
     # leaders first; their distances are wanted exactly up to 2 * (1 - t), beyond that a bound does
     wide = max(1, 100 - 2 * (100 - percent))
     near_size = f"100 * least(size, lsize) >= {wide} * greatest(size, lsize)"
-    star = materialize(shared.where(f"id <> leader and {near_size}").select(F.col("leader").alias("a"), F.col("lsize").alias("na"), F.col("id").alias("b"), F.col("size").alias("nb")).distinct(), "nj-star")
+    star = materialize(shared.where(near_size).select(F.col("leader").alias("a"), F.col("lsize").cast("long").alias("na"), F.col("id").alias("b"), F.col("size").cast("long").alias("nb")).distinct(), "nj-star")
     scored, sets = exact_overlaps(star, reps, wide, n)
-    scored = materialize(scored, "nj-scored")
     linked = f"100 * same >= {percent} * (total - same)"
     edges = materialize(scored.where(linked).select("a", "b"), "nj-first-edges")
-    nodes = groups.select(F.col("rep").alias("id")).distinct()
+    nodes = groups.select(F.col("sid").alias("id"))
     label = components(nodes, edges)
 
     # what the rule of distances leaves open, between classes so far
     jac = scored.select(F.col("a").alias("leader"), F.col("b").alias("id"), (F.col("same") / (F.col("total") - F.col("same"))).alias("j"))
     member = shared.join(label, "id")
-    split = member.groupBy("h").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo < hi").select("h")
-    member = member.join(split, "h", "left_semi").join(jac, ["leader", "id"], "left")
-    member = materialize(member.select("h", "id", "size", "pos", "label", F.when(F.col("id") == F.col("leader"), 1.0).otherwise(F.col("j")).alias("j")), "nj-members")
+    split = member.groupBy("h", "band").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.min("guest").alias("guests")).where("lo < hi and not guests").select("h", "band")
+    member = member.join(split, ["h", "band"], "left_semi").join(jac, ["leader", "id"], "left")
+    member = materialize(member.select("h", "band", "id", "size", "pos", "label", "guest", "j"), "nj-members")
+    discard(shared, scored)
     t = percent / 100
     loose = member.where((F.col("j").isNull()) | (F.col("j") < t))
     # beyond `wide` the distance is only known to be over 2 (1 - t): such a set cannot link with one that links to the leader
-    near_leader = member.where((F.col("j") >= t) & (F.col("j") < 1.0))
-    band = (F.col("x.size") * 100 >= F.col("y.size") * percent) & (F.col("y.size") * 100 >= F.col("x.size") * percent)
+    near_leader = member.where(F.col("j") >= t)
+    sizes = (F.col("x.size") * 100 >= F.col("y.size") * percent) & (F.col("y.size") * 100 >= F.col("x.size") * percent)
     ahead = F.least(F.col("x.size") - F.col("x.pos"), F.col("y.size") - F.col("y.pos"))  # shingles from here on
     place = (100 + percent) * ahead >= percent * (F.col("x.size") + F.col("y.size"))
     apart = F.coalesce(F.abs(F.col("x.j") - F.col("y.j")) <= 1 - t + 1e-9, F.lit(True))
-    same_tile = (F.col("x.h") == F.col("y.h")) & (F.col("x.label") != F.col("y.label"))
-    among = loose.alias("x").join(loose.alias("y"), same_tile & (F.col("x.id") < F.col("y.id")) & band & place & apart)
-    across = loose.where(F.col("j").isNotNull()).alias("x").join(near_leader.alias("y"), same_tile & band & place & apart)
+    tile = (F.col("x.h") == F.col("y.h")) & (F.col("x.band") == F.col("y.band")) & (F.col("x.label") != F.col("y.label")) & ~(F.col("x.guest") & F.col("y.guest"))
+    among = loose.alias("x").join(loose.alias("y"), tile & (F.col("x.id") < F.col("y.id")) & sizes & place & apart)
+    across = loose.where(F.col("j").isNotNull()).alias("x").join(near_leader.alias("y"), tile & sizes & place & apart)
     first = F.col("x.id") < F.col("y.id")
-    pair = [F.least("x.id", "y.id").alias("a"), F.when(first, F.col("x.size")).otherwise(F.col("y.size")).alias("na"), F.greatest("x.id", "y.id").alias("b"), F.when(first, F.col("y.size")).otherwise(F.col("x.size")).alias("nb")]
-    opened = materialize(among.select(*pair).unionByName(across.select(*pair)).distinct().join(star, ["a", "b"], "left_anti"), "nj-open")
+    pair = [F.least("x.id", "y.id").alias("a"), F.when(first, F.col("x.size")).otherwise(F.col("y.size")).cast("long").alias("na"), F.greatest("x.id", "y.id").alias("b"), F.when(first, F.col("y.size")).otherwise(F.col("x.size")).cast("long").alias("nb")]
+    known = star.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+    opened = materialize(among.select(*pair).unionByName(across.select(*pair)).distinct().join(known, ["a", "b"], "left_anti"), "nj-open")
+    discard(member, star)
     more, sets2 = exact_overlaps(opened, reps, percent, n, "2")
     edges = materialize(edges.unionByName(more.where(linked).select("a", "b")).distinct(), "nj-edges")
-
-    label = components(nodes, edges, start=label)
-    # every set of a class has an edge, so its shingles have been sent before
-    members = groups.join(label, groups["rep"] == label["id"]).select("id", "label", F.col("n_shingles").alias("size"), "copies")
-    several = members.groupBy("label").agg(F.count(F.lit(1)).alias("k")).where("k > 1").select("label")
-    members = materialize(members.join(several, "label", "left_semi"), "nj-classes")
-    sets = sets.unionByName(sets2.join(sets.select("id"), "id", "left_anti"))
-    degree = materialize(class_links(members, sets, percent), "nj-degrees")
-    classes = groups.join(label, groups["rep"] == label["id"]).drop("id").join(degree, F.col("rep") == F.col("id"), "left")
-    classes = classes.select("f1", "f2", F.col("n_shingles").alias("size"), "label", (F.coalesce("deg", F.lit(0)) + F.col("copies") - 1).alias("links"))
+    discard(opened, more)
+
+    first_label, label = label, components(nodes, edges, start=label)
+    discard(first_label, edges)
+    of_set = materialize(groups.join(label, groups["sid"] == label["id"]).drop("own_id", "own_print"), "nj-labelled")
+    discard(label, groups, sweep=False)
+    whole = of_set.groupBy("label").agg(F.min("rep").alias("least"), F.count(F.lit(1)).alias("k")).where("k > 1")
+    if links:
+        # every set of a class has an edge, so its shingles have been sent before
+        members = of_set.select("id", "label", F.col("n_shingles").alias("size"), "copies").join(whole.select("label"), "label", "left_semi")
+        members = materialize(members, "nj-classes")
+        held = sets.unionByName(sets2.join(sets.select("id"), "id", "left_anti"))
+        degree = materialize(class_links(members, held, percent), "nj-degrees")
+        discard(members, sets, sets2)
+        found = of_set.join(degree, "id", "left").withColumn("links", F.coalesce("deg", F.lit(0)) + F.col("copies") - 1)
+    else:
+        discard(sets, sets2)
+        found = of_set.withColumn("links", F.lit(None).cast("long"))
+    found = found.join(whole.select("label", "least"), "label", "left")
+    classes = found.select("f1", "f2", F.col("n_shingles").alias("size"), F.coalesce("least", "rep").alias("component"), "links")
     on = (prints["f1"] == classes["f1"]) & (prints["f2"] == classes["f2"]) & (prints["n_shingles"] == classes["size"])
     out = prints.join(classes, on, "left")
-    return out.select("doc_id", "n_shingles", F.coalesce("label", "doc_id").alias("component_id"), F.coalesce("links", F.lit(0)).cast("long").alias("n_links"))
+    out = out.select("doc_id", "n_shingles", F.coalesce("component", "doc_id").alias("component_id"), F.coalesce("links", F.lit(0)).cast("long").alias("n_links"), "print")
+    return out if links else out.drop("n_links")
 
 
 def query(docs: DataFrame) -> DataFrame:
-    return near_duplicates(docs)
+    return near_duplicates(docs).drop("print")

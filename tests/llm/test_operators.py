@@ -269,6 +269,31 @@ def test_ngram_join(spark, docs, texts, none):
     assert ngram_join.query(none).count() == 0
 
 
+@pytest.mark.parametrize("hot", [4096, 3])
+def test_ngram_join_bands_and_listed_tiles(spark, monkeypatch, hot):
+    """Sizes over several bands, shingles frequent enough to be listed, and tiles with leaders listed for all, few or none of them."""
+    monkeypatch.setattr(ngram_join, "HOT", hot)
+    monkeypatch.setattr(ngram_join, "FREQUENT_IN_BATCH", 3)
+    rng = np.random.default_rng(12)
+    base, rows = [f"b{k}" for k in range(400)], {}
+    for i in range(160):
+        w = base[:int(rng.integers(20, 400))]
+        for j in rng.choice(len(w), int(rng.integers(0, 3)), replace=False):
+            w[j] = f"x{rng.integers(50)}"
+        rows[i] = " ".join(w)
+    df = spark.createDataFrame(list(rows.items()), "doc_id long, text string")
+    got = {r.doc_id: r for r in ngram_join.query(df).collect()}
+    assert {i: (r.n_shingles, r.component_id) for i, r in got.items()} == components_by_force(rows)
+    assert {i: r.n_links for i, r in got.items()} == links_by_force(rows)
+
+
+def test_ngram_join_of_repeated_and_null_ids(spark):
+    words = lambda tag: " ".join(f"{tag}{k}" for k in range(30))
+    rows = [(3, words("a")), (5, words("a") + " x"), (5, words("b")), (5, words("b")), (None, words("a")), (None, words("c")), (7, words("b") + " y"), (2, None), (2, "")]
+    got = sorted(((r.doc_id, r.component_id, r.n_links) for r in ngram_join.query(spark.createDataFrame(rows, "doc_id long, text string")).collect()), key=str)
+    assert got == sorted([(3, 3, 2), (5, 3, 2), (5, 5, 2), (5, 5, 2), (None, 3, 2), (None, None, 0), (7, 5, 2), (2, 2, 0), (2, 2, 0)], key=str)
+
+
 def test_components_go_on_from_earlier_labels(spark):
     nodes = spark.createDataFrame([(i,) for i in range(1, 13)], "id long")
     old = [(3, 4), (4, 5), (7, 8), (8, 9), (9, 10)]
