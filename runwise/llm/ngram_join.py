@@ -41,8 +41,6 @@ from runwise.llm.common import arrow_map, discard, materialize, ship_code, text_
 CHUNK = 1 << 18
 #: Shingles that are counted together in the search for frequent ones.
 COUNTED = 1 << 20
-#: Words of 64 bits in a bitmap signature.
-BITMAP_WORDS = 64
 #: A shingle is frequent once this many texts that are counted together hold it; the most
 #: frequent LISTED of those are ordered last.  The list only sets an order, never what is compared.
 FREQUENT_IN_BATCH, LISTED = 6, 1 << 17
@@ -256,17 +254,23 @@ def shared_tiles(entries: DataFrame, percent: int = 80) -> DataFrame:
     return entries.repartition(key).sortWithinPartitions("h", "band", "id").mapInArrow(scan, _TILE)
 
 
+def bitmap_words(size: int) -> int:
+    """Words of a set's bitmap: a power of two with four bits a shingle or more, so that bitmaps of large sets are not full either."""
+    return max(8, 1 << (-(-size // 16) - 1).bit_length())
+
+
 def set_bitmaps(docs: DataFrame, n: int = 5) -> DataFrame:
     """(id, v): bitmap signature of each text's shingle set."""
 
     def work(batch):
         for lo, hi, sets in _sets(batch, n):
-            bits = np.zeros((len(sets), BITMAP_WORDS * 64), np.uint8)
-            for k, s in enumerate(sets):
-                bits[k, (s % np.uint64(BITMAP_WORDS * 64)).astype(np.int64)] = 1
-            packed = np.packbits(bits, axis=1).view(np.int64)
+            words = np.array([bitmap_words(len(s)) for s in sets], np.int64)
+            off = np.concatenate([[0], np.cumsum(words)])
+            at = np.concatenate([(s & np.uint64(w * 64 - 1)).astype(np.int64) + a * 64 for s, w, a in zip(sets, words.tolist(), off.tolist(), strict=False)])
+            bits = np.zeros(off[-1] * 64, bool)
+            bits[at] = True
             yield pa.RecordBatch.from_arrays([
-                batch.column("doc_id").slice(lo, hi - lo), pa.ListArray.from_arrays(np.arange(0, packed.size + 1, BITMAP_WORDS, dtype=np.int32), packed.ravel())], ["id", "v"])
+                batch.column("doc_id").slice(lo, hi - lo), pa.ListArray.from_arrays(off.astype(np.int32), np.packbits(bits).view(np.int64))], ["id", "v"])
 
     return arrow_map(docs.select("doc_id", "text"), work, "id long, v array<long>")
 
@@ -328,10 +332,23 @@ def past_leaders(pairs: DataFrame, values: DataFrame, found: Callable[[np.ndarra
 
 
 def _fewer(lead: np.ndarray, flat: np.ndarray, off: np.ndarray) -> np.ndarray:
-    """Bits set in one bitmap alone, of the leader and of each partner: so many shingles at least the other lacks.  Packed in one number."""
-    own, other = lead.view(np.uint64), flat.view(np.uint64).reshape(len(off) - 1, -1)
-    a = np.bitwise_count(own & ~other).sum(1, dtype=np.int64)
-    return (a << 32) | np.bitwise_count(other & ~own).sum(1, dtype=np.int64)
+    """Bits set in one bitmap alone, of the leader and of each partner: so many shingles at least the other lacks.  Packed in one number.
+
+    The longer of two bitmaps is folded to the length of the shorter.
+    """
+    own, flat, folded = lead.view(np.uint64), flat.view(np.uint64), {}
+
+    def fold(x, m):
+        return np.bitwise_or.reduce(x.reshape(-1, m), axis=0) if len(x) > m else x
+
+    out = np.zeros(len(off) - 1, np.int64)
+    for k, (lo, hi) in enumerate(zip(off[:-1], off[1:], strict=True)):
+        m = min(len(own), hi - lo)
+        if m not in folded:
+            folded[m] = fold(own, m)
+        a, b = folded[m], fold(flat[lo:hi], m)
+        out[k] = (int(np.bitwise_count(a & ~b).sum(dtype=np.int64)) << 32) | int(np.bitwise_count(b & ~a).sum(dtype=np.int64))
+    return out
 
 
 def _shared(lead: np.ndarray, flat: np.ndarray, off: np.ndarray) -> np.ndarray:
