@@ -19,7 +19,7 @@ from collections.abc import Callable
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from runwise.llm.common import arrow_map
+from runwise.llm.common import arrow_map, text_chunks
 
 ASSIGN = re.compile(r"""(?:password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.IGNORECASE | re.ASCII)
 _ASSIGN_WORDS = ("passw", "secret", "token", "apikey", "api_key")
@@ -29,6 +29,7 @@ CANDIDATE = re.compile(r"[A-Za-z0-9+/_=-]{20,}")
 _LOWER = {c: c + 32 for c in range(65, 91)}
 KINDS = ("assign", "access", "hex", "entropy")
 WINDOW = 20
+CHUNK = 1 << 20
 #: Bits per character that a window must reach, by class of the run.  Of 20,000 simulated uniformly random tokens of 20 characters
 #: 0.5 % of base64, 0.7 % of alnum and 3.0 % of hex ones stay below; of 24 characters 0.1 %, 0.1 % and 0.7 %.
 BOUNDS = {"hex": 3.0, "base64": 3.6, "alnum": 3.6}
@@ -71,9 +72,9 @@ def allowed(run: str, extra: tuple[re.Pattern, ...] = ()) -> bool:
 
 
 def uncovered(text: str, start: int, end: int, base: list[tuple[int, int]]) -> list[tuple[int, int]]:
-    """Stretches of a run, WINDOW characters or more, outside the base spans; one separator beside a span is dropped."""
+    """Stretches of a run, WINDOW characters or more, outside the base spans that meet it (in order); one separator beside a span is dropped."""
     out, at, cut = [], start, False
-    for a, b in sorted((a, b) for a, b in base if a < end and start < b) + [(end, end)]:
+    for a, b in [*base, (end, end)]:
         lo, hi = at, min(a, end)
         lo += cut and lo < hi and text[lo] in "/_=-"
         hi -= a < end and lo < hi and text[hi - 1] in "/_=-"
@@ -83,6 +84,17 @@ def uncovered(text: str, start: int, end: int, base: list[tuple[int, int]]) -> l
     return out
 
 
+def joined(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
+    """Spans in order, overlapping ones as one."""
+    out: list[tuple[int, int]] = []
+    for a, b in sorted(spans):
+        if out and a < out[-1][1]:
+            out[-1] = (out[-1][0], max(b, out[-1][1]))
+        else:
+            out.append((a, b))
+    return out
+
+
 def find_spans(text: str, allow: tuple[re.Pattern, ...] = ()) -> list[tuple[int, int, str]]:
     """All spans of the text as (start, end, kind), by start, then kind."""
     out: list[tuple[int, int, int]] = []
@@ -92,11 +104,16 @@ def find_spans(text: str, allow: tuple[re.Pattern, ...] = ()) -> list[tuple[int,
     if "AKIA" in text:
         out += [(m.start(), 1, m.end()) for m in ACCESS.finditer(text) if m.end() - m.start() >= 18]
     out += [(m.start(), 2, m.end()) for m in HEX.finditer(text)]
-    base = [(a, b) for a, _, b in out]
+    base, k = joined([(a, b) for a, _, b in out]), 0  # runs and spans are swept together, each once
     for m in CANDIDATE.finditer(text):
+        while k < len(base) and base[k][1] <= m.start():
+            k += 1
         if allowed(m[0], allow):
             continue
-        for a, b in uncovered(text, m.start(), m.end(), base):
+        last = k
+        while last < len(base) and base[last][0] < m.end():
+            last += 1
+        for a, b in uncovered(text, m.start(), m.end(), base[k:last]):
             run = text[a:b]
             if (run == m[0] or not allowed(run, allow)) and max_entropy(run) >= BOUNDS[run_class(run)]:
                 out.append((a, 3, b))
@@ -113,13 +130,14 @@ def scan_secrets(docs: DataFrame, allow: tuple[str, ...] = (), finder: Callable
     extra = tuple(re.compile(p) for p in allow)
 
     def work(batch):
-        rows = [finder(t or "", extra) for t in batch.column("text").to_pylist()]
-        counts = [pa.array([sum(k == kind for _, _, k in r) for r in rows], pa.int64()) for kind in KINDS]
-        base = [join_spans([s for s in r if s[2] != "entropy"]) for r in rows]
-        yield pa.RecordBatch.from_arrays(
-            [batch.column("doc_id"), *counts, pa.array(base, pa.string()), pa.array([join_spans(r) for r in rows], pa.string()),
-             pa.array([hashlib.sha256(b.encode()).hexdigest() for b in base], pa.string())],
-            ["doc_id", "n_assign", "n_access", "n_hex", "n_entropy", "base", "spans", "base_sha256"])
+        for lo, hi in text_chunks(batch, "text", CHUNK):
+            rows = [finder(t or "", extra) for t in batch.column("text").slice(lo, hi - lo).to_pylist()]
+            counts = [pa.array([sum(k == kind for _, _, k in r) for r in rows], pa.int64()) for kind in KINDS]
+            base = [join_spans([s for s in r if s[2] != "entropy"]) for r in rows]
+            yield pa.RecordBatch.from_arrays(
+                [batch.column("doc_id").slice(lo, hi - lo), *counts, pa.array(base, pa.string()), pa.array([join_spans(r) for r in rows], pa.string()),
+                 pa.array([hashlib.sha256(b.encode()).hexdigest() for b in base], pa.string())],
+                ["doc_id", "n_assign", "n_access", "n_hex", "n_entropy", "base", "spans", "base_sha256"])
 
     return arrow_map(docs.select("doc_id", "text"), work, "doc_id long, n_assign long, n_access long, n_hex long, n_entropy long, base string, spans string, base_sha256 string")
 
