@@ -19,10 +19,11 @@ from collections.abc import Callable
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from runwise.llm.common import arrow_map
+from runwise.llm.common import arrow_map, text_chunks
 
 BLOCK = 576
 SAMPLE_RATE = 8000
+CHUNK = 1 << 22
 #: Format, magic bytes, their offset within the file.
 MAGIC = [
     ("image/png", b"\x89PNG\r\n\x1a\n", 0), ("image/jpeg", b"\xff\xd8\xff", 0), ("image/gif", b"GIF87a", 0), ("image/gif", b"GIF89a", 0),
@@ -142,7 +143,17 @@ def _gzip(buf: bytes, at: int) -> int | None:
 
 
 def _flac(buf: bytes, at: int) -> int | None:
-    return len(buf) - at if at + 42 <= len(buf) and buf[at + 4] & 0x7F == 0 and int.from_bytes(buf[at + 5:at + 8]) == 34 else None
+    """Metadata blocks by their lengths; frames state no length, so a stream that has any runs to the end of the data."""
+    if at + 42 > len(buf) or buf[at + 4] & 0x7F or int.from_bytes(buf[at + 5:at + 8]) != 34:
+        return None
+    p, last = at + 4, False
+    while not last:
+        if p + 4 > len(buf):
+            return None
+        last = bool(buf[p] & 0x80)
+        p += 4 + int.from_bytes(buf[p + 1:p + 4])
+    sync = p + 2 <= len(buf) and buf[p] == 0xFF and buf[p + 1] & 0xFC == 0xF8
+    return len(buf) - at if sync else (p - at if p <= len(buf) else None)
 
 
 def _ogg(buf: bytes, at: int) -> int | None:
@@ -162,6 +173,10 @@ VALIDATE: dict[str, Callable[[bytes, int], int | None]] = {
     "application/pdf": _pdf, "application/zip": _zip, "application/gzip": _gzip, "image/bmp": _bmp, "audio/flac": _flac, "audio/ogg": _ogg}
 
 
+#: Formats whose end is found by a mark: without one further on, none of them is complete.
+END_MARK = {"application/pdf": b"%%EOF", "application/zip": b"PK\x05\x06"}
+
+
 @functools.cache
 def automaton():
     import ahocorasick
@@ -174,15 +189,34 @@ def automaton():
 
 
 def sniff(buf: bytes) -> list[tuple[int, int, str]]:
-    """(start, length, type) of every complete medium, outermost first; what lies inside one is listed after it."""
-    out = []
+    """(start, length, type) of every complete medium that lies in no other of its kind, outermost first; what lies inside one is listed after it.
+
+    Magic bytes inside a confirmed medium of the same type are part of it, so a format whose end is searched for is validated once a medium
+    or, where no end follows, once a buffer.
+    """
+    out, ends, dead = [], {}, set()
     for end, (kind, n, shift) in automaton().iter(buf.decode("latin-1")):
         at = end - n + 1 - shift
-        if at >= 0 and (size := VALIDATE[kind](buf, at)):
+        if at < ends.get(kind, 0) or kind in dead:
+            continue
+        if kind in END_MARK and buf.find(END_MARK[kind], at) < 0:
+            dead.add(kind)
+        elif size := VALIDATE[kind](buf, at):
             out.append((at, size, kind))
+            ends[kind] = at + size
     return sorted(out, key=lambda x: (x[0], -x[1], x[2]))
 
 
+def outermost(found: list[tuple[int, int, str]]) -> list[tuple[int, int, str]]:
+    """Media that lie in no other carved one; the one that is the whole buffer's own (start 0) is no frame for this."""
+    out, end = [], 0
+    for at, size, kind in found:
+        if at and at >= end:
+            out.append((at, size, kind))
+            end = at + size
+    return out
+
+
 def true_type(found: list[tuple[int, int, str]]) -> str:
     return next((kind for at, _, kind in found if at == 0), "unknown")
 
@@ -206,11 +240,12 @@ def to_media(docs: DataFrame) -> DataFrame:
     """(doc_id, n_bytes, declared, media): each text stored as sound; declared is the writer's claim."""
 
     def work(batch):
-        raw = [(t or "").encode() for t in batch.column("text").to_pylist()]
-        media = [pack_wav(b + b"\xff" * (-len(b) % BLOCK if b else BLOCK)) for b in raw]
-        yield pa.RecordBatch.from_arrays([
-            batch.column("doc_id"), pa.array([len(b) for b in raw], pa.int64()), pa.array(["application/octet-stream"] * len(raw)), pa.array(media, pa.binary())],
-            ["doc_id", "n_bytes", "declared", "media"])
+        for lo, hi in text_chunks(batch, "text", CHUNK):
+            raw = [(t or "").encode() for t in batch.column("text").slice(lo, hi - lo).to_pylist()]
+            media = [pack_wav(b + b"\xff" * (-len(b) % BLOCK if b else BLOCK)) for b in raw]
+            yield pa.RecordBatch.from_arrays([
+                batch.column("doc_id").slice(lo, hi - lo), pa.array([len(b) for b in raw], pa.int64()), pa.array(["application/octet-stream"] * len(raw)), pa.array(media, pa.binary())],
+                ["doc_id", "n_bytes", "declared", "media"])
 
     return arrow_map(docs.select("doc_id", "text"), work, "doc_id long, n_bytes long, declared string, media binary")
 
@@ -219,14 +254,17 @@ def inspect_media(media: DataFrame) -> DataFrame:
     """(doc_id, n_bytes, declared, type, payload, media, embedded) of a media column; embedded lists carved media."""
 
     def work(batch):
-        bufs = [b or b"" for b in batch.column("media").to_pylist()]
-        found = [sniff(b) for b in bufs]
-        inner = [[{"start": a, "length": n, "type": k, "bytes": b[a:a + n]} for a, n, k in f if a > 0] for b, f in zip(bufs, found, strict=True)]
-        yield pa.RecordBatch.from_arrays([
-            batch.column("doc_id"), batch.column("n_bytes"), batch.column("declared"), pa.array([true_type(f) for f in found]),
-            pa.array([read_wav(b) if true_type(f) == "audio/wav" else None for b, f in zip(bufs, found, strict=True)], pa.binary()), batch.column("media"),
-            pa.array(inner, pa.list_(pa.struct([("start", pa.int64()), ("length", pa.int64()), ("type", pa.string()), ("bytes", pa.binary())])))],
-            ["doc_id", "n_bytes", "declared", "type", "payload", "media", "embedded"])
+        for lo, hi in text_chunks(batch, "media", CHUNK):
+            part = batch.slice(lo, hi - lo)
+            bufs = [b or b"" for b in part.column("media").to_pylist()]
+            found = [sniff(b) for b in bufs]
+            kinds = [true_type(f) for f in found]
+            inner = [[{"start": a, "length": n, "type": k, "bytes": b[a:a + n]} for a, n, k in outermost(f)] for b, f in zip(bufs, found, strict=True)]
+            yield pa.RecordBatch.from_arrays([
+                part.column("doc_id"), part.column("n_bytes"), part.column("declared"), pa.array(kinds, pa.string()),
+                pa.array([read_wav(b) if k == "audio/wav" else None for b, k in zip(bufs, kinds, strict=True)], pa.binary()), part.column("media"),
+                pa.array(inner, pa.list_(pa.struct([("start", pa.int64()), ("length", pa.int64()), ("type", pa.string()), ("bytes", pa.binary())])))],
+                ["doc_id", "n_bytes", "declared", "type", "payload", "media", "embedded"])
 
     return arrow_map(media, work, "doc_id long, n_bytes long, declared string, type string, payload binary, media binary, embedded array<struct<start:long,length:long,type:string,bytes:binary>>")
 
