@@ -18,6 +18,7 @@ it is; texts are never cut short; repeated rows give equal results; extra column
 """
 from __future__ import annotations
 
+import heapq
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 
@@ -141,6 +142,43 @@ def _fold_bpe(edge: np.ndarray, length: np.ndarray, scores: np.ndarray) -> np.nd
     return seg
 
 
+#: Longer words are merged one by one over a heap.
+LONG_WORD = 64
+
+
+def _merge_long(chars: np.ndarray, p: Pieces) -> tuple[np.ndarray, np.ndarray]:
+    """Ids and first characters of one word's pieces, as _fold_bpe finds them, in n log n steps: best-scored, then leftmost mergeable neighbours come off a heap."""
+    n = len(chars)
+    seg, after, before = np.ones(n, np.int64), np.arange(1, n + 1), np.arange(-1, n - 1)
+    h = np.zeros((n, p.longest), np.uint64)  # hashes of the substrings at each position, by length
+    for size in range(1, min(p.longest, n) + 1):
+        last = h[:n - size + 1, size - 2] if size > 1 else np.zeros(n, np.uint64)
+        h[:n - size + 1, size - 1] = _step(last, chars[size - 1:])
+    edge = np.where(np.arange(1, p.longest + 1) <= n - np.arange(n)[:, None], p.find(h), -1)
+    heap: list[tuple[float, int, int, int]] = []
+
+    def offer(i: int) -> None:
+        j = int(after[i])
+        if i >= 0 and j < n and seg[i] + seg[j] <= p.longest and (e := edge[i, seg[i] + seg[j] - 1]) >= 0:
+            heapq.heappush(heap, (-p.scores[e], i, int(seg[i]), int(seg[j])))
+
+    for i in range(n - 1):
+        offer(i)
+    while heap:
+        _, i, a, b = heapq.heappop(heap)
+        j = i + a
+        if seg[i] != a or j >= n or seg[j] != b:
+            continue  # one of the two was merged since
+        seg[i], seg[j], after[i] = a + b, 0, after[j]
+        if after[i] < n:
+            before[after[i]] = i
+        offer(i)
+        if before[i] >= 0:
+            offer(int(before[i]))
+    at = np.flatnonzero(seg)
+    return edge[at, seg[at] - 1], chars[at]
+
+
 def _fold_viterbi(edge: np.ndarray, length: np.ndarray, scores: np.ndarray, unknown_score: float) -> np.ndarray:
     """As _fold_bpe, for the best sum of scores; on ties the longer last piece."""
     n, width, longest = edge.shape
@@ -165,10 +203,33 @@ def _fold_viterbi(edge: np.ndarray, length: np.ndarray, scores: np.ndarray, unkn
     return seg
 
 
+def _spelled(rows: np.ndarray, k: int, w: np.ndarray, ids: np.ndarray, first: np.ndarray, p: Pieces) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(words, numbers of ids, ids) of k words: pieces with their words and first characters; ids of -1 become bytes or the unknown piece."""
+    w = w if len(w) == len(ids) else np.zeros(len(ids), np.int64)
+    bad = np.flatnonzero(ids < 0)
+    if len(bad):
+        whole = [p.byte_ids[np.frombuffer(chr(x).encode("utf-8", "surrogatepass"), np.uint8)] for x in first[bad]]
+        whole = [b if (b >= 0).all() else np.array([p.unknown]) for b in whole]
+        reps = np.ones(len(ids), np.int64)
+        reps[bad] = [len(b) for b in whole]
+        at = np.cumsum(reps) - reps
+        w, out = np.repeat(w, reps), np.repeat(ids, reps)
+        for j, b in zip(bad, whole, strict=True):
+            out[at[j]:at[j] + len(b)] = b
+        ids = out
+    return rows, np.bincount(w, minlength=k), ids
+
+
 def encode_words(chars: np.ndarray, start: np.ndarray, length: np.ndarray, p: Pieces) -> tuple[np.ndarray, np.ndarray]:
     """Ids of distinct words end to end, and their offsets; a word is ``chars[start:start + length]``."""
     parts: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
     order = np.argsort(length, kind="stable")
+    if p.kind == "bpe":  # long words one by one
+        short = int(np.searchsorted(length[order], LONG_WORD, "right"))
+        for k in order[short:]:
+            c = chars[start[k]:start[k] + length[k]]
+            parts.append(_spelled(np.array([k]), 1, np.zeros(0, np.int64), *_merge_long(c, p), p))
+        order = order[:short]
     lo = 0
     while lo < len(order):
         width = int(length[order[lo]])
@@ -189,19 +250,7 @@ def encode_words(chars: np.ndarray, start: np.ndarray, length: np.ndarray, p: Pi
             edge[:, :m, size - 1] = np.where(inside[:, size - 1:], found, -1)
         fold = _fold_bpe(edge, length[rows], p.scores) if p.kind == "bpe" else _fold_viterbi(edge, length[rows], p.scores, float(p.scores.min()) - 10)
         w, i = np.nonzero(fold)
-        ids = edge[w, i, fold[w, i] - 1]
-        bad = np.flatnonzero(ids < 0)
-        if len(bad):
-            whole = [p.byte_ids[np.frombuffer(chr(x).encode("utf-8", "surrogatepass"), np.uint8)] for x in c[w[bad], i[bad]]]
-            whole = [b if (b >= 0).all() else np.array([p.unknown]) for b in whole]
-            reps = np.ones(len(ids), np.int64)
-            reps[bad] = [len(b) for b in whole]
-            at = np.cumsum(reps) - reps
-            w, out = np.repeat(w, reps), np.repeat(ids, reps)
-            for k, b in zip(bad, whole, strict=True):
-                out[at[k]:at[k] + len(b)] = b
-            ids = out
-        parts.append((rows, np.bincount(w, minlength=len(rows)), ids))
+        parts.append(_spelled(rows, len(rows), w, edge[w, i, fold[w, i] - 1], c[w, i], p))
         lo = hi
     count = np.zeros(len(length), np.int64)
     for rows, n, _ in parts:
