@@ -4,10 +4,11 @@ Each text becomes a vector of transformed statistics; for every language and sou
 covariance determinant (MCD) location and scatter are found by concentration steps, and a text is
 rejected when its Mahalanobis distance is beyond a chi-square quantile.
 
-The steps are distributed and use every row: one pass maps each row to its distance under the
-current estimate and sums counts and moments by group and distance bin; the bins up to the h-th
-smallest distance give the next estimate.  Start: medians and quartile ranges.  The driver holds
-one small matrix per group.  Groups of fewer than ``least`` rows use the estimate of all rows.
+The steps are distributed and use every row: one pass maps each row to its distances under the
+current estimates and sums counts and moments by group, start and distance bin; the bins up to the h-th
+smallest distance, the last one in part so that exactly the share h is used, give the next estimate.  All STARTS go through the same passes, and
+each group takes the result of least determinant.  The driver holds a few small matrices per group.  An estimate from n rows is
+mixed with that of all rows by n to PRIOR, so small groups lean on the whole table without a switch at some size.
 Scatter has a floor per statistic, so that a statistic that is constant in a group rejects nothing
 by rounding noise.
 
@@ -35,7 +36,11 @@ FEATURES = ["x_len", "x_word", "x_sym", "x_dup", "x_rep"]
 #: Smallest standard deviation of each transformed statistic.  For a share with a centre of 0, 0.1 lets the statistic reject
 #: alone from a share of 0.01 times the chi-square limit, 26 % at level 0.9999; above 0.197 duplicate lines never could.
 FLOORS = np.array([0.5, 0.06, 0.05, 0.1, 0.1])
-BINS = 64
+BINS = 256
+#: First estimates: medians and quartile ranges; mean and covariance of all rows; medians and the floors alone, for the densest part.
+STARTS = 3
+#: Rows that the estimate of the whole table counts for in that of a group.
+PRIOR = 20
 
 
 def _repeat_words(h: np.ndarray, n: int) -> int:
@@ -140,74 +145,96 @@ def _floored(scatter: np.ndarray) -> np.ndarray:
     return ((vecs * np.maximum(vals, 1.0)) @ vecs.T) * np.outer(FLOORS, FLOORS)
 
 
-def _starts(rows: DataFrame) -> dict[str, tuple[np.ndarray, np.ndarray]]:
-    """Medians and quartile ranges by group, of values rounded to 1/100 (so a group is a bounded histogram)."""
+def _starts(rows: DataFrame) -> dict[str, list[tuple[np.ndarray, np.ndarray]]]:
+    """First estimates of each group; medians and quartiles of values rounded to 1/100 (so a group is a bounded histogram)."""
     d = len(FEATURES)
     flat = rows.select("grp", F.posexplode("x").alias("f", "v")).groupBy("grp", "f", F.round("v", 2).alias("v")).agg(F.count(F.lit(1)).alias("n"))
     w = Window.partitionBy("grp", "f")
     cum = flat.withColumn("c", F.sum("n").over(w.orderBy("v"))).withColumn("all", F.sum("n").over(w))
     q = cum.groupBy("grp", "f").agg(*[F.min(F.when(F.col("c") * 4 >= F.col("all") * k, F.col("v"))).alias(f"q{k}") for k in (1, 2, 3)])
-    out: dict[str, tuple[np.ndarray, np.ndarray]] = {}
+    mid: dict[str, tuple[np.ndarray, np.ndarray]] = {}
     for r in q.collect():
-        c, s = out.setdefault(r.grp, (np.zeros(d), np.zeros((d, d))))
+        c, s = mid.setdefault(r.grp, (np.zeros(d), np.zeros((d, d))))
         c[r.f], s[r.f, r.f] = r.q2, ((r.q3 - r.q1) / 1.349) ** 2
-    return {g: (c, _floored(s)) for g, (c, s) in out.items()}
+    far = {g: [(c, np.eye(d) * 1e12)] for g, (c, _) in mid.items()}  # at no distance all rows count, so one step gives mean and covariance
+    whole = _concentrated(rows, far, 1.0)
+    return {g: [(c, _floored(s)), (whole[g][0][0], whole[g][0][1]), (c, np.outer(FLOORS, FLOORS) * np.eye(d))] for g, (c, s) in mid.items()}
 
 
-def mcd(rows: DataFrame, share: float = 0.75, steps: int = 4) -> dict[str, tuple[np.ndarray, np.ndarray]]:
-    """Location and scatter of each group of ``rows`` (grp, x), by concentration steps over all rows."""
+def _concentrated(rows: DataFrame, est: dict[str, list[tuple[np.ndarray, np.ndarray]]], share: float) -> dict[str, list[tuple[np.ndarray, np.ndarray, float]]]:
+    """One concentration step: location, scatter (with its floor) and number of rows of each group and start."""
     d = len(FEATURES)
     upper = np.triu_indices(d)
-    est = _starts(rows)
-    edges = np.concatenate([[0], np.geomspace(0.05, 500, BINS - 1)])
+    size = 1 + d + len(upper[0])
+    edges = np.concatenate([[0], np.geomspace(0.02, 2000, BINS - 1)])
     grow = consistency(share, d)
+    shared = rows.sparkSession.sparkContext.broadcast(est)
+
+    def work(batch):
+        grp = np.array(batch.column("grp").to_pylist(), object)
+        x = np.array(batch.column("x").flatten()).reshape(len(grp), d)
+        out = []
+        for g in dict.fromkeys(grp):
+            xs = x[grp == g]
+            prod = np.hstack([np.ones((len(xs), 1)), xs, xs[:, upper[0]] * xs[:, upper[1]]])
+            for k, (c, s) in enumerate(shared.value[g]):
+                b = np.searchsorted(edges, _distance(xs, c, s), "right") - 1
+                order = np.argsort(b, kind="stable")
+                cut = np.flatnonzero(np.diff(b[order], prepend=-1))
+                out += [(g, k, int(b[order[i]]), m.tolist()) for i, m in zip(cut, np.add.reduceat(prod[order], cut), strict=True)]
+        yield pa.RecordBatch.from_arrays([
+            pa.array([o[0] for o in out]), pa.array([o[1] for o in out], pa.int32()), pa.array([o[2] for o in out], pa.int32()), pa.array([o[3] for o in out], pa.list_(pa.float64()))], ["grp", "start", "bin", "m"])
+
+    sums = arrow_map(rows.select("grp", "x"), work, "grp string, start int, bin int, m array<double>").groupBy("grp", "start", "bin").agg(
+        *[F.sum(F.col("m")[i]).alias(f"m{i}") for i in range(size)]).collect()
+    shared.unpersist()
+    by: dict[tuple[str, int], list] = {}
+    for r in sums:
+        by.setdefault((r.grp, r.start), []).append((r.bin, np.array(r[3:], float)))
+    out: dict[str, list] = {g: [None] * len(e) for g, e in est.items()}
+    for (g, k), bins in by.items():
+        bins.sort(key=lambda b: b[0])
+        total = sum(m[0] for _, m in bins)
+        left, acc = share * total, np.zeros(size)
+        for _, m in bins:
+            part = min(1.0, left / m[0])
+            acc, left = acc + part * m, left - part * m[0]
+            if left <= 0:
+                break
+        c = acc[1:1 + d] / acc[0]
+        s = np.zeros((d, d))
+        s[upper] = acc[1 + d:] / acc[0]
+        s = s + np.triu(s, 1).T - np.outer(c, c)
+        out[g][k] = (np.round(c, 9), np.round(_floored(s * grow), 9), total)
+    return out
+
+
+def mcd(rows: DataFrame, share: float = 0.75, steps: int = 4) -> dict[str, tuple[np.ndarray, np.ndarray, float]]:
+    """Location, scatter and number of rows of each group of ``rows`` (grp, x): of all starts the one of least determinant."""
+    est = _starts(rows)
     for _ in range(steps):
-        shared = rows.sparkSession.sparkContext.broadcast(est)
-
-        def work(batch, shared=shared):
-            grp = np.array(batch.column("grp").to_pylist(), object)
-            x = np.array(batch.column("x").flatten()).reshape(len(grp), d)
-            out = []
-            for g in dict.fromkeys(grp):
-                xs = x[grp == g]
-                b = np.searchsorted(edges, _distance(xs, *shared.value[g]), "right") - 1
-                prod = np.hstack([np.ones((len(xs), 1)), xs, xs[:, upper[0]] * xs[:, upper[1]]])
-                for k in np.unique(b):
-                    out.append((g, int(k), prod[b == k].sum(0)))
-            yield pa.RecordBatch.from_arrays([
-                pa.array([o[0] for o in out]), pa.array([o[1] for o in out], pa.int32()), pa.array([o[2].tolist() for o in out], pa.list_(pa.float64()))], ["grp", "bin", "m"])
-
-        size = 1 + d + len(upper[0])
-        sums = arrow_map(rows.select("grp", "x"), work, "grp string, bin int, m array<double>").groupBy("grp", "bin").agg(
-            *[F.sum(F.col("m")[i]).alias(f"m{i}") for i in range(size)]).collect()
-        by: dict[str, list] = {}
-        for r in sums:
-            by.setdefault(r.grp, []).append((r.bin, np.array(r[2:], float)))
-        for g, bins in by.items():
-            bins.sort(key=lambda b: b[0])
-            total, acc = sum(m[0] for _, m in bins), np.zeros(size)
-            for _, m in bins:
-                acc = acc + m
-                if acc[0] >= share * total:
-                    break
-            c = acc[1:1 + d] / acc[0]
-            s = np.zeros((d, d))
-            s[upper] = acc[1 + d:] / acc[0]
-            s = s + np.triu(s, 1).T - np.outer(c, c)
-            est[g] = (np.round(c, 9), np.round(_floored(s * (grow if acc[0] < total else 1.0)), 9))
-    return est
-
-
-def judge(docs: DataFrame, share: float = 0.75, level: float = 0.9999, least: int = 40) -> DataFrame:
+        done = _concentrated(rows, est, share)
+        est = {g: [e[:2] for e in done[g]] for g in est}
+    return {g: min(e, key=lambda v: round(float(np.linalg.slogdet(v[1])[1]), 6)) for g, e in done.items()} if est else {}
+
+
+def leaned(own: tuple[np.ndarray, np.ndarray, float], whole: tuple[np.ndarray, np.ndarray, float]) -> tuple[np.ndarray, np.ndarray]:
+    """Location and scatter of the mixture of a group's estimate, by its rows, and the whole table's, by PRIOR."""
+    w = own[2] / (own[2] + PRIOR)
+    apart = own[0] - whole[0]
+    return w * own[0] + (1 - w) * whole[0], w * own[1] + (1 - w) * whole[1] + w * (1 - w) * np.outer(apart, apart)
+
+
+def judge(docs: DataFrame, share: float = 0.75, level: float = 0.9999) -> DataFrame:
     """(doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, distance, kept)."""
     stats = materialize(transformed(text_statistics(docs)), "q-stats")
     failed = (F.col("n_words") < 20) | (F.col("n_repeat_words") * 100 > F.col("n_words") * 30)
     own = F.to_json(F.struct(F.array("lang", "source").alias("g")))
     good = stats.where(~failed).select(own.alias("grp"), "x")
     both = good.unionByName(good.select(F.lit("all").alias("grp"), "x"))
-    sizes = {r.grp: r["count"] for r in good.groupBy("grp").count().collect()}
-    small = [g for g, n in sizes.items() if n < least]
-    est = mcd(both.where(~F.col("grp").isin(small)) if small else both, share)
+    found = mcd(both, share)
+    whole = found.pop("all", None)
+    est = {"all": whole[:2]} | {g: leaned(e, whole) for g, e in found.items()} if whole else {}
     shared = docs.sparkSession.sparkContext.broadcast(est)
     names = ["doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]
 
