@@ -491,6 +491,80 @@ def test_line_dedup_of_repeated_and_null_ids(spark):
     assert got == sorted((i or 0, t or "", keep(i, t)) for i, t in rows)
 
 
+def best_license_by_force(text):
+    """License and cosine of the nearest template."""
+    weights, idf, unknown = licenses.template_weights()
+    x = {w: c * idf.get(w, unknown) for w, c in Counter(licenses.tokens(text)).items()}
+    norm, dots = math.sqrt(sum(v * v for v in x.values())), defaultdict(float)
+    for k, name, w, v in weights:
+        if w in x:
+            dots[k, name] += x[w] * v
+    return max(((round(v / norm, 9), name) for (_, name), v in dots.items()), key=lambda t: (t[0], [-ord(c) for c in t[1]]), default=(0.0, None))
+
+
+def licenses_by_force(rows):
+    """(license, origin, inherited_from) of (doc_id, text, path) rows with distinct ids."""
+    strip = lambda x: re.sub(r"^[\s#/*;%!<>|-]+|[\s*/#|>-]+$", "", x)
+    trigger, own, dirs = re.compile(licenses.TRIGGER), {}, defaultdict(list)
+    for i, t, p in rows:
+        found, is_file = [], False
+        if t and trigger.search(t):
+            lines = [strip(x) for x in t.split("\n") if x.strip(" ")]
+            units = [("file", t)] + [("opening" if k <= 2 else "header", "\n".join(lines[k:k + n])) for k, x in enumerate(lines) if trigger.search(x) for n in licenses.BLOCKS]
+            for kind, u in units:
+                score, name = best_license_by_force(u)
+                if score >= 0.6:
+                    found.append((-score, name))
+                    is_file |= kind == "file" or (kind == "opening" and bool(p) and bool(re.search(licenses.FILE_NAMES, p.rsplit("/", 1)[-1].lower())))
+            for m in re.findall(licenses.IDENTIFIER, t):
+                found += [(-1.0, x) for x in licenses.IDENTIFIERS if m.lower().startswith(x.lower())][:1]
+        if found:
+            own[i] = (min(found)[1], "file" if is_file else "header", None)
+            if is_file and p is not None:
+                dirs[p.rsplit("/", 1)[0] if "/" in p else ""].append(min(found))
+    out = {}
+    for i, _, p in rows:
+        out[i] = own.get(i, (None, "none", None))
+        if i not in own and p is not None:
+            at = p.rsplit("/", 1)[0] if "/" in p else ""
+            parts = at.split("/") if at else []
+            for k in range(len(parts), -1, -1):
+                if (d := "/".join(parts[:k])) in dirs:
+                    out[i] = (min(dirs[d])[1], "inherited", d)
+                    break
+    return out
+
+
+def _wrapped(text, mark="", width=70):
+    lines, cur = [], ""
+    for w in text.split():
+        if len(cur) + len(w) > width:
+            lines.append(mark + cur.strip())
+            cur = ""
+        cur += " " + w
+    return "\n".join([*lines, mark + cur.strip()])
+
+
+def test_license_tree(spark, texts):
+    """Whole licence texts, wrapped and with comment marks, identifier lines, files of many pages known by their openings, and a tree."""
+    full = {}
+    for name, t in licenses.TEMPLATES:
+        if len(t) > len(full.get(name, "")):
+            full[name] = t
+    pages = "\n".join(f"Section {k} about things that no template says, in words of its own kind {k * 7}" for k in range(300))
+    gpl = next(t for n, t in licenses.TEMPLATES if n == "GPL-3.0" and "Preamble" in t)
+    rows = [(1, _wrapped(full["MIT"]), "a/LICENSE"), (2, "plain text", "a/b/c/x.py"), (3, _wrapped(full["BSD-3-Clause"], "# ") + "\n\nimport os\n" + "x = 1\n" * 400, "a/b/y.py"), (4, _wrapped(gpl) + "\n" + pages, "g/COPYING"),
+            (5, "code", "g/h/i/z.c"), (6, "// SPDX-License-Identifier: Apache-2.0\nint x;", "g/h/w.c"), (7, _wrapped(full["ISC"], " * "), "i/isc.txt"), (8, None, "i/j/k"), (9, "", "top"), (10, _wrapped(full["Unlicense"]), "UNLICENSE"), (11, "p", "q/r/s"),
+            (12, _wrapped(gpl) + "\n" + pages, "n/essay.txt"), (13, "p", "n/o"), (14, "SPDX-License-Identifier: LGPL-3.0-or-later", None), (15, "p", None)]
+    got = {r.doc_id: (r.license, r.origin, r.inherited_from) for r in licenses.scan_licenses(spark.createDataFrame(rows, "doc_id long, text string, path string"), F.col("path")).collect()}
+    assert got == licenses_by_force(rows)
+    assert [got[i][:2] for i in (1, 3, 4, 6, 7, 10, 14)] == [("MIT", "file"), ("BSD-3-Clause", "header"), ("GPL-3.0", "file"), ("Apache-2.0", "header"), ("ISC", "file"), ("Unlicense", "file"), ("LGPL-3.0", "header")]
+    assert got[2] == ("MIT", "inherited", "a") and got[5] == ("GPL-3.0", "inherited", "g") and got[8] == ("ISC", "inherited", "i") and got[11] == ("Unlicense", "inherited", "") and got[15] == (None, "none", None)
+    rows = [(i, t, f"d{i % 7}/e{i % 3}/{i}") for i, t in texts.items()] + [(-1, _wrapped(full["MIT"]), "d2/LICENSE"), (-2, _wrapped(full["ISC"]), "d4/e1/LICENSE")]
+    got = {r.doc_id: (r.license, r.origin, r.inherited_from) for r in licenses.scan_licenses(spark.createDataFrame(rows, "doc_id long, text string, path string"), F.col("path")).collect()}
+    assert got == licenses_by_force(rows) and sum(v[1] == "inherited" for v in got.values()) > 20
+
+
 def test_licenses(spark, docs, none):
     rows = [(1, "Licensed under the Apache License, Version 2.0.", "a/LICENSE"), (2, "plain text", "a/b/c/x"), (3, "plain", "z/x"), (4, "long text here\nReleased under the MIT License.\n" + "many other words " * 20, "a/b/y"), (5, None, "a/q"), (6, "plain", None),
             (7, "This work is licensed under the GNU General Public License, version 3.", "a/b/COPYING")]
