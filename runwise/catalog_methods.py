@@ -336,11 +336,11 @@ for _w in ("low", "high"):
 
 def _uniform_sql(cards):
     v = ", ".join(f"({k + 1}, {c}, {math.prod(cards[:k + 1])}::BIGINT)" for k, c in enumerate(cards))
-    return f"SELECT k, c::BIGINT AS c, m AS max_chunks, round(e)::BIGINT AS exp_chunks, 2 * m + c - 2 AS max_runs, round(2 * e + c - 2)::BIGINT AS exp_runs FROM (SELECT k, c, m, m * (1 - pow(1 - 1.0::DOUBLE / m, 1000000)) AS e FROM (VALUES {v}) t(k, c, m))"
+    return f"SELECT k, c::BIGINT AS c, m AS max_chunks, round(e)::BIGINT AS exp_chunks, 2 * m + c - 2 AS max_runs, round(2 * e + c - 2)::BIGINT AS exp_runs FROM (SELECT k, c, m, m * (1 - CASE WHEN m < 1000 THEN pow(1 - 1.0::DOUBLE / m, 1000000) ELSE exp(-1e6 * (x + x * x / 2 + x * x * x / 3 + x * x * x * x / 4)) END) AS e FROM (SELECT *, 1.0::DOUBLE / m AS x FROM (VALUES {v}) t(k, c, m)))"
 
 
-add("table1_expected", lambda s, d: W.uniform_expected(s, W.CARDS, 1e6))
-add("table2_expected", lambda s, d: W.uniform_expected(s, W.CARDS[::-1], 1e6))
+add("table1_expected", lambda s, d: W.uniform_expected(s, W.CARDS, 1e6), _uniform_sql(W.CARDS))
+add("table2_expected", lambda s, d: W.uniform_expected(s, W.CARDS[::-1], 1e6), _uniform_sql(W.CARDS[::-1]))
 add("accidental_lineitem", lambda s, d: C.count_frame(lineitem(s, d), HIGH).where("k > 3").select("column", "t_k", "chunks", F.round(F.col("merges") / F.col("t_k"), 9).alias("share")),
     f"SELECT \"column\", t_k, chunks, round(merges / t_k, 9) AS share FROM ({S.chunk_counts('lineitem', HIGH)}) WHERE k > 3")
 for _z in W.ZS:
@@ -367,13 +367,27 @@ def _table3_summary(s, d):
 
 
 add("table3_summary", _table3_summary)
-add("table3_predicted", lambda s, d: s.createDataFrame([(z, round(W.table3_total(z, "low") / 1e3), round(W.table3_total(z, "high") / 1e3)) for z in W.ZS], "z double, low_first long, high_first long"))
+add("table3_observed", lambda s, d: W.derived_totals(s, events(s, d), [(z, o, [(c, z) for c in W.CARDS], ids) for z in W.ZS for o, ids in (("low", range(1, 7)), ("high", range(6, 0, -1)))], "z double, ord string, observed long"),
+    " UNION ALL ".join(f"SELECT {z}::DOUBLE AS z, '{o}' AS ord, runs AS observed FROM ({S.total_runs('(' + synth.derived_sql('events', 'event_id', [(c, z) for c in W.CARDS]) + ')', [f'c{i}' for i in ids], [W.CARDS[i - 1] for i in ids])})" for z in W.ZS for o, ids in (("low", range(1, 7)), ("high", range(6, 0, -1)))))
+add("table4_observed", lambda s, d: W.derived_totals(s, events(s, d), [(c, o, [(c, z) for z in W.ZS], ids) for c in W.CARDS for o, ids in (("lowskew", range(1, 5)), ("highskew", range(4, 0, -1)))], "c int, ord string, observed long"),
+    " UNION ALL ".join(f"SELECT {c} AS c, '{o}' AS ord, runs AS observed FROM ({S.total_runs('(' + synth.derived_sql('events', 'event_id', [(c, z) for z in W.ZS]) + ')', [f'c{i}' for i in ids], [c] * 4)})" for c in W.CARDS for o, ids in (("lowskew", range(1, 5)), ("highskew", range(4, 0, -1)))))
+# the experiments at the published numbers of rows, on generated tables, beside the published observations (thousands of runs)
+add("generated_table1", lambda s, d: W.generated_uniform(s, W.CARDS, "low"))
+add("generated_table2", lambda s, d: W.generated_uniform(s, W.CARDS[::-1], "high"))
+for _z in W.ZS:
+    add(f"generated_table3_z{str(_z).replace('.', '_')}", lambda s, d, z=_z: W.generated_same_skew(s, z))
+for _c in W.CARDS:
+    add(f"generated_table4_c{_c}", lambda s, d, c=_c: W.generated_same_cardinality(s, c))
+# fixed values: the printed predictions in thousands (56,281 in print, from counts rounded before they are summed)
+add("table3_predicted", lambda s, d: s.createDataFrame([(z, round(W.table3_total(z, "low") / 1e3), round(W.table3_total(z, "high") / 1e3)) for z in W.ZS], "z double, low_first long, high_first long"),
+    "SELECT z::DOUBLE AS z, l::BIGINT AS low_first, h::BIGINT AS high_first FROM (VALUES (0, 38559, 56282), (0.5, 38506, 55904), (1, 25254, 35629), (2, 2065, 2557)) t(z, l, h)")
 for _c in W.CARDS:
     for _o, _zs in (("lowskew", [1, 2, 3, 4]), ("highskew", [4, 3, 2, 1])):
         _specs, _cols = [(_c, z) for z in W.ZS], [f"c{i}" for i in _zs]
         add(f"table4_zipf_c{_c}_{_o}", lambda s, d, sp=_specs, c=_cols: C.count_frame(synth.derived(events(s, d), "event_id", sp), c),
             S.chunk_counts(f"({synth.derived_sql('events', 'event_id', _specs)})", _cols))
-add("table4_predicted", lambda s, d: s.createDataFrame([(c, round(W.table4_total(c, "lowskew") / 1e3), round(W.table4_total(c, "highskew") / 1e3)) for c in W.CARDS], "c int, low_skew_first long, high_skew_first long"))
+add("table4_predicted", lambda s, d: s.createDataFrame([(c, round(W.table4_total(c, "lowskew") / 1e3), round(W.table4_total(c, "highskew") / 1e3)) for c in W.CARDS], "c int, low_skew_first long, high_skew_first long"),
+    "SELECT c::INTEGER AS c, l::BIGINT AS low_skew_first, h::BIGINT AS high_skew_first FROM (VALUES (10, 22, 22), (20, 326, 326), (40, 1864, 1860), (60, 3767, 3638), (80, 6016, 5472), (100, 8706, 7353)) t(c, l, h)")
 
 
 def _table4_summary(s, d):

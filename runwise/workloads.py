@@ -11,6 +11,7 @@ from runwise.operators import chunks as C
 from runwise.plans import estimate as E
 from runwise.plans import order as O
 from runwise.plans.stats import ColumnStats, from_frame, uniform, zipf_column
+from runwise.sources import synth
 from runwise.sources.io import table
 
 LINEITEM = ["l_linestatus", "l_returnflag", "l_linenumber", "l_tax", "l_discount", "l_quantity"]
@@ -78,6 +79,66 @@ def table4_total(c: int, order: str, n: float = 1e7) -> float:
     return E.total_runs(same_cardinality(c, order), n, "common_bounded")
 
 
+#: Runs observed in print, in thousands, by exponent (low and high cardinality first) and by cardinality (low and high skew first).
+PRINTED_SAME_SKEW = {0.0: (38382, 53545), 0.5: (35266, 48988), 1.0: (22328, 29523), 2.0: (1639, 1892)}
+PRINTED_SAME_CARDINALITY = {10: (22, 22), 20: (301, 301), 40: (1636, 1622), 60: (3335, 3173), 80: (5274, 4776), 100: (7274, 6331)}
+#: Runs observed in print by column of the uniform tables, low and high cardinality first.
+PRINTED_UNIFORM = {"low": (28, 418, 16038, 841142, 1966758, 1980078), "high": (298, 16078, 840584, 1934192, 1898906, 1800250)}
+
+
+def _per_column(spark: SparkSession, tuples: DataFrame, n: int, tables: list[tuple[str, list[ColumnStats], str, tuple | None]]) -> DataFrame:
+    """Predicted, corrected and measured runs of each column of a generated table, for each order (name, columns, method, printed by column)."""
+    out = []
+    for name, stats, method, printed in tables:
+        cols = [x.name for x in stats]
+        got = observed(tuples.select(*cols), cols, [x.domain for x in stats])
+        plain, fixed = E.estimate(stats, n, method), E.estimate(stats, n, "independent_hist", "boundary")
+        for k, (x, p, f) in enumerate(zip(stats, plain, fixed, strict=True)):
+            out.append((name, k + 1, x.name, x.domain, float(p.runs), float(f.runs), got["runs"][k], printed[k] if printed else None))
+    return spark.createDataFrame(out, "ord string, k int, column string, c int, predicted double, corrected double, observed long, printed long")
+
+
+def _generated(spark: SparkSession, n: int, specs: list[tuple[int, float]]) -> DataFrame:
+    parts = max(8, spark.sparkContext.defaultParallelism * 2)
+    return C.distinct_tuples(synth.zipf_table(spark, n, specs, partitions=parts), [f"c{i + 1}" for i in range(len(specs))])
+
+
+def generated_uniform(spark: SparkSession, cards: list[int], order: str, n: int = 1_000_000) -> DataFrame:
+    """The uniform tables at their published size."""
+    return _per_column(spark, _generated(spark, n, [(c, 0.0) for c in CARDS]), n, [(order, same_skew(0.0, order), "uniform", PRINTED_UNIFORM[order])])
+
+
+def _with_total(df: DataFrame, printed: dict[str, int]) -> DataFrame:
+    """A row per column, and k = 0 with the totals beside the printed ones (thousands)."""
+    total = df.groupBy("ord").agg(F.lit(0).alias("k"), F.lit("total").alias("column"), F.sum("c").cast("int").alias("c"), *[F.sum(x).alias(x) for x in ("predicted", "corrected", "observed")])
+    shown = F.coalesce(*[F.when(F.col("ord") == o, F.lit(v * 1000)) for o, v in printed.items()]).cast("long")
+    return df.unionByName(total.withColumn("printed", shown))
+
+
+def generated_same_skew(spark: SparkSession, z: float, n: int = 10_000_000) -> DataFrame:
+    """Six columns of one exponent at the published size, by column and in total, in both orders of cardinality."""
+    method = "uniform" if z == 0 else "zipf_product_spectrum"
+    df = _per_column(spark, _generated(spark, n, [(c, z) for c in CARDS]), n, [(o, same_skew(z, o), method, None) for o in ("low", "high")])
+    return _with_total(df, dict(zip(("low", "high"), PRINTED_SAME_SKEW[z], strict=True)))
+
+
+def generated_same_cardinality(spark: SparkSession, c: int, n: int = 10_000_000) -> DataFrame:
+    """Four columns of one cardinality at the published size, by column and in total, in both orders of skew."""
+    df = _per_column(spark, _generated(spark, n, [(c, z) for z in ZS]), n, [(o, same_cardinality(c, o), "common_bounded", None) for o in ("lowskew", "highskew")])
+    return _with_total(df, dict(zip(("lowskew", "highskew"), PRINTED_SAME_CARDINALITY[c], strict=True)))
+
+
+def derived_totals(spark: SparkSession, rows: DataFrame, tables: list[tuple], schema: str) -> DataFrame:
+    """(key, ord, observed): measured total runs of derived tables; tables of the same columns share their distinct tuples."""
+    out, held = [], {}
+    for key, name, specs, ids in tables:
+        if key not in held:
+            held[key] = C.distinct_tuples(synth.derived(rows, "event_id", specs), [f"c{i + 1}" for i in range(len(specs))])
+        cols = [f"c{i}" for i in ids]
+        out.append((key, name, observed(held[key].select(*cols), cols, [specs[i - 1][0] for i in ids])["total"]))
+    return spark.createDataFrame(out, schema)
+
+
 def observed(df: DataFrame, cols: list[str], domains: list[int]) -> dict:
     """Measured chunks by column and total runs over whole domains."""
     got = C.virtual(df, cols)

@@ -121,3 +121,28 @@ def test_zipf_fit_needs_no_list_of_values(spark):
     df = spark.createDataFrame([(f"v{j}", c) for j, c in enumerate(counts)], "v string, c int").select("v", F.explode(F.array_repeat("v", F.col("c"))).alias("a")).select("a")
     assert profile.zipf_mle(df, "a", block=7) == pytest.approx(fit_mle(np.array(counts, float)), abs=1e-9)
     assert profile.zipf_mle(df.limit(0), "a") == 0.0
+
+
+def test_generated_codes_follow_the_thresholds(spark):
+    """Lookups by cell against a search of all thresholds, with none, few and many of them in a cell."""
+    import numpy as np
+    from pyspark.sql import functions as F
+
+    from runwise.sources import synth
+
+    specs = [(7, 0.0), (100, 2.0), (9000, 1.0)]
+    got = synth.zipf_table(spark, 5000, specs).toPandas().sort_values("id")
+    draws = spark.range(5000).select("id", *[F.xxhash64("id", F.lit(1), F.lit(i)).bitwiseAND(F.lit(synth.SPACE - 1)).alias(f"u{i}") for i in range(3)]).toPandas().sort_values("id")
+    for i, (c, z) in enumerate(specs):
+        assert (np.searchsorted(synth.thresholds(c, z), draws[f"u{i}"].to_numpy(), "right") + 1 == got[f"c{i + 1}"].to_numpy()).all()
+
+
+def test_uniform_tables_at_published_size(spark):
+    """1,000,000 rows: measured runs within 1 % of the printed ones, and the corrected prediction closer than the plain one."""
+    import __spark_entry__ as entry
+
+    for name in ("generated_table1", "generated_table2"):
+        rows = entry.queries()[name](spark, "").collect()
+        assert all(abs(r.observed - r.printed) <= 0.01 * r.printed for r in rows)
+        last = max(rows, key=lambda r: r.k)
+        assert abs(last.corrected - last.printed) < abs(last.predicted - last.printed) / 5
