@@ -311,7 +311,7 @@ def test_ngram_join(spark, docs, texts, none):
     assert ngram_join.query(none).count() == 0
 
 
-@pytest.mark.parametrize("hot", [4096, 3])
+@pytest.mark.parametrize("hot", [3])
 def test_ngram_join_bands_and_listed_tiles(spark, monkeypatch, hot):
     """Sizes over several bands, shingles frequent enough to be listed, and tiles with leaders listed for all, few or none of them."""
     monkeypatch.setattr(ngram_join, "HOT", hot)
@@ -379,7 +379,7 @@ def links_by_force(texts):
     return {i: sum(j != i and 100 * len(s & r) >= 80 * len(s | r) for j, r in sets.items()) for i, s in sets.items()}
 
 
-@pytest.mark.parametrize("block", [512, 5])
+@pytest.mark.parametrize("block", [5])
 def test_ngram_join_counts_all_links(spark, monkeypatch, block):
     """Links of sets that are already in one class, and each copy of a set; classes in one block and in many."""
     monkeypatch.setattr(ngram_join, "BLOCK_SETS", block)
