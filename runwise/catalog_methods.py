@@ -482,11 +482,25 @@ def _dp_orders(s, d):
     return s.createDataFrame([(",".join(spec.columns),)], "columns string")
 
 
-add("order_dp_orders", _dp_orders, "SELECT 'o_orderstatus,o_orderpriority' AS columns")
+add("order_dp_orders", _dp_orders,
+    "WITH a AS (SELECT count(*)::DOUBLE AS w FROM orders GROUP BY o_orderstatus), b AS (SELECT count(*)::DOUBLE AS w FROM orders GROUP BY o_orderpriority), n AS (SELECT count(*)::DOUBLE AS n FROM orders), "
+    "one AS (SELECT 'o_orderstatus,o_orderpriority' AS columns, sum(1 - pow(1 - w / n, n)) AS t1 FROM a, n UNION ALL SELECT 'o_orderpriority,o_orderstatus', sum(1 - pow(1 - w / n, n)) FROM b, n), "
+    "two AS (SELECT sum(1 - pow(1 - a.w / n * b.w / n, n)) AS t2 FROM a, b, n), c AS (SELECT (SELECT count(*) FROM a) + (SELECT count(*) FROM b) AS c) "
+    "SELECT columns FROM one, two, c ORDER BY 2 * (t1 + t2) + c - 4, columns LIMIT 1")
 add("order_mixed_rule_vs_best", lambda s, d: s.createDataFrame([(x, ",".join((o := O.choose([W.zipf_column(f"c{c}z{z}", c, z) for c, z in _MIXED], 1e6, x)).columns), o.predicted_runs) for x in ("cardinality_then_skew", "estimate_greedy", "estimate_optimal")], "strategy string, columns string, predicted_runs double"))
+
+
+def _tuple_order_sql(src, cols):
+    """Every order of the columns by its sum of 2 T_k + C_k - 2; the least, then the one nearest to the order given."""
+    def distinct(of):
+        return f"(SELECT count(*) FROM (SELECT DISTINCT {', '.join(of)} FROM {src}))"
+
+    each = [f"SELECT {i} AS place, '{','.join(o)}' AS columns, ({' + '.join(f'2 * {distinct(o[:k + 1])} + {distinct(o[k:k + 1])} - 2' for k in range(len(o)))})::BIGINT AS runs_bound" for i, o in enumerate(itertools.permutations(cols))]
+    return f"SELECT columns, runs_bound FROM ({' UNION ALL '.join(each)}) ORDER BY runs_bound, place LIMIT 1"
+
+
 add("order_correlation_aware", lambda s, d: s.createDataFrame([(",".join((r := O.best_by_measured_tuples(table(s, d, "part"), ["p_type", "p_brand", "p_size"]))[0]), int(r[1]))], "columns string, runs_bound long"),
-    "WITH t AS (SELECT count(DISTINCT p_type) a, count(DISTINCT p_brand) b, count(DISTINCT p_size) c, (SELECT count(*) FROM (SELECT DISTINCT p_type, p_brand FROM part)) ab, (SELECT count(*) FROM (SELECT DISTINCT p_type, p_brand, p_size FROM part)) abc FROM part) "
-    "SELECT 'p_type,p_brand,p_size' AS columns, (2 * (a + ab + abc) + a + b + c - 6)::BIGINT AS runs_bound FROM t")
+    _tuple_order_sql("part", ["p_type", "p_brand", "p_size"]))
 add("natural_order_chunks", lambda s, d: C.count_frame(events(s, d).select("event_id", "event_type"), ["event_id", "event_type"], "rows").where("k = 2").select("column", "chunks"),
     "SELECT 'event_type' AS \"column\", (count(*) FILTER (p IS NULL OR p <> event_type))::BIGINT AS chunks FROM (SELECT event_type, lag(event_type) OVER (ORDER BY event_id) AS p FROM events)")
 
