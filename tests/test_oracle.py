@@ -7,7 +7,7 @@ import __spark_entry__ as entry
 D = "/root/testdata/sf0.001"
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 NAMES = ["table1_lineitem_low_first", "table2_lineitem_high_first", "eq2_enumeration", "eq5_bounded", "boundary_correction", "collision_correction", "accidental_chunks", "reflected_order_chunks",
-         "size_word_aligned", "size_container", "index_and_or", "rare_multiplicity", "eq6_common_z", "fig3_zipf_vs_cardinality", "order_exhaustive_part", "table3_zipf_z1_0_high", "asof_event_order", "stream_arrival_runs", "bit_functions", "eq4_zipf_single", "fig1_bitmap_matrix", "fig2_chunks_a", "fig2_chunks_b", "fig4_zipf_vs_skew", "math_estimate_terms", "stream_sessions"]
+         "size_word_aligned", "size_container", "index_and_or", "rare_multiplicity", "eq6_common_z", "fig3_zipf_vs_cardinality", "order_exhaustive_part", "table3_zipf_z1_0_high", "asof_event_order", "stream_arrival_runs", "bit_functions", "eq4_zipf_single", "fig1_bitmap_matrix", "fig2_chunks_a", "fig2_chunks_b", "fig4_zipf_vs_skew", "math_estimate_terms", "mu_series", "stream_sessions"]
 
 
 def rows(records):
