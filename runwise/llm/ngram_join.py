@@ -12,7 +12,9 @@
    intersection of the sorted arrays.  Leaders travel once, their partners stream past them.
 4. Jaccard distance is a metric.  With d(x) the exact distance of x to its tile's leader, x and y
    link only if |d(x) - d(y)| <= 1 - t; sets that both link to the leader are in one class already.
-   Pairs of a tile that this rule leaves open, and whose sets are in different classes so far, are then
+   Tiles where this rule leaves many pairs open get new leaders, round by round, drawn from the classes so far: sets that link
+   in numbers, though not with the first leader, come into one class, whose pairs need no comparison.
+   Pairs of a tile that are still open, and whose sets are in different classes so far, are then
    compared too, so no link that joins two classes is lost.
 5. Classes are the connected components, by distributed min-label propagation that hooks roots.
 6. Links are counted inside each class over all its pairs of sets, by exact bit columns of their shingles; a link with a
@@ -27,12 +29,13 @@ class, or null; extra columns are ignored.
 """
 from __future__ import annotations
 
+import functools
 import itertools
 from collections.abc import Callable
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from runwise.llm import vec
@@ -472,6 +475,55 @@ def components(nodes: DataFrame, edges: DataFrame, start: DataFrame | None = Non
             return label
 
 
+#: Leaders that a tile gets in a later round, about, from all its sets and from its classes; such rounds at most; a leader that
+#: faces no more than FACED sets is left to the pairs.
+BY_SET, BY_CLASS, ROUNDS, FACED = 16, 4, 6, 64
+
+
+def can_link(percent: int) -> tuple[Column, Column]:
+    """Whether rows x and y of a tile can link, by size and place, and by their distances to the tile's first leader."""
+    t = percent / 100
+    sizes = (F.col("x.size") * 100 >= F.col("y.size") * percent) & (F.col("y.size") * 100 >= F.col("x.size") * percent)
+    ahead = F.least(F.col("x.size") - F.col("x.pos"), F.col("y.size") - F.col("y.pos"))  # shingles from here on
+    place = (100 + percent) * ahead >= percent * (F.col("x.size") + F.col("y.size"))
+    apart = F.coalesce(F.abs(F.col("x.j") - F.col("y.j")) <= 1 - t + 1e-9, F.lit(True))
+    return sizes & place, apart
+
+
+def split_tiles(member: DataFrame) -> DataFrame:
+    """Rows (h, band, label, guest, ...) of the tiles with sets of two classes, one of them at home."""
+    split = member.groupBy("h", "band").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.min("guest").alias("guests")).where("lo < hi and not guests").select("h", "band")
+    return member.join(split, ["h", "band"], "left_semi")
+
+
+def led_pairs(member: DataFrame, percent: int, turn: int) -> DataFrame | None:
+    """(a, na, b, nb): sets b of other classes that new leaders a of their tiles can link with, where a leader faces over FACED of them.
+
+    None once the pairs that are open in the tiles, by the share that the leaders have of them, are no more than the tiles' rows.
+
+    Leaders are drawn by a hash of the set, some evenly (most are of large classes, and show which other sets belong there), some evenly
+    by class (which find classes among sets that stand alone); tiles of the same sets get much the same ones.
+    """
+    held = member.groupBy("h", "band", "label").agg(F.count(F.lit(1)).alias("own"))
+    whole = held.groupBy("h", "band").agg(F.sum("own").alias("k"), F.count(F.lit(1)).alias("classes")).where(F.col("k") > FACED)
+    rate = held.join(whole, ["h", "band"]).select("h", "band", "label", (BY_SET / F.col("k") + BY_CLASS / (F.col("classes") * F.col("own"))).alias("rate"))
+    drawn = F.pmod(F.xxhash64("id", F.lit(turn)), F.lit(1 << 30)) < F.col("rate") * (1 << 30)
+    lead = member.where("not guest").join(rate, ["h", "band", "label"]).where(drawn).select("h", "band", "id", "size", "pos", "label", "j", "rate")
+    fit, apart = can_link(percent)
+    # a set beyond what distances were wanted for cannot link with one that links to the first leader
+    far = (F.col("x.j").isNull() & (F.coalesce("y.j", F.lit(0.0)) >= percent / 100)) | (F.col("y.j").isNull() & (F.coalesce("x.j", F.lit(0.0)) >= percent / 100))
+    tile = (F.col("x.h") == F.col("y.h")) & (F.col("x.band") == F.col("y.band")) & (F.col("x.label") != F.col("y.label"))
+    faced = lead.alias("x").join(member.alias("y"), tile & fit & apart & ~far)
+    faced = materialize(faced.select("x.h", "x.band", F.col("x.id").alias("a"), F.col("x.size").cast("long").alias("na"), F.col("y.id").alias("b"), F.col("y.size").cast("long").alias("nb"), "x.rate"), "nj-faced")
+    if (faced.agg(F.sum(1 / F.least("rate", F.lit(1.0)))).first()[0] or 0) <= 2 * member.count():
+        discard(faced)
+        return None
+    many = faced.groupBy("h", "band", "a").agg(F.count(F.lit(1)).alias("k")).where(F.col("k") > FACED)
+    out = materialize(faced.join(many, ["h", "band", "a"], "left_semi").select("a", "na", "b", "nb").distinct(), "nj-led")
+    discard(faced)
+    return out
+
+
 def near_duplicates(docs: DataFrame, percent: int = 80, n: int = 5, links: bool = True) -> DataFrame:
     """(doc_id, n_shingles, component_id, n_links, print) of each document; print is its text's hash.
 
@@ -482,7 +534,7 @@ def near_duplicates(docs: DataFrame, percent: int = 80, n: int = 5, links: bool
     docs = docs.select("doc_id", "text")
     prints = materialize(set_prints(docs, n), "nj-prints")
     groups = distinct_sets(prints)
-    reps = representatives(docs, prints, groups)
+    reps = materialize(representatives(docs, prints, groups), "nj-reps")
     frequent, hot = frequent_shingles(reps, percent, n)
     shared = materialize(shared_tiles(tile_entries(reps, frequent, hot, percent, n), percent), "nj-tiles")
 
@@ -499,29 +551,40 @@ def near_duplicates(docs: DataFrame, percent: int = 80, n: int = 5, links: bool
     # what the rule of distances leaves open, between classes so far
     jac = scored.select(F.col("a").alias("leader"), F.col("b").alias("id"), (F.col("same") / (F.col("total") - F.col("same"))).alias("j"))
     member = shared.join(label, "id")
-    split = member.groupBy("h", "band").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.min("guest").alias("guests")).where("lo < hi and not guests").select("h", "band")
-    member = member.join(split, ["h", "band"], "left_semi").join(jac, ["leader", "id"], "left")
+    member = split_tiles(member).join(jac, ["leader", "id"], "left")
     member = materialize(member.select("h", "band", "id", "size", "pos", "label", "guest", "j"), "nj-members")
     discard(shared, scored)
+    held, tried = [sets], [star]
+    for turn in range(ROUNDS):
+        led = led_pairs(member, percent, turn)
+        if led is None:
+            break
+        more, found = exact_overlaps(led, reps, percent, n, f"-led{turn}")
+        first, edges = edges, materialize(edges.unionByName(more.where(linked).select("a", "b")).distinct(), "nj-led-edges")
+        discard(first, more)
+        first, label = label, components(nodes, edges, start=label)
+        discard(first)
+        first, member = member, materialize(split_tiles(member.drop("label").join(label, "id")), "nj-members")
+        discard(first)
+        held.append(found)
+        tried.append(led)
     t = percent / 100
     loose = member.where((F.col("j").isNull()) | (F.col("j") < t))
     # beyond `wide` the distance is only known to be over 2 (1 - t): such a set cannot link with one that links to the leader
     near_leader = member.where(F.col("j") >= t)
-    sizes = (F.col("x.size") * 100 >= F.col("y.size") * percent) & (F.col("y.size") * 100 >= F.col("x.size") * percent)
-    ahead = F.least(F.col("x.size") - F.col("x.pos"), F.col("y.size") - F.col("y.pos"))  # shingles from here on
-    place = (100 + percent) * ahead >= percent * (F.col("x.size") + F.col("y.size"))
-    apart = F.coalesce(F.abs(F.col("x.j") - F.col("y.j")) <= 1 - t + 1e-9, F.lit(True))
+    fit, apart = can_link(percent)
     tile = (F.col("x.h") == F.col("y.h")) & (F.col("x.band") == F.col("y.band")) & (F.col("x.label") != F.col("y.label")) & ~(F.col("x.guest") & F.col("y.guest"))
-    among = loose.alias("x").join(loose.alias("y"), tile & (F.col("x.id") < F.col("y.id")) & sizes & place & apart)
-    across = loose.where(F.col("j").isNotNull()).alias("x").join(near_leader.alias("y"), tile & sizes & place & apart)
+    among = loose.alias("x").join(loose.alias("y"), tile & (F.col("x.id") < F.col("y.id")) & fit & apart)
+    across = loose.where(F.col("j").isNotNull()).alias("x").join(near_leader.alias("y"), tile & fit & apart)
     first = F.col("x.id") < F.col("y.id")
     pair = [F.least("x.id", "y.id").alias("a"), F.when(first, F.col("x.size")).otherwise(F.col("y.size")).cast("long").alias("na"), F.greatest("x.id", "y.id").alias("b"), F.when(first, F.col("y.size")).otherwise(F.col("x.size")).cast("long").alias("nb")]
-    known = star.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+    known = functools.reduce(DataFrame.unionByName, tried).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
     opened = materialize(among.select(*pair).unionByName(across.select(*pair)).distinct().join(known, ["a", "b"], "left_anti"), "nj-open")
-    discard(member, star)
-    more, sets2 = exact_overlaps(opened, reps, percent, n, "2")
-    edges = materialize(edges.unionByName(more.where(linked).select("a", "b")).distinct(), "nj-edges")
-    discard(opened, more)
+    discard(member, *tried)
+    more, found = exact_overlaps(opened, reps, percent, n, "2")
+    held.append(found)
+    first, edges = edges, materialize(edges.unionByName(more.where(linked).select("a", "b")).distinct(), "nj-edges")
+    discard(first, opened, more, reps)
 
     first_label, label = label, components(nodes, edges, start=label)
     discard(first_label, edges)
@@ -532,12 +595,12 @@ def near_duplicates(docs: DataFrame, percent: int = 80, n: int = 5, links: bool
         # every set of a class has an edge, so its shingles have been sent before
         members = of_set.select("id", "label", F.col("n_shingles").alias("size"), "copies").join(whole.select("label"), "label", "left_semi")
         members = materialize(members, "nj-classes")
-        held = sets.unionByName(sets2.join(sets.select("id"), "id", "left_anti"))
-        degree = materialize(class_links(members, held, percent), "nj-degrees")
-        discard(members, sets, sets2)
+        known = functools.reduce(lambda have, new: have.unionByName(new.join(have.select("id"), "id", "left_anti")), held)
+        degree = materialize(class_links(members, known, percent), "nj-degrees")
+        discard(members, *held)
         found = of_set.join(degree, "id", "left").withColumn("links", F.coalesce("deg", F.lit(0)) + F.col("copies") - 1)
     else:
-        discard(sets, sets2)
+        discard(*held)
         found = of_set.withColumn("links", F.lit(None).cast("long"))
     found = found.join(whole.select("label", "least"), "label", "left")
     classes = found.select("f1", "f2", F.col("n_shingles").alias("size"), F.coalesce("least", "rep").alias("component"), "links")

@@ -374,6 +374,25 @@ def test_ngram_join_chains(spark):
     assert {r.doc_id: (r.n_shingles, r.component_id) for r in ngram_join.query(df).collect()} == components_by_force(rows)
 
 
+def test_ngram_join_of_a_group_that_its_leader_misses(spark, monkeypatch):
+    """Near copies of which each links with some of the others only get further leaders before pairs are compared."""
+    monkeypatch.setattr(ngram_join, "ROUNDS", 1)
+    rng = np.random.default_rng(5)
+    base, rows = [f"b{k}" for k in range(150)], {}
+    for i in range(300):
+        w = list(base)
+        for j in rng.choice(150, 3 if i < 3 else int(rng.integers(1, 4)), replace=False):
+            w[j] = f"x{i}y{j}"
+        rows[i] = " ".join(w)
+    compared, kept = [], ngram_join.exact_overlaps
+    monkeypatch.setattr(ngram_join, "exact_overlaps", lambda pairs, *a, **k: compared.append(pairs.count()) or kept(pairs, *a, **k))
+    df = spark.createDataFrame(list(rows.items()), "doc_id long, text string")
+    got = {r.doc_id: r for r in ngram_join.query(df).collect()}
+    assert {i: (r.n_shingles, r.component_id) for i, r in got.items()} == components_by_force(rows)
+    assert {i: r.n_links for i, r in got.items()} == links_by_force(rows)
+    assert len(compared) == 3 and all(compared), compared
+
+
 def links_by_force(texts):
     sets = {i: {tuple(t.split()[k:k + 5]) for k in range(len(t.split()) - 4)} for i, t in texts.items()}
     return {i: sum(j != i and 100 * len(s & r) >= 80 * len(s | r) for j, r in sets.items()) for i, s in sets.items()}
