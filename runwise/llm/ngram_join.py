@@ -10,12 +10,10 @@
    tile of m near copies costs m comparisons, not m^2.  A comparison is bounded from above by sizes, then by
    hashed bitmaps (a bit that only one side has set is a shingle the other lacks); what passes is decided by an exact
    intersection of the sorted arrays.  Leaders travel once, their partners stream past them.
-4. Jaccard distance is a metric.  With d(x) the exact distance of x to its tile's leader, x and y
-   link only if |d(x) - d(y)| <= 1 - t; sets that both link to the leader are in one class already.
-   Tiles where this rule leaves many pairs open get new leaders, round by round, drawn from the classes so far: sets that link
-   in numbers, though not with the first leader, come into one class, whose pairs need no comparison.
-   Pairs of a tile that are still open, and whose sets are in different classes so far, are then
-   compared too, so no link that joins two classes is lost.
+4. Sets that both link to the leader are in one class already.  Tiles with sets of two classes are dealt once more, with a short
+   signature of each set, and their pairs of sets of different classes are bounded inside the task that holds the tile (or a block of it):
+   first each set names only its nearest one of another class, and of its tile's largest class, which joins what links in numbers;
+   then all pairs are named that the bounds leave open between the classes that remain, so no link that joins two classes is lost.
 5. Classes are the connected components, by distributed min-label propagation that hooks roots.
 6. Links are counted inside each class over all its pairs of sets, by exact bit columns of their shingles; a link with a
    set counts once for each of its copies.
@@ -35,7 +33,7 @@ from collections.abc import Callable
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from runwise.llm import vec
@@ -262,26 +260,47 @@ def bitmap_words(size: int) -> int:
     return max(8, 1 << (-(-size // 16) - 1).bit_length())
 
 
+#: Words of a set's signature: a bitmap of one length for sets of all sizes, to be compared inside tiles.
+SIGNATURE = 16
+
+
 def set_bitmaps(docs: DataFrame, n: int = 5) -> DataFrame:
-    """(id, v): bitmap signature of each text's shingle set."""
+    """(id, v, s): bitmap of each text's shingle set, and its signature."""
+
+    def packed(sets, words):
+        off = np.concatenate([[0], np.cumsum(words)])
+        at = np.concatenate([(s & np.uint64(w * 64 - 1)).astype(np.int64) + a * 64 for s, w, a in zip(sets, words.tolist(), off.tolist(), strict=False)])
+        bits = np.zeros(off[-1] * 64, bool)
+        bits[at] = True
+        return off.astype(np.int32), np.packbits(bits)
 
     def work(batch):
         for lo, hi, sets in _sets(batch, n):
-            words = np.array([bitmap_words(len(s)) for s in sets], np.int64)
-            off = np.concatenate([[0], np.cumsum(words)])
-            at = np.concatenate([(s & np.uint64(w * 64 - 1)).astype(np.int64) + a * 64 for s, w, a in zip(sets, words.tolist(), off.tolist(), strict=False)])
-            bits = np.zeros(off[-1] * 64, bool)
-            bits[at] = True
-            yield pa.RecordBatch.from_arrays([
-                batch.column("doc_id").slice(lo, hi - lo), pa.ListArray.from_arrays(off.astype(np.int32), np.packbits(bits).view(np.int64))], ["id", "v"])
+            off, bits = packed(sets, np.array([bitmap_words(len(s)) for s in sets], np.int64))
+            ends, marks = packed(sets, np.full(len(sets), SIGNATURE, np.int64))
+            s = pa.Array.from_buffers(pa.binary(), len(sets), [None, pa.py_buffer((ends * 8).astype(np.int32)), pa.py_buffer(marks)])
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id").slice(lo, hi - lo), pa.ListArray.from_arrays(off, bits.view(np.int64)), s], ["id", "v", "s"])
 
-    return arrow_map(docs.select("doc_id", "text"), work, "id long, v array<long>")
+    return arrow_map(docs.select("doc_id", "text"), work, "id long, v array<long>, s binary")
 
 
-def set_arrays(docs: DataFrame, n: int = 5) -> DataFrame:
-    """(id, v): sorted array of each text's shingles."""
+#: Up to so many ids of sets are sent to all tasks; more meet the texts by a shuffled join.
+NAMED = 1 << 22
+
+
+def set_arrays(docs: DataFrame, ids: DataFrame, n: int = 5) -> DataFrame:
+    """(id, v): sorted array of each text's shingles, of the texts with these ids (doc_id)."""
+    named = None
+    if ids.count() <= NAMED:
+        named = docs.sparkSession.sparkContext.broadcast(np.sort(ids.toArrow().column("doc_id").to_numpy()))
+    else:
+        docs = docs.join(ids, "doc_id", "left_semi")
 
     def work(batch):
+        if named is not None:
+            own = batch.column("doc_id").to_numpy()
+            at = np.minimum(np.searchsorted(named.value, own), max(0, len(named.value) - 1))
+            batch = batch.filter(pa.array(named.value[at] == own if len(named.value) else np.zeros(len(own), bool)))
         for lo, hi, sets in _sets(batch, n):
             off = np.zeros(len(sets) + 1, np.int32)
             np.cumsum([len(s) for s in sets], out=off[1:])
@@ -361,18 +380,16 @@ def _shared(lead: np.ndarray, flat: np.ndarray, off: np.ndarray) -> np.ndarray:
     return hit[off[1:]] - hit[off[:-1]]
 
 
-def exact_overlaps(pairs: DataFrame, docs: DataFrame, floor_percent: int, n: int = 5, tag: str = "") -> tuple[DataFrame, DataFrame]:
-    """(a, b, same, total) of the pairs (a, na, b, nb) that bounds do not show to be under floor_percent.
+def exact_overlaps(pairs: DataFrame, docs: DataFrame, bits: DataFrame, percent: int, n: int = 5, tag: str = "") -> tuple[DataFrame, DataFrame]:
+    """(a, b, same, total) of the pairs (a, na, b, nb) that bounds do not show to be under percent.
 
-    Bitmaps go first; only sets of pairs that pass them are made and sent.  Second result: (id, v) of those sets.
+    Bitmaps (id, v) go first; only sets of pairs that pass them are made and sent.  Second result: (id, v) of those sets.
     """
-    both = lambda p: p.select(F.col("a").alias("doc_id")).unionByName(p.select(F.col("b").alias("doc_id"))).distinct()
-    bits = materialize(set_bitmaps(docs.join(both(pairs), "doc_id", "left_semi"), n), f"nj-bits{tag}")
     at = past_leaders(pairs, bits, _fewer)
     most = F.least(F.col("na") - F.shiftright("found", 32), F.col("nb") - F.col("found").bitwiseAND(F.lit((1 << 32) - 1)))
-    left = materialize(at.where((100 + floor_percent) * most >= floor_percent * (F.col("na") + F.col("nb"))).select("a", "na", "b", "nb"), f"nj-bounded{tag}")
-    discard(bits)
-    sets = materialize(set_arrays(docs.join(both(left), "doc_id", "left_semi"), n), f"nj-sets{tag}")
+    left = materialize(at.where((100 + percent) * most >= percent * (F.col("na") + F.col("nb"))).select("a", "na", "b", "nb"), f"nj-bounded{tag}")
+    ids = left.select(F.col("a").alias("doc_id")).unionByName(left.select(F.col("b").alias("doc_id"))).distinct()
+    sets = materialize(set_arrays(docs, ids, n), f"nj-sets{tag}")
     out = materialize(past_leaders(left, sets, _shared).select("a", "b", F.col("found").alias("same"), (F.col("na") + F.col("nb")).alias("total")), f"nj-scored{tag}")
     discard(left)
     return out, sets
@@ -475,53 +492,111 @@ def components(nodes: DataFrame, edges: DataFrame, start: DataFrame | None = Non
             return label
 
 
-#: Leaders that a tile gets in a later round, about, from all its sets and from its classes; such rounds at most; a leader that
-#: faces no more than FACED sets is left to the pairs.
-BY_SET, BY_CLASS, ROUNDS, FACED = 16, 4, 6, 64
-
+#: Rounds in which each set of a tile names its nearest sets only; sets of a tile, or of a block of one, that are compared with another
+#: block in one task; pairs that are looked at together.
+ROUNDS, TILE_SETS, TOGETHER = 1, 512, 1 << 19
 
-def can_link(percent: int) -> tuple[Column, Column]:
-    """Whether rows x and y of a tile can link, by size and place, and by their distances to the tile's first leader."""
-    t = percent / 100
-    sizes = (F.col("x.size") * 100 >= F.col("y.size") * percent) & (F.col("y.size") * 100 >= F.col("x.size") * percent)
-    ahead = F.least(F.col("x.size") - F.col("x.pos"), F.col("y.size") - F.col("y.pos"))  # shingles from here on
-    place = (100 + percent) * ahead >= percent * (F.col("x.size") + F.col("y.size"))
-    apart = F.coalesce(F.abs(F.col("x.j") - F.col("y.j")) <= 1 - t + 1e-9, F.lit(True))
-    return sizes & place, apart
 
+def split_tiles(member: DataFrame, label: DataFrame) -> DataFrame:
+    """Rows (h, band, id, size, pos, guest, label, k) of the tiles, k sets each, with sets of two classes, one of them at home."""
+    member = member.select("h", "band", "id", "size", "pos", "guest").join(label, "id")
+    split = member.groupBy("h", "band").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.min("guest").alias("guests"), F.count(F.lit(1)).alias("k"))
+    return member.join(split.where("lo < hi and not guests").select("h", "band", "k"), ["h", "band"])
 
-def split_tiles(member: DataFrame) -> DataFrame:
-    """Rows (h, band, label, guest, ...) of the tiles with sets of two classes, one of them at home."""
-    split = member.groupBy("h", "band").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.min("guest").alias("guests")).where("lo < hi and not guests").select("h", "band")
-    return member.join(split, ["h", "band"], "left_semi")
 
+def _best(row: np.ndarray, score: np.ndarray) -> np.ndarray:
+    """Index of the highest score of each row."""
+    order = np.lexsort((-score, row))
+    return order[np.concatenate([[True], row[order][1:] != row[order][:-1]])] if len(row) else order
 
-def led_pairs(member: DataFrame, percent: int, turn: int) -> DataFrame | None:
-    """(a, na, b, nb): sets b of other classes that new leaders a of their tiles can link with, where a leader faces over FACED of them.
 
-    None once the pairs that are open in the tiles, by the share that the leaders have of them, are no more than the tiles' rows.
+def tile_pairs(cell, label, size, pos, guest, block, alone, sig, percent: int, nearest: bool) -> tuple[np.ndarray, np.ndarray]:
+    """Pairs of rows of a cell (rows of one cell stand together) whose sets are of different classes and can link by sizes, places and signatures.
 
-    Leaders are drawn by a hash of the set, some evenly (most are of large classes, and show which other sets belong there), some evenly
-    by class (which find classes among sets that stand alone); tiles of the same sets get much the same ones.
+    Where a cell is two blocks, not alone, a pair has a row of each.  nearest: only each row's best by that bound, of all other classes
+    and of its cell's largest class.
     """
-    held = member.groupBy("h", "band", "label").agg(F.count(F.lit(1)).alias("own"))
-    whole = held.groupBy("h", "band").agg(F.sum("own").alias("k"), F.count(F.lit(1)).alias("classes")).where(F.col("k") > FACED)
-    rate = held.join(whole, ["h", "band"]).select("h", "band", "label", (BY_SET / F.col("k") + BY_CLASS / (F.col("classes") * F.col("own"))).alias("rate"))
-    drawn = F.pmod(F.xxhash64("id", F.lit(turn)), F.lit(1 << 30)) < F.col("rate") * (1 << 30)
-    lead = member.where("not guest").join(rate, ["h", "band", "label"]).where(drawn).select("h", "band", "id", "size", "pos", "label", "j", "rate")
-    fit, apart = can_link(percent)
-    # a set beyond what distances were wanted for cannot link with one that links to the first leader
-    far = (F.col("x.j").isNull() & (F.coalesce("y.j", F.lit(0.0)) >= percent / 100)) | (F.col("y.j").isNull() & (F.coalesce("x.j", F.lit(0.0)) >= percent / 100))
-    tile = (F.col("x.h") == F.col("y.h")) & (F.col("x.band") == F.col("y.band")) & (F.col("x.label") != F.col("y.label"))
-    faced = lead.alias("x").join(member.alias("y"), tile & fit & apart & ~far)
-    faced = materialize(faced.select("x.h", "x.band", F.col("x.id").alias("a"), F.col("x.size").cast("long").alias("na"), F.col("y.id").alias("b"), F.col("y.size").cast("long").alias("nb"), "x.rate"), "nj-faced")
-    if (faced.agg(F.sum(1 / F.least("rate", F.lit(1.0)))).first()[0] or 0) <= 2 * member.count():
-        discard(faced)
-        return None
-    many = faced.groupBy("h", "band", "a").agg(F.count(F.lit(1)).alias("k")).where(F.col("k") > FACED)
-    out = materialize(faced.join(many, ["h", "band", "a"], "left_semi").select("a", "na", "b", "nb").distinct(), "nj-led")
-    discard(faced)
-    return out
+    edge = np.flatnonzero(np.concatenate([[True], cell[1:] != cell[:-1]]))
+    end = np.repeat(np.append(edge[1:], len(cell)), np.diff(np.append(edge, len(cell))))
+    k = end - np.arange(len(cell)) - 1
+    i = np.repeat(np.arange(len(cell)), k)
+    j = np.arange(len(i)) - np.repeat(np.cumsum(k) - k, k) + i + 1
+    ok = (label[i] != label[j]) & ~(guest[i] & guest[j]) & (alone[i] | (block[i] != block[j]))
+    i, j = i[ok], j[ok]
+    x, y = size[i], size[j]
+    ahead = np.minimum(x - pos[i], y - pos[j])  # shingles from here on
+    ok = (x * 100 >= y * percent) & (y * 100 >= x * percent) & ((100 + percent) * ahead >= percent * (x + y))
+    i, j = i[ok], j[ok]
+    most = np.empty(len(i), np.int64)
+    for lo in range(0, len(i), 1 << 16):
+        a, b = i[lo:lo + (1 << 16)], j[lo:lo + (1 << 16)]
+        u, v = sig[a], sig[b]
+        most[lo:lo + (1 << 16)] = np.minimum(size[a] - np.bitwise_count(u & ~v).sum(1, dtype=np.int64), size[b] - np.bitwise_count(v & ~u).sum(1, dtype=np.int64))
+    ok = (100 + percent) * most >= percent * (size[i] + size[j])
+    i, j, most = i[ok], j[ok], most[ok]
+    if nearest and len(i):
+        row, other = np.concatenate([i, j]), np.concatenate([j, i])
+        score = np.tile(most / (size[i] + size[j] - most), 2)
+        own = np.cumsum(np.isin(np.arange(len(cell)), edge)) - 1  # cells by number
+        order = np.lexsort((label, own))
+        run = np.flatnonzero(np.concatenate([[True], (own[order][1:] != own[order][:-1]) | (label[order][1:] != label[order][:-1])]))
+        first = run[_best(own[order][run], np.diff(np.append(run, len(cell))))]
+        largest = label[order][first]  # of each cell
+        picked = np.flatnonzero(label[other] == largest[own[row]])
+        take = np.unique(np.concatenate([_best(row, score), picked[_best(row[picked], score[picked])]])) % len(i)
+        take = np.unique(take)
+        i, j = i[take], j[take]
+    return i, j
+
+
+def crossing_pairs(member: DataFrame, bits: DataFrame, percent: int, nearest: bool) -> DataFrame:
+    """(a, na, b, nb): pairs of sets of different classes in the tiles of split_tiles that bounds leave open, or the nearest of them.
+
+    A tile of more than TILE_SETS rows is dealt by hash into blocks, and each two blocks meet in one task.
+    """
+    parts = F.ceil(F.col("k") / F.lit(TILE_SETS)).cast("int")
+    block = F.pmod(F.xxhash64("id"), F.col("parts")).cast("int")
+    rows = member.withColumn("parts", parts).withColumn("block", block).withColumn("with", F.explode(F.expr("sequence(0, parts - 1)")))
+    rows = rows.join(bits.select("id", "s"), "id").select("h", "band", F.least("block", "with").alias("p"), F.greatest("block", "with").alias("q"), "block", "id", "size", "pos", "guest", "label", "s")
+
+    def named(held):
+        h, band, p, q, block, i, size, pos, guest, label = held[:10]
+        cell = np.cumsum(np.concatenate([[0], (h[1:] != h[:-1]) | (band[1:] != band[:-1]) | (p[1:] != p[:-1]) | (q[1:] != q[:-1])]))
+        count = np.bincount(cell)
+        group = (np.cumsum(count * (count - 1) // 2) // TOGETHER)[cell]
+        cuts = np.flatnonzero(np.concatenate([[True], group[1:] != group[:-1], [True]]))
+        for lo, hi in zip(cuts[:-1], cuts[1:], strict=True):
+            r = slice(lo, hi)
+            x, y = tile_pairs(cell[r], label[r], size[r].astype(np.int64), pos[r].astype(np.int64), guest[r], block[r], (p == q)[r], held[10][r], percent, nearest)
+            x, y = x + lo, y + lo
+            swap = i[x] > i[y]
+            x, y = np.where(swap, y, x), np.where(swap, x, y)
+            _, once = np.unique(np.stack([i[x], i[y]]), axis=1, return_index=True) if len(x) else (None, x)
+            x, y = x[once], y[once]
+            yield pa.RecordBatch.from_arrays([pa.array(c.astype(np.int64)) for c in (i[x], size[x], i[y], size[y])], ["a", "na", "b", "nb"])
+
+    def scan(batches):
+        held = None  # rows of the cell that goes on in the next batch
+        for b in batches:
+            if not b.num_rows:
+                continue
+            s = b.column("s").cast(pa.large_binary())
+            off = np.frombuffer(s.buffers()[1], np.int64, len(s) + 1, s.offset * 8)
+            now = [np.asarray(b.column(c)) for c in ("h", "band", "p", "q", "block", "id", "size", "pos", "guest", "label")]
+            now.append(np.frombuffer(s.buffers()[2], np.uint8)[off[0]:off[-1]].view(np.uint64).reshape(len(s), SIGNATURE))
+            held = now if held is None else [np.concatenate([x, y]) for x, y in zip(held, now, strict=True)]
+            h, band, p, q = held[:4]
+            last = np.flatnonzero((h != h[-1]) | (band != band[-1]) | (p != p[-1]) | (q != q[-1]))
+            whole = int(last[-1]) + 1 if len(last) else 0
+            if whole:
+                yield from named([x[:whole] for x in held])
+                held = [x[whole:].copy() for x in held]
+        if held is not None:
+            yield from named(held)
+
+    ship_code(member.sparkSession)
+    rows = rows.repartition("h", "band", "p", "q").sortWithinPartitions("h", "band", "p", "q")
+    return rows.mapInArrow(scan, "a long, na long, b long, nb long").distinct()
 
 
 def near_duplicates(docs: DataFrame, percent: int = 80, n: int = 5, links: bool = True) -> DataFrame:
@@ -538,56 +613,35 @@ def near_duplicates(docs: DataFrame, percent: int = 80, n: int = 5, links: bool
     frequent, hot = frequent_shingles(reps, percent, n)
     shared = materialize(shared_tiles(tile_entries(reps, frequent, hot, percent, n), percent), "nj-tiles")
 
-    # leaders first; their distances are wanted exactly up to 2 * (1 - t), beyond that a bound does
-    wide = max(1, 100 - 2 * (100 - percent))
-    near_size = f"100 * least(size, lsize) >= {wide} * greatest(size, lsize)"
+    bits = materialize(set_bitmaps(reps, n), "nj-bits")
+
+    # leaders first
+    near_size = f"100 * least(size, lsize) >= {percent} * greatest(size, lsize)"
     star = materialize(shared.where(near_size).select(F.col("leader").alias("a"), F.col("lsize").cast("long").alias("na"), F.col("id").alias("b"), F.col("size").cast("long").alias("nb")).distinct(), "nj-star")
-    scored, sets = exact_overlaps(star, reps, wide, n)
+    scored, sets = exact_overlaps(star, reps, bits, percent, n)
     linked = f"100 * same >= {percent} * (total - same)"
     edges = materialize(scored.where(linked).select("a", "b"), "nj-first-edges")
     nodes = groups.select(F.col("sid").alias("id"))
     label = components(nodes, edges)
 
-    # what the rule of distances leaves open, between classes so far
-    jac = scored.select(F.col("a").alias("leader"), F.col("b").alias("id"), (F.col("same") / (F.col("total") - F.col("same"))).alias("j"))
-    member = shared.join(label, "id")
-    member = split_tiles(member).join(jac, ["leader", "id"], "left")
-    member = materialize(member.select("h", "band", "id", "size", "pos", "label", "guest", "j"), "nj-members")
+    # pairs of a tile between classes so far: the nearest, then all that are left open
+    member = materialize(split_tiles(shared, label), "nj-members")
     discard(shared, scored)
     held, tried = [sets], [star]
-    for turn in range(ROUNDS):
-        led = led_pairs(member, percent, turn)
-        if led is None:
-            break
-        more, found = exact_overlaps(led, reps, percent, n, f"-led{turn}")
-        first, edges = edges, materialize(edges.unionByName(more.where(linked).select("a", "b")).distinct(), "nj-led-edges")
+    for turn in range(ROUNDS + 1):
+        if turn:
+            first, member = member, materialize(split_tiles(member, label), "nj-members")
+            discard(first)
+        known = functools.reduce(DataFrame.unionByName, tried).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+        opened = materialize(crossing_pairs(member, bits, percent, turn < ROUNDS).join(known, ["a", "b"], "left_anti"), f"nj-open{turn}")
+        more, found = exact_overlaps(opened, reps, bits, percent, n, f"-{turn}")
+        first, edges = edges, materialize(edges.unionByName(more.where(linked).select("a", "b")).distinct(), "nj-edges")
         discard(first, more)
         first, label = label, components(nodes, edges, start=label)
         discard(first)
-        first, member = member, materialize(split_tiles(member.drop("label").join(label, "id")), "nj-members")
-        discard(first)
         held.append(found)
-        tried.append(led)
-    t = percent / 100
-    loose = member.where((F.col("j").isNull()) | (F.col("j") < t))
-    # beyond `wide` the distance is only known to be over 2 (1 - t): such a set cannot link with one that links to the leader
-    near_leader = member.where(F.col("j") >= t)
-    fit, apart = can_link(percent)
-    tile = (F.col("x.h") == F.col("y.h")) & (F.col("x.band") == F.col("y.band")) & (F.col("x.label") != F.col("y.label")) & ~(F.col("x.guest") & F.col("y.guest"))
-    among = loose.alias("x").join(loose.alias("y"), tile & (F.col("x.id") < F.col("y.id")) & fit & apart)
-    across = loose.where(F.col("j").isNotNull()).alias("x").join(near_leader.alias("y"), tile & fit & apart)
-    first = F.col("x.id") < F.col("y.id")
-    pair = [F.least("x.id", "y.id").alias("a"), F.when(first, F.col("x.size")).otherwise(F.col("y.size")).cast("long").alias("na"), F.greatest("x.id", "y.id").alias("b"), F.when(first, F.col("y.size")).otherwise(F.col("x.size")).cast("long").alias("nb")]
-    known = functools.reduce(DataFrame.unionByName, tried).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
-    opened = materialize(among.select(*pair).unionByName(across.select(*pair)).distinct().join(known, ["a", "b"], "left_anti"), "nj-open")
-    discard(member, *tried)
-    more, found = exact_overlaps(opened, reps, percent, n, "2")
-    held.append(found)
-    first, edges = edges, materialize(edges.unionByName(more.where(linked).select("a", "b")).distinct(), "nj-edges")
-    discard(first, opened, more, reps)
-
-    first_label, label = label, components(nodes, edges, start=label)
-    discard(first_label, edges)
+        tried.append(opened)
+    discard(member, bits, reps, edges, *tried)
     of_set = materialize(groups.join(label, groups["sid"] == label["id"]).drop("own_id", "own_print"), "nj-labelled")
     discard(label, groups, sweep=False)
     whole = of_set.groupBy("label").agg(F.min("rep").alias("least"), F.count(F.lit(1)).alias("k")).where("k > 1")
