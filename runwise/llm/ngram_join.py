@@ -468,7 +468,7 @@ def components(nodes: DataFrame, edges: DataFrame, start: DataFrame | None = Non
 
     Each node's smallest label among its neighbours goes to the node and to the node that its own label names, so whole
     trees of labels move at once and rounds grow with the logarithm of a class, however its ids lie; rounds end when no label moves.
-    start: (id, label) of each node, the result of an earlier search over some of the edges, to go on from.
+    start: (id, label) of each node, the result of an earlier search, to go on from; its edges need not be given again.
     Labels and neighbours grow with the corpus, so they meet by shuffled joins at every size; the hashed side has one row an id.
     """
     both = materialize(edges.select("a", "b").unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct(), "cc-edges")
@@ -623,6 +623,7 @@ def near_duplicates(docs: DataFrame, percent: int = 80, n: int = 5, links: bool
     edges = materialize(scored.where(linked).select("a", "b"), "nj-first-edges")
     nodes = groups.select(F.col("sid").alias("id"))
     label = components(nodes, edges)
+    discard(edges)
 
     # pairs of a tile between classes so far: the nearest, then all that are left open
     member = materialize(split_tiles(shared, label), "nj-members")
@@ -634,14 +635,18 @@ def near_duplicates(docs: DataFrame, percent: int = 80, n: int = 5, links: bool
             discard(first)
         known = functools.reduce(DataFrame.unionByName, tried).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
         opened = materialize(crossing_pairs(member, bits, percent, turn < ROUNDS).join(known, ["a", "b"], "left_anti"), f"nj-open{turn}")
+        if not opened.limit(1).count():
+            discard(opened)
+            break
         more, found = exact_overlaps(opened, reps, bits, percent, n, f"-{turn}")
-        first, edges = edges, materialize(edges.unionByName(more.where(linked).select("a", "b")).distinct(), "nj-edges")
-        discard(first, more)
-        first, label = label, components(nodes, edges, start=label)
-        discard(first)
+        edges = materialize(more.where(linked).select("a", "b"), f"nj-edges-{turn}")
+        if edges.limit(1).count():
+            first, label = label, components(nodes, edges, start=label)
+            discard(first)
+        discard(more, edges)
         held.append(found)
         tried.append(opened)
-    discard(member, bits, reps, edges, *tried)
+    discard(member, bits, reps, *tried)
     of_set = materialize(groups.join(label, groups["sid"] == label["id"]).drop("own_id", "own_print"), "nj-labelled")
     discard(label, groups, sweep=False)
     whole = of_set.groupBy("label").agg(F.min("rep").alias("least"), F.count(F.lit(1)).alias("k")).where("k > 1")

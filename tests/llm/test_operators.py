@@ -393,6 +393,31 @@ def test_ngram_join_of_a_group_that_its_leader_misses(spark, monkeypatch):
     assert len(compared) == 3 and all(compared), compared
 
 
+def test_ngram_join_pairs_of_tiles(spark, monkeypatch):
+    """Tiles dealt as blocks name the same pairs as whole ones, each set names two nearest ones at most, and texts are not shuffled for sets."""
+    rng = np.random.default_rng(21)
+    sets = [np.unique(np.concatenate([np.arange(90), rng.integers(1000, 10**6, int(rng.integers(5, 15)))])).astype(np.uint64) for _ in range(40)]
+    sets = [ngram_join.vec.mix64(s) for s in sets]
+    rows = [(h, 3, i, len(sets[i]), int(rng.integers(0, 3)), bool(i % 7 == 0), int(i // 2 * 2), 40) for h in (1, 2) for i in range(40)]
+    member = spark.createDataFrame(rows, "h long, band int, id long, size int, pos int, guest boolean, label long, k long")
+    texts = spark.createDataFrame([(i, " ".join(f"w{x}" for x in s)) for i, s in enumerate(sets)], "doc_id long, text string")
+    bits = ngram_join.set_bitmaps(texts, 1).cache()
+    want = {(i, j) for i in range(40) for j in range(i + 1, 40) if i // 2 != j // 2 and (i % 7 or j % 7)}
+    for size in (512, 9):
+        monkeypatch.setattr(ngram_join, "TILE_SETS", size)
+        got = [(r.a, r.b) for r in ngram_join.crossing_pairs(member, bits, 80, False).collect()]
+        linked = {(i, j) for i, j in want if 100 * len(np.intersect1d(sets[i], sets[j])) >= 80 * len(np.union1d(sets[i], sets[j]))}
+        assert len(got) == len(set(got)) and linked <= set(got) <= want and len(linked) > 100
+    monkeypatch.setattr(ngram_join, "TILE_SETS", 512)
+    near = {(r.a, r.b) for r in ngram_join.crossing_pairs(member, bits, 80, True).collect()}
+    assert near <= want and {i for p in near for i in p} == set(range(40)) and len(near) <= 160
+    ids = texts.select("doc_id").where("doc_id < 5")
+    arrays = ngram_join.set_arrays(texts, ids, 1)
+    assert {r.id for r in arrays.collect()} == set(range(5)) and "Join" not in arrays._jdf.queryExecution().executedPlan().toString()
+    monkeypatch.setattr(ngram_join, "NAMED", 2)
+    assert sorted(map(tuple, arrays.collect())) == sorted(map(tuple, ngram_join.set_arrays(texts, ids, 1).collect()))
+
+
 def links_by_force(texts):
     sets = {i: {tuple(t.split()[k:k + 5]) for k in range(len(t.split()) - 4)} for i, t in texts.items()}
     return {i: sum(j != i and 100 * len(s & r) >= 80 * len(s | r) for j, r in sets.items()) for i, s in sets.items()}
