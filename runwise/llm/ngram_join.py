@@ -33,7 +33,7 @@ from collections.abc import Callable
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from runwise.llm import vec
@@ -77,20 +77,50 @@ def set_prints(docs: DataFrame, n: int = 5) -> DataFrame:
     return arrow_map(docs.select("doc_id", F.xxhash64("text").alias("print"), "text"), work, "doc_id long, print long, n_shingles long, f1 long, f2 long")
 
 
-def distinct_sets(prints: DataFrame) -> DataFrame:
-    """(sid, f1, f2, n_shingles, rep, copies, own_id, own_print): each non-empty set, numbered, its smallest doc_id and a text that has it."""
+#: Up to so many ids are sent to all tasks as the small side of a join; more meet the other side by a shuffled join.
+JOINED = 1 << 21
+
+
+def plain_ids(prints: DataFrame) -> int:
+    """Bits of the largest id where each row has an id of its own, so that it can stand for its set; 0 where one is null, negative or repeated."""
+    ids = prints.groupBy("doc_id").agg(F.count(F.lit(1)).alias("k")).agg(F.max("k"), F.max(F.col("doc_id").isNull()), F.min("doc_id"), F.max("doc_id")).first()
+    return max(1, ids[3].bit_length()) if ids[0] == 1 and not ids[1] and ids[2] >= 0 else 0
+
+
+def set_number(bits: int) -> Column:
+    """Number, of so many bits, of the set of a plain doc_id: one to one, but in no order of ids, as smallest numbers lead tiles."""
+    return F.expr(f"cast(cast(doc_id as decimal(19, 0)) * {int(0.6180339887498949 * (1 << bits)) | 1}BD % {1 << bits}BD as bigint)")
+
+
+def distinct_sets(prints: DataFrame, plain: int = 0) -> DataFrame:
+    """(sid, f1, f2, n_shingles, rep, copies, own_id, own_print): each non-empty set, its smallest doc_id and a text that has it.
+
+    sid numbers the sets; it is made from the smallest doc_id where ids are plain.
+    """
     sets = prints.where("n_shingles > 0").groupBy("f1", "f2", "n_shingles").agg(
         F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies"), F.min(F.struct("doc_id", "print")).alias("own"))
-    numbered = sets.select(F.monotonically_increasing_id().alias("sid"), "f1", "f2", "n_shingles", "rep", "copies", F.col("own.doc_id").alias("own_id"), F.col("own.print").alias("own_print"))
+    own = sets.withColumn("doc_id", F.col("own.doc_id"))
+    numbered = own.select((set_number(plain) if plain else F.monotonically_increasing_id()).alias("sid"), "f1", "f2", "n_shingles", "rep", "copies", F.col("doc_id").alias("own_id"), F.col("own.print").alias("own_print"))
     return materialize(numbered, "nj-groups")
 
 
-def representatives(docs: DataFrame, prints: DataFrame, groups: DataFrame) -> DataFrame:
-    """(doc_id, text): one text of each distinct set, under the set's number."""
+def representatives(docs: DataFrame, prints: DataFrame, groups: DataFrame, plain: int = 0) -> DataFrame:
+    """(doc_id, text): one text of each distinct set, under the set's number.
+
+    Where ids are plain, the rows to be left out (copies and empty sets) are sent to all tasks, and docs are read again in place of
+    shuffling and writing their texts.
+    """
+    if plain:
+        others = materialize(prints.select("doc_id").join(groups.select(F.col("own_id").alias("doc_id")), "doc_id", "left_anti"), "nj-others")
+        if others.count() <= JOINED:
+            out = docs.join(F.broadcast(others), "doc_id", "left_anti").select(set_number(plain).alias("doc_id"), "text")
+            out._runwise_path = others._runwise_path
+            return out
+        discard(others, sweep=False)
     own = groups.select("sid", "own_id", "own_print")
     out = docs.join(own, F.col("doc_id").eqNullSafe(F.col("own_id")) & (F.xxhash64("text") == F.col("own_print"))).select(F.col("sid").alias("doc_id"), "text")
     again = prints.where("n_shingles > 0").groupBy("doc_id", "print").agg(F.count(F.lit(1)).alias("k")).where("k > 1").limit(1).count()
-    return out.dropDuplicates(["doc_id"]) if again else out
+    return materialize(out.dropDuplicates(["doc_id"]) if again else out, "nj-reps")
 
 
 def frequent_shingles(docs: DataFrame, percent: int = 80, n: int = 5) -> tuple[np.ndarray, dict[str, np.ndarray]]:
@@ -353,6 +383,12 @@ def past_leaders(pairs: DataFrame, values: DataFrame, found: Callable[[np.ndarra
     return rows.mapInArrow(scan, "a long, na long, b long, nb long, found long")
 
 
+def only_named(values: DataFrame, pairs: DataFrame) -> DataFrame:
+    """The values (id, v) of sets in the pairs, where these are so few that their ids can go to all tasks; else all values."""
+    ids = pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct()
+    return values.join(F.broadcast(ids), "id", "left_semi") if ids.count() <= JOINED else values
+
+
 def _fewer(lead: np.ndarray, flat: np.ndarray, off: np.ndarray) -> np.ndarray:
     """Bits set in one bitmap alone, of the leader and of each partner: so many shingles at least the other lacks.  Packed in one number.
 
@@ -603,13 +639,15 @@ def near_duplicates(docs: DataFrame, percent: int = 80, n: int = 5, links: bool
     """(doc_id, n_shingles, component_id, n_links, print) of each document; print is its text's hash.
 
     Documents link when 100 * |intersection| >= percent * |union| of their shingle sets.
+    docs are read several times, so a costly table should be written first.
     component_id is the smallest doc_id reachable over links; n_links counts all documents that the
     document links with, those of the same set included, and is left out where ``links`` is false.
     """
     docs = docs.select("doc_id", "text")
     prints = materialize(set_prints(docs, n), "nj-prints")
-    groups = distinct_sets(prints)
-    reps = materialize(representatives(docs, prints, groups), "nj-reps")
+    plain = plain_ids(prints)
+    groups = distinct_sets(prints, plain)
+    reps = representatives(docs, prints, groups, plain)
     frequent, hot = frequent_shingles(reps, percent, n)
     shared = materialize(shared_tiles(tile_entries(reps, frequent, hot, percent, n), percent), "nj-tiles")
 
@@ -638,7 +676,7 @@ def near_duplicates(docs: DataFrame, percent: int = 80, n: int = 5, links: bool
         if not opened.limit(1).count():
             discard(opened)
             break
-        more, found = exact_overlaps(opened, reps, bits, percent, n, f"-{turn}")
+        more, found = exact_overlaps(opened, reps, only_named(bits, opened), percent, n, f"-{turn}")
         edges = materialize(more.where(linked).select("a", "b"), f"nj-edges-{turn}")
         if edges.limit(1).count():
             first, label = label, components(nodes, edges, start=label)

@@ -418,6 +418,41 @@ def test_ngram_join_pairs_of_tiles(spark, monkeypatch):
     assert sorted(map(tuple, arrays.collect())) == sorted(map(tuple, ngram_join.set_arrays(texts, ids, 1).collect()))
 
 
+def test_ngram_join_moves_neither_texts_nor_unused_bitmaps(spark, monkeypatch):
+    """Where ids are plain, no text is shuffled or written, and later pairs take their own sets' bitmaps only; with too many ids to send, the result is the same."""
+    rng = np.random.default_rng(8)
+    base, rows = [f"b{k}" for k in range(150)], {0: None, 1: " "}
+    for i in range(2, 150):
+        w = list(base) if i < 110 else [f"y{i}z{k}" for k in range(40)]
+        for j in rng.choice(len(w), int(rng.integers(1, 4)), replace=False):
+            w[j] = f"x{i}y{j}"
+        rows[i] = " ".join(w)
+    rows[150] = rows[151] = rows[149]
+    written, seen, write, compare = [], [], ngram_join.materialize, ngram_join.exact_overlaps
+    monkeypatch.setattr(ngram_join, "materialize", lambda df, tag: written.append(df.columns) or write(df, tag))
+
+    def compared(pairs, docs, bits, *a):
+        plan = docs._jdf.queryExecution().executedPlan().toString()
+        ids = {i for r in pairs.collect() for i in (r.a, r.b)}
+        seen.append((len(ids), bits.count(), "SortMergeJoin" in plan or "hashpartitioning" in plan))
+        return compare(pairs, docs, bits, *a)
+
+    monkeypatch.setattr(ngram_join, "exact_overlaps", compared)
+    df = spark.createDataFrame(list(rows.items()), "doc_id long, text string")
+    got = {r.doc_id: r for r in ngram_join.query(df).collect()}
+    assert {i: (r.n_shingles, r.component_id) for i, r in got.items()} == components_by_force(rows)
+    assert {i: r.n_links for i, r in got.items() if i > 1} == links_by_force({i: t for i, t in rows.items() if i > 1})
+    assert written and not any("text" in c for c in written)
+    assert len(seen) > 1 and not any(shuffled for *_, shuffled in seen) and all(n == k for n, k, _ in seen[1:]), seen
+    for bits in (1, 7, 63):
+        ids = spark.range((1 << bits) - min(1 << bits, 500), (1 << bits) - 1).select(F.col("id").alias("doc_id")).select(ngram_join.set_number(bits).alias("n"))
+        at = {r.n for r in ids.collect()}
+        assert len(at) == min(1 << bits, 500) - 1 and 0 <= min(at) and max(at) < 1 << bits
+    monkeypatch.setattr(ngram_join, "JOINED", 0)
+    assert {r.doc_id: r for r in ngram_join.query(df).collect()} == got
+    assert any("text" in c for c in written)
+
+
 def links_by_force(texts):
     sets = {i: {tuple(t.split()[k:k + 5]) for k in range(len(t.split()) - 4)} for i, t in texts.items()}
     return {i: sum(j != i and 100 * len(s & r) >= 80 * len(s | r) for j, r in sets.items()) for i, s in sets.items()}
